@@ -84,9 +84,9 @@ j as (select coalesce(c.pair_id, r.pair_id) as pair_id, coalesce(c.n, r.n) as n,
       on c.pair_id = r.pair_id and c.n = r.n),
 k as (select pair_id, coalesce(min(n) filter (where not same) - 1, max(n)) as k, min(n) filter (where not same) is null as all_same
       from j group by pair_id),
-x as (select o.*, k, all_same, sum(length(rendered)) filter (where n > k) over (partition by o.pair_id, is_chosen order by n) - length(rendered) as at
+x as (select o.*, k, all_same, sum(length(rendered)) filter (where n > k) over (partition by o.pair_id, is_chosen order by n) - length(rendered) as off
       from o join k on o.pair_id = k.pair_id),
-y as (select *, case when role = '{TRAINED_ROLE}' and n > k then (at + length(head)) || ':' || (at + length(rendered)) end as span from x)
+y as (select *, case when role = '{TRAINED_ROLE}' and n > k then (off + length(head)) || ':' || (off + length(rendered)) end as span from x)
 select pair_id, max(k) as n_prompt_turns,
        sha256(coalesce(string_agg(rendered, '' order by n) filter (where is_chosen and n <= k), '')) as prompt_sha256,
        sha256(coalesce(string_agg(rendered, '' order by n) filter (where is_chosen and n > k), '')) as chosen_sha256,
