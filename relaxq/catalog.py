@@ -246,9 +246,10 @@ QUERIES["events_session_skyline"] = lambda spark, d: stream.window_skyline(_even
 def _streamed(spark: SparkSession, d: str) -> DataFrame:
     events = read(spark, d, "events")
     source = spark.readStream.schema(events.schema).option("pathGlobFilter", "events.parquet*").parquet(d)
-    source = _event_amounts(source).withWatermark("ts", "1 hour")
+    source = _event_amounts(source).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")  # watermarks want an instant
     per = source.groupBy(F.window("ts", "1 day").alias("w")).agg(F.collect_set(F.struct("rx_value", "rx_user")).alias("v"))
-    return stream.drain(stream.reduce_sets(per.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "v"), ["rx_value", "rx_user"]), "append")
+    best = stream.reduce_sets(per.select(F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), "v"), ["rx_value", "rx_user"])
+    return stream.drain(best)
 
 
 QUERIES["events_stream_skyline"] = _streamed

@@ -12,7 +12,8 @@ def as_of(left: DataFrame, right: DataFrame, on: list[str], left_ts: str, right_
     Right rows are filed under their cell and the next, so a left row finds all its candidates in its own cell;
     the latest is an aggregate, which combines before it shuffles.
     """
-    cell = lambda c: F.floor(F.unix_micros(c) / (within_seconds * 1_000_000))
+    micros = lambda c: F.unix_micros(c.cast("timestamp"))
+    cell = lambda c: F.floor(micros(c) / (within_seconds * 1_000_000))
     names = left.columns
     r = right.select(*(F.col(c).alias(f"_r_{c}") for c in dict.fromkeys([*on, right_ts, right_id])))
     r = r.withColumn("_cell", F.explode(F.array(cell(F.col(f"_r_{right_ts}")), cell(F.col(f"_r_{right_ts}")) + 1)))
@@ -20,7 +21,7 @@ def as_of(left: DataFrame, right: DataFrame, on: list[str], left_ts: str, right_
     match = lft["_cell"] == r["_cell"]
     for c in on:
         match = match & (lft[c] == r[f"_r_{c}"])
-    gap = F.unix_micros(lft[left_ts]) - F.unix_micros(r[f"_r_{right_ts}"])
+    gap = micros(lft[left_ts]) - micros(r[f"_r_{right_ts}"])
     met = lft.join(r, match & (gap >= 0) & (gap <= within_seconds * 1_000_000), "left")
     best = F.max(F.struct(F.col(f"_r_{right_ts}").alias("ts"), F.col(f"_r_{right_id}").alias("id")))
     return met.groupBy(*names).agg(best.alias("_b")).select(*names, F.col("_b.ts").alias("match_ts"), F.col("_b.id").alias("match_id"))
