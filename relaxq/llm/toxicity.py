@@ -72,7 +72,7 @@ class Chain:
 def _fit(x: list[np.ndarray], n: int, extra: np.ndarray, y: np.ndarray, steps: int = 80) -> np.ndarray:
     """Ridge logistic regression over sparse 0/1 rows and dense extra columns, by accelerated gradient steps."""
     idx = np.concatenate(x) if x else np.empty(0, dtype=np.int64)
-    sizes = np.array([len(r) for r in x])
+    sizes = np.array([len(r) for r in x], dtype=np.int64)
     row = np.repeat(np.arange(len(x)), sizes)
     d = extra.shape[1]
     w = np.zeros(n + d + 1)
@@ -104,7 +104,7 @@ def _scores(x: list[np.ndarray], n: int, extra: np.ndarray, w: np.ndarray) -> np
 def _select(rows: list[np.ndarray], y: np.ndarray, most: int) -> list[int]:
     """Features by their likelihood-ratio statistic against any category; ties by hash. Rare ones never count."""
     names, inverse = np.unique(np.concatenate(rows) if rows else np.empty(0, dtype=np.uint32), return_inverse=True)
-    row = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    row = np.repeat(np.arange(len(rows)), np.array([len(r) for r in rows], dtype=np.int64))
     total = np.bincount(inverse, minlength=len(names)).astype(float)
     best = np.zeros(len(names))
     for label in y.T:
