@@ -3,20 +3,21 @@
 Emails, addresses, cards and phone numbers are the protected entities. From the corpus, the pointwise mutual
 information of a term near an entity and that entity, over the entity's own information content, says which share of
 the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the thresholds are generalised or removed.
-Texts that are equal count once, so copies neither make nor hide a disclosure.
+Counts are of documents; support is of distinct texts, so copies of one text alone make no disclosure.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from collections import Counter
 
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, table
+from .common import ASCII_LOWER, ascii_lower, cut, maybe_broadcast, table, text_kernel
 
 # The order of kinds and the patterns of their parts.
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -125,7 +126,6 @@ _NEAR = "struct<entity:bigint,term:string,start:int,end:int>"
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text_hash, spans, near) of each whole text (null: empty), written once: all later steps are slim."""
-    from .common import text_kernel
 
     def kernel(texts: list[str]) -> list[dict]:
         out = []
@@ -138,41 +138,41 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
 
 
 def _document_counts(docs: DataFrame, terms: DataFrame, n_terms: int, text_col: str, held_terms: int) -> DataFrame:
-    """(term, n_term): distinct texts of the whole corpus that hold each candidate term."""
+    """(term, n_term): documents of the whole corpus that hold each candidate term. Every task adds up its own first."""
+    texts = docs.where(F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"))
     if n_terms <= held_terms:
         held = frozenset(r[0] for r in terms.collect())
-        schema = pa.schema([("term", pa.string()), ("text_hash", pa.int64())])
 
         def run(batches):
+            counts: Counter[str] = Counter()
             for batch in batches:
                 for at in range(0, batch.num_rows, 256):
-                    found, hashes = [], []
                     for t in batch.slice(at, 256).column(0).to_pylist():
-                        mine = held.intersection(_TERM.findall(_folded(t)))
-                        found += sorted(mine)
-                        hashes += [_signed(xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass")))] * len(mine)
-                    yield pa.RecordBatch.from_arrays([pa.array(found, pa.string()), pa.array(hashes, pa.int64())], schema=schema)
+                        counts.update(held.intersection(_TERM.findall(_folded(t))))
+            names = sorted(counts)
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array([counts[n] for n in names], pa.int64())], names=["term", "n"])
 
-        seen = docs.where(F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text")).mapInArrow(run, "term string, text_hash bigint")
+        seen = texts.mapInArrow(run, "term string, n bigint")
     else:
-        from .common import ascii_lower
-
-        each = docs.where(F.col(text_col).isNotNull()).select(F.xxhash64(text_col).alias("text_hash"), F.explode(F.array_distinct(F.split(ascii_lower(F.col(text_col)), r"[\x00-\x60\x7B-\x7F]+"))).alias("term"))
-        seen = each.join(terms, "term")
-    # Two steps, so a term of a third of all texts is first made distinct where it lies.
-    return seen.distinct().groupBy("term").agg(F.count("*").alias("n_term"))
+        each = texts.select(F.explode_outer(F.array_distinct(F.split(ascii_lower(F.col("text")), r"[\x00-\x60\x7B-\x7F]+"))).alias("term"))
+        seen = each.join(terms, "term").withColumn("n", F.lit(1))
+    return seen.groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
 def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", support: int = SUPPORT, generalise: float = GENERALISE, held_terms: int = HELD_TERMS) -> DataFrame:
-    """(entity, term, share) of the terms that reveal at least `generalise` of an entity, by counts over all texts."""
-    near = scanned.select("text_hash", F.explode("near").alias("n")).select("text_hash", "n.entity", "n.term").distinct()
-    joint = cut(near.groupBy("entity", "term").agg(F.count("*").alias("n_joint")).where(F.col("n_joint") >= support))
+    """(entity, term, share) of the terms that reveal at least `generalise` of an entity, by counts over all documents."""
+    mine = F.array_distinct(F.transform("near", lambda n: F.struct(n["entity"].alias("entity"), n["term"].alias("term"))))
+    near = scanned.select("text_hash", F.explode_outer(mine).alias("n")).where("n is not null").select("text_hash", "n.*")
+    # By text first: copies are added up where they lie, and a text is one row of the second step.
+    texts = near.groupBy("entity", "term", "text_hash").agg(F.count("*").alias("n"))
+    joint = cut(texts.groupBy("entity", "term").agg(F.sum("n").alias("n_joint"), F.count("*").alias("n_texts")).where(F.col("n_texts") >= support))
     terms = cut(joint.select("term").distinct())
     n_terms = terms.count()
     if not n_terms:
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
-    entities = scanned.select("text_hash", F.explode("near").alias("n")).select("text_hash", "n.entity").distinct().groupBy("entity").agg(F.count("*").alias("n_entity"))
-    n_all = scanned.select("text_hash").distinct().count()
+    entity = F.array_distinct(F.transform("near", lambda n: n["entity"]))
+    entities = scanned.select(F.explode_outer(entity).alias("entity")).where("entity is not null").groupBy("entity").agg(F.count("*").alias("n_entity"))
+    n_all = scanned.count()
     counts = _document_counts(docs, terms, n_terms, text_col, held_terms)
     both = joint.join(counts, "term").join(entities, "entity")
     information = F.log(F.lit(float(n_all)) / F.col("n_entity"))
