@@ -242,6 +242,11 @@ _WS = "with v as (select distinct date_trunc('day', ts) as start, greatest(0.0::
 SQL["events_window_skyline"] = f"{_WS} select start, start + interval 1 day as \"end\", rx_value, rx_user from v a where not exists (select 1 from v b where a.start = b.start and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"
 QUERIES["events_session_skyline"] = lambda spark, d: stream.window_skyline(_event_amounts(read(spark, d, "events")), F.session_window("ts", "20 minutes"), ["rx_value", "rx_user"])
 
+SQL["events_session_skyline"] = """with o as (select *, case when ts - lag(ts) over (order by ts) < interval 20 minute then 0 else 1 end as opens from events),
+g as (select *, sum(opens) over (order by ts) as s from o),
+v as (select distinct min(ts) over (partition by s) as start, max(ts) over (partition by s) + interval 20 minute as "end", greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from g)
+select * from v a where not exists (select 1 from v b where a.start = b.start and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"""
+
 
 def _streamed(spark: SparkSession, d: str) -> DataFrame:
     events = read(spark, d, "events")

@@ -15,10 +15,13 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from relaxq.session import ship
+from relaxq.storage import cut
 
 BLOCK = 512
 #: Survivors up to which the final test holds all of them beside each block of them (8 bytes a dimension).
 MERGE_ROWS = 100_000
+#: Survivors that one process finishes at once.
+AT_ONCE = 20_000
 METHODS = ("auto", "sfs", "bnl", "least", "staircase", "anti")
 
 
@@ -113,22 +116,44 @@ def local_skyline(df: DataFrame, dims: list[str], method: str = "bnl") -> DataFr
     return df.select(*dims).mapInArrow(run, _ddl(dims))
 
 
-def merge(df: DataFrame, dims: list[str], limit: int = MERGE_ROWS) -> DataFrame:
+def merge(df: DataFrame, dims: list[str], limit: int = MERGE_ROWS, at_once: int = AT_ONCE) -> DataFrame:
     """The skyline of distinct vectors that are already local skylines.
 
-    Up to `limit` counted survivors, every task tests its share against all of them. Beyond that they are dealt into blocks, every pair of
+    Survivors are written once. Up to `at_once` of them are finished where they were counted. Up to `limit`, every task tests
+    its share against all of them. Beyond that they are dealt into blocks, every pair of
     blocks is one task's work, and a vector stays if it survived all of them: no task holds more than two blocks.
     """
-    from relaxq.storage import cut
-
     left = cut(df.distinct())
+    first = left.select(*dims).limit(at_once + 1).toArrow()
+    if first.num_rows <= at_once:
+        return known(left, sort_filter(_columns(first, dims)) if first.num_rows else np.empty((0, len(dims))), dims)
     n = left.count()
     if n <= limit:
-        return _tested(left, dims, np.array([list(r) for r in left.select(*dims).collect()]).reshape(-1, len(dims)))
-    blocks = -(-n // (limit // 2))
+        return _tested(left, dims, _columns(left.select(*dims).toArrow(), dims))
+    blocks = -(-n // max(1, limit // 2))
     return _grid(left, dims, blocks)
 
 
+def _columns(t: pa.Table, dims: list[str]) -> np.ndarray:
+    return np.column_stack([t[d].to_numpy() for d in dims])
+
+
+def known(like: DataFrame, v: np.ndarray, dims: list[str]) -> DataFrame:
+    """A few vectors as a DataFrame that remembers how many they are, so nobody counts them again."""
+    out = like.sparkSession.createDataFrame(pa.table({d: pa.array(v[:, k], pa.float64()) for k, d in enumerate(dims)}))
+    out._known_rows = len(v)
+    return out
+
+
+def counted(vectors: DataFrame) -> tuple[DataFrame, int]:
+    """Vectors and their number; written first unless they are known."""
+    n = getattr(vectors, "_known_rows", None)
+    if n is not None:
+        return vectors, n
+    few = cut(vectors)
+    return few, few.count()
+
+
 def _tested(df: DataFrame, dims: list[str], against: np.ndarray) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -221,8 +246,5 @@ def attach(pairs: DataFrame, vectors: DataFrame, dims: list[str], bound: int = M
     """
     if not dims:
         return pairs
-    from relaxq.storage import cut
-
-    few = cut(vectors)
-    small = few.count() <= bound
-    return pairs.join(F.broadcast(few) if small else few, dims, "left_semi")
+    few, n = counted(vectors)
+    return pairs.join(F.broadcast(few) if n <= bound else few, dims, "left_semi")

@@ -20,7 +20,7 @@ from relaxq.storage import cut
 
 from ..functions.metric import score
 from ..operators import boxes as bx
-from ..operators.skyline import MERGE_ROWS, dominated_by, local_skyline, merge, sort_filter
+from ..operators.skyline import MERGE_ROWS, counted, dominated_by, local_skyline, merge, sort_filter
 from ..query import JoinOn, RelaxQuery
 from .strategies import answers, prune_side
 
@@ -157,8 +157,8 @@ def loose_answers(q: RelaxQuery, found: DataFrame) -> DataFrame:
     whole = {"tinyint", "smallint", "int", "bigint"}
     if dict(left.dtypes)[a] not in whole or dict(right.dtypes)[b] not in whole:
         return answers(q, found)
-    few = cut(found)
-    mark = F.broadcast if few.count() <= MERGE_ROWS else (lambda df: df)
+    few, n = counted(found)
+    mark = F.broadcast if n <= MERGE_ROWS else (lambda df: df)
     own_l, own_r = q.dims_of(j.left), q.dims_of(j.right)
     near = left.join(mark(few), own_l) if own_l else left.crossJoin(mark(few))
     gap = F.col(f"rx_{j.name}").cast("bigint")
@@ -191,13 +191,13 @@ def band(q: RelaxQuery, start: float | None = None, stats: Descent | None = None
     while True:
         cell = right.withColumn("_cell", F.explode(F.array(*(F.floor(b / width) + k for k in (-1, 0, 1)))))
         met = left.withColumn("_cell", F.floor(a / width)).join(cell, "_cell").withColumn(f"rx_{j.name}", F.expr(j.amount())).where(F.col(f"rx_{j.name}") <= width)
-        kept = cut(merge(local_skyline(met, q.dims), q.dims))
+        kept, n_kept = counted(merge(local_skyline(met, q.dims), q.dims))
         best = F.col(f"rx_{j.name}") <= width
         for d, v in floor.items():
             best = best & (F.col(d) <= F.lit(float(v)))
         done = width >= span or not kept.where(best).isEmpty()
         if stats is not None:
-            stats.log.append({"width": width, "kept": kept.count()})
+            stats.log.append({"width": width, "kept": n_kept})
         if done:
             return loose_answers(q, kept)
         width *= 4
@@ -219,7 +219,7 @@ def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 25
     while True:
         part = queue.where((F.col("rank") > at) & (F.col("rank") <= at + chunk)).select(*codes)
         new = local_skyline(_leaf(q, part, coded, bits), q.dims)
-        kept = cut(merge(new if kept is None else new.unionByName(kept), q.dims))
+        kept, _ = counted(merge(new if kept is None else new.unionByName(kept), q.dims))
         at += chunk
         nxt = queue.where(F.col("rank") == at + 1).select("low").first()
         if nxt is None or at >= n:

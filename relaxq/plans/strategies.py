@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from relaxq.session import ship
 from relaxq.storage import cut
 
-from ..operators.skyline import MERGE_ROWS, Window, _ddl, _table, local_skyline, merge, skyline, sort_filter
+from ..operators.skyline import MERGE_ROWS, Window, _ddl, _table, attach, counted, local_skyline, merge, skyline, sort_filter
 from ..query import RelaxQuery
 
 HINTS = {"auto": None, "nl": "shuffle_replicate_nl", "hash": "shuffle_hash", "merge": "merge", "broadcast": "broadcast"}
@@ -31,8 +31,8 @@ def answers(q: RelaxQuery, vectors: DataFrame) -> DataFrame:
     """The tuples behind skyline vectors. Sides are first reduced to rows whose own amounts occur in some vector."""
     if not q.dims:
         return q.finish(q.pairs())
-    few = cut(vectors)
-    small = few.count() <= MERGE_ROWS
+    few, n = counted(vectors)
+    small = n <= MERGE_ROWS
     mark = F.broadcast if small else (lambda df: df)
     sides = {}
     for r in q.relations:
@@ -47,8 +47,7 @@ def join_first(q: RelaxQuery, join: str = "auto", method: str = "auto", material
     pairs = q.pairs(hint=HINTS[join])
     if materialize:
         pairs = cut(pairs)
-    few = cut(skyline(pairs, q.dims, method))
-    return q.finish(pairs.join(F.broadcast(few) if few.count() <= MERGE_ROWS else few, q.dims, "left_semi"))
+    return q.finish(attach(pairs, skyline(pairs, q.dims, method), q.dims))
 
 
 def fused_vectors(q: RelaxQuery, join: str = "auto", sides: dict[str, DataFrame] | None = None) -> DataFrame:
@@ -212,13 +211,13 @@ def sorted_rounds_vectors(q: RelaxQuery, start: float = 0.005, growth: float = 4
                 met = q.pairs(sides | {r.alias: sides[r.alias].where(fresh)}).select(*dims)
                 found = met if found is None else found.unionByName(met)
         local = local_skyline(found, dims)
-        kept = cut(merge(local if kept is None else local.unionByName(kept), dims))
+        kept, n_kept = counted(merge(local if kept is None else local.unionByName(kept), dims))
         last = k == len(quantiles)
         below = F.lit(True)
         for d in dims:
             below = below & (F.col(d) <= F.lit(float(tau[d])))
         done = last or not kept.where(below).isEmpty()
-        stats.log.append({"round": k + 1, "quantile": 1.0 if last else quantiles[k], "kept": kept.count()})
+        stats.log.append({"round": k + 1, "quantile": 1.0 if last else quantiles[k], "kept": n_kept})
         if done:
             stats.stopped = "drained" if last else "witness"
             return kept

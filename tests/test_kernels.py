@@ -63,8 +63,9 @@ def test_grid_merge(spark):
     rows = [tuple(map(float, r)) for r in rng.integers(0, 40, (500, 3))]
     cols = ["rx_a", "rx_b", "rx_c"]
     df = spark.createDataFrame(rows, cols).repartition(4)
-    got = {tuple(r) for r in sk.merge(sk.local_skyline(df, cols), cols, limit=20).collect()}
+    got = {tuple(r) for r in sk.merge(sk.local_skyline(df, cols), cols, limit=20, at_once=5).collect()}
     assert got == brute(rows)
+    assert {tuple(r) for r in sk.merge(sk.local_skyline(df, cols), cols, at_once=5).collect()} == brute(rows)
 
 
 def test_empty_and_dominates_column(spark):
