@@ -30,8 +30,8 @@ def dominated_by(rows: np.ndarray, others: np.ndarray, cells: int = 8_000_000) -
     out = np.zeros(len(rows), dtype=bool)
     if not len(others) or not len(rows):
         return out
-    step = max(1, cells // max(1, len(rows)))
-    for at in range(0, len(others), step):
+    at, step = 0, 128  # a few first: most of what will fall, falls to them
+    while at < len(others):
         live = np.flatnonzero(~out)
         if not len(live):
             break
@@ -42,6 +42,8 @@ def dominated_by(rows: np.ndarray, others: np.ndarray, cells: int = 8_000_000) -
             le &= o[:, k][None, :] <= r[:, k][:, None]
             lt |= o[:, k][None, :] < r[:, k][:, None]
         out[live] = (le & lt).any(axis=1)
+        at += step
+        step = max(1, min(4 * step, cells // len(rows)))
     return out
 
 
@@ -55,10 +57,12 @@ class Window:
 
     def __init__(self, dims: int) -> None:
         self.rows = np.empty((0, dims))
+        self.front = np.empty((0, dims))
         self.compared = 0
 
     def update(self, batch: np.ndarray) -> None:
-        batch = np.unique(batch, axis=0)
+        self.compared += len(batch) * len(self.front)
+        batch = np.unique(batch[~dominated_by(batch, self.front)], axis=0)
         batch = batch[sorted_order(batch)]
         for at in range(0, len(batch), BLOCK):
             part = batch[at : at + BLOCK]
@@ -66,6 +70,17 @@ class Window:
             part = part[~dominated_by(part, self.rows)]
             part = part[~dominated_by(part, part)]
             self.rows = np.concatenate([self.rows[~dominated_by(self.rows, part)], part])
+        self.front = witnesses(self.rows)
+
+
+def witnesses(v: np.ndarray, most: int = 192) -> np.ndarray:
+    """A few strong and diverse vectors: least sums, least in each dimension, and a spread over the order of the first."""
+    if len(v) <= most:
+        return v
+    total = np.argsort(v.sum(axis=1), kind="stable")[: most // 3]
+    least = [i for k in range(v.shape[1]) for i in np.argsort(v[:, k], kind="stable")[:8]]
+    spread = np.argsort(v[:, 0], kind="stable")[np.linspace(0, len(v) - 1, most // 2).astype(int)]
+    return v[np.unique(np.concatenate([total, least, spread]))]
 
 
 def sort_filter(v: np.ndarray) -> np.ndarray:
