@@ -24,8 +24,11 @@ from ..operators.skyline import MERGE_ROWS, counted, dominated_by, local_skyline
 from ..query import JoinOn, RelaxQuery
 from .strategies import answers, prune_side
 
-BITS = 3
+#: Levels of the grid: cells an attribute double with each.
+BITS = 2
 SEEDS = 64
+#: Combinations of boxes that one process tests at once.
+FRONTIER_AT_ONCE = 200_000
 
 
 @dataclass
@@ -89,6 +92,12 @@ def _undominated(df: DataFrame, cols: list[str], against: np.ndarray) -> DataFra
     return df.mapInArrow(run, df.schema)
 
 
+def _with_tops(seeds: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Real vectors and greatest amounts of non-empty box combinations: some tuple lies at or below each."""
+    both = np.concatenate([seeds, sort_filter(high)[:2000]]) if len(high) else seeds
+    return sort_filter(both) if len(both) else both
+
+
 def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits: int = BITS, box_witness: bool = True, stats: Descent | None = None) -> tuple[DataFrame, dict[str, DataFrame]]:
     """Surviving combinations of finest blocks (c_<alias> codes with lo_ amounts), and the sides with their codes."""
     coded, dims = {}, q.dims
@@ -107,16 +116,22 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
                 nxt = nxt.join(table, f"p_{r.alias}")
         lo, hi, possible = _bounds(q)
         both = nxt.select(*(f"c_{r.alias}" for r in q.relations), *(f"n_{r.alias}" for r in q.relations), *(c.alias(f"low_{d}") for d, c in lo.items()), *(c.alias(f"high_{d}") for d, c in hi.items()), reduce(lambda a, b: a & b, possible, F.lit(True)).alias("possible")).where("possible").drop("possible")
-        pushed = cut(both)
-        against = seeds
-        if box_witness and not possible:
-            tops = local_skyline(pushed.select(*(F.col(f"high_{d}").alias(d) for d in dims)), dims)
-            best = tops.orderBy(reduce(lambda a, b: a + b, (F.col(d) for d in dims))).limit(2000).toArrow()
-            if best.num_rows:
-                against = sort_filter(np.concatenate([seeds, np.column_stack([best[d].to_numpy() for d in dims])]))
-        kept = cut(_undominated(pushed, [f"low_{d}" for d in dims], against))
+        few = both.limit(FRONTIER_AT_ONCE + 1).toArrow()
+        if few.num_rows <= FRONTIER_AT_ONCE:
+            low, high = (np.column_stack([few[f"{e}_{d}"].to_numpy() for d in dims]) if few.num_rows else np.empty((0, len(dims))) for e in ("low", "high"))
+            against = _with_tops(seeds, high) if box_witness and not possible else seeds
+            left = few.filter(pa.array(~dominated_by(low, against)))
+            n_pushed, n_kept, kept = few.num_rows, left.num_rows, both.sparkSession.createDataFrame(left)
+        else:
+            pushed, against = cut(both), seeds
+            if box_witness and not possible:
+                tops = local_skyline(pushed.select(*(F.col(f"high_{d}").alias(d) for d in dims)), dims)
+                best = tops.orderBy(reduce(lambda a, b: a + b, (F.col(d) for d in dims))).limit(2000).toArrow()
+                against = _with_tops(seeds, np.column_stack([best[d].to_numpy() for d in dims]))
+            kept = cut(_undominated(pushed, [f"low_{d}" for d in dims], against))
+            n_pushed, n_kept = pushed.count(), kept.count()
         if stats is not None:
-            stats.log.append({"level": level, "pushed": pushed.count(), "kept": kept.count(), "witnesses": len(against)})
+            stats.log.append({"level": level, "pushed": n_pushed, "kept": n_kept, "witnesses": len(against)})
         now = kept.select(*(F.col(f"c_{r.alias}").alias(f"p_{r.alias}") for r in q.relations)) if level < bits else kept
     return now, coded
 
