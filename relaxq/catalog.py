@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from . import baselines, measures, twin
 from . import workloads as w
-from .operators import timejoins
+from .operators import grouped, timejoins
 from .plans import block_descent, lattice, planner, strategies, topk
 from .query import JoinOn, RelaxQuery, Relation, Sel
 from .sources.tables import read
@@ -258,6 +258,68 @@ def _streamed(spark: SparkSession, d: str) -> DataFrame:
 
 
 QUERIES["events_stream_skyline"] = _streamed
+_SLIDE = ("1 day", "12 hours")
+QUERIES["events_sliding_skyline"] = lambda spark, d: stream.window_skyline(_event_amounts(read(spark, d, "events")), stream.tumbling("ts", *_SLIDE), ["rx_value", "rx_user"])
+SQL["events_sliding_skyline"] = """with e as (select time_bucket(interval 12 hour, ts, timestamp '1970-01-01') - k * interval 12 hour as start, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events, (values (0), (1)) t(k)),
+v as (select distinct * from e) select start, start + interval 1 day as "end", rx_value, rx_user from v a
+where not exists (select 1 from v b where a.start = b.start and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"""
+
+
+def _source(spark: SparkSession, d: str) -> DataFrame:
+    events = read(spark, d, "events")
+    return spark.readStream.schema(events.schema).option("pathGlobFilter", "events.parquet*").parquet(d).withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def _with_static(spark: SparkSession, d: str) -> DataFrame:
+    e = _source(spark, d).select("event_id", "user_id", F.expr("greatest(0.0D, 300 - value)").alias("rx_value"))
+    c = read(spark, d, "customer").select("c_custkey", F.expr("greatest(0.0D, c_acctbal + 900)").alias("rx_bal"))
+    return stream.drain(stream.with_static(e, c, F.col("user_id") == F.col("c_custkey")).select("event_id", "c_custkey", "rx_bal", "rx_value"))
+
+
+QUERIES["stream_static_join"] = _with_static
+SQL["stream_static_join"] = "select event_id, c_custkey, greatest(0.0::double, c_acctbal + 900) as rx_bal, greatest(0.0::double, 300 - value) as rx_value from events join customer on user_id = c_custkey"
+
+
+def _interval(spark: SparkSession, d: str) -> DataFrame:
+    a = _source(spark, d).where("event_type = 'purchase'").select("event_id", "user_id", "ts")
+    b = _source(spark, d).where("event_type = 'click'").select(F.col("event_id").alias("click_id"), F.col("user_id").alias("click_user"), F.col("ts").alias("click_ts"))
+    return stream.drain(stream.interval_join(a, b, [("user_id", "click_user")], "ts", "click_ts", "1 hour", "2 hours").select("event_id", "click_id"))
+
+
+QUERIES["stream_interval_join"] = _interval
+SQL["stream_interval_join"] = "select a.event_id, b.event_id as click_id from events a join events b on a.user_id = b.user_id and a.event_type = 'purchase' and b.event_type = 'click' and b.ts <= a.ts and b.ts >= a.ts - interval 1 hour"
+QUERIES["stream_running_skyline"] = lambda spark, d: stream.drain(stream.running_skyline(_source(spark, d).select("event_type", F.expr("greatest(0.0D, 300 - value)").alias("rx_value"), F.expr("cast(user_id as double)").alias("rx_user")), "event_type", ["rx_value", "rx_user"]))
+_GROUP = "with v as (select distinct event_type, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events) select {0} from v a where not exists (select 1 from v b where a.event_type = b.event_type and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"
+SQL["stream_running_skyline"] = _GROUP.format("event_type as key, rx_value, rx_user")
+QUERIES["grouped_skyline"] = lambda spark, d: grouped.grouped_skyline(_event_amounts(read(spark, d, "events").withColumn("ts", F.col("event_type"))), ["ts"], ["rx_value", "rx_user"]).withColumnRenamed("ts", "event_type")
+SQL["grouped_skyline"] = _GROUP.format("event_type, rx_value, rx_user")
+
+
+def _table_function(spark: SparkSession, d: str) -> DataFrame:
+    grouped.register_table_function(spark)
+    _event_amounts(read(spark, d, "events")).select("rx_value", "rx_user", F.pmod("user_id", F.lit(7)).cast("double").alias("part")).createOrReplaceTempView("relaxq_events")
+    return spark.sql("select rx_value, rx_user, part from relax_skyline(table(relaxq_events) partition by part)")
+
+
+QUERIES["table_function_skyline"] = _table_function
+SQL["table_function_skyline"] = "with v as (select distinct cast(user_id % 7 as double) as part, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events) select * from v a where not exists (select 1 from v b where a.part = b.part and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"
+
+
+def _black_box(spark: SparkSession, d: str) -> DataFrame:
+    from .functions.distance import register_black_box
+
+    register_black_box(spark, "far_from_target", _far)
+    return planner.relax(BLACK_BOX.bind(spark, d))
+
+
+def _far(size: int, price: float) -> float:
+    return abs(size - 25) * 2.0 + (0.0 if price <= 950 else 1.0)
+
+
+_BB_SQL = "abs(p_size - 25) * 2.0 + case when p_retailprice <= 950 then 0.0 else 1.0 end"
+BLACK_BOX = RelaxQuery((Relation("p", "part", ("p_partkey",)), Relation("l", "lineitem", w.LINE)), (Sel("box", "p", "p_size", distance=("far_from_target(p_size, p_retailprice)", _BB_SQL)), Sel("ext", "l", "l_extendedprice", "<=", 800)), (JoinOn("pkey", "p", "p_partkey", "l", "l_partkey"),))
+QUERIES["nonnum_black_box"] = _black_box
+SQL["nonnum_black_box"] = twin.skyline_sql(BLACK_BOX)
 QUERIES["as_of_event"] = lambda spark, d: timejoins.as_of(read(spark, d, "events").where("event_type = 'purchase'").select("event_id", "ts", "user_id"), read(spark, d, "events").where("event_type = 'click'").select("event_id", "ts", "user_id"), ["user_id"], "ts", "ts", "event_id", 6 * 3600).select("event_id", "match_id")
 SQL["as_of_event"] = "select a.event_id, max_by(b.event_id, (b.ts, b.event_id)) as match_id from (select * from events where event_type = 'purchase') a left join (select * from events where event_type = 'click') b on a.user_id = b.user_id and b.ts <= a.ts and a.ts - b.ts <= interval 6 hour group by a.event_id"
 

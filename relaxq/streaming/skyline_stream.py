@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.query import StreamingQuery
-from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from relaxq.session import ship
 
@@ -49,36 +49,29 @@ def reduce_sets(df: DataFrame, dims: list[str]) -> DataFrame:
     return df.select("start", "end", F.explode(kept).alias("k")).select("start", "end", *(F.col(f"k.{d}").alias(d) for d in dims))
 
 
-class RunningSkyline(StatefulProcessor):
-    """Per key, the skyline of all rows so far; emits the vectors that each batch adds to it."""
-
-    def __init__(self, dims: list[str]) -> None:
-        self.dims = dims
+def running_skyline(stream: DataFrame, key: str, dims: list[str]) -> DataFrame:
+    """Per key, the skyline of all rows so far as managed state; emits the vectors that each batch adds to it.
 
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.kept = handle.getListState("kept", T.StructType([T.StructField(d, T.DoubleType()) for d in self.dims]))
+    A vector that was emitted may be beaten later, never the other way round: the state's last version is the
+    skyline of what was emitted.
+    """
+    ship(stream.sparkSession)
+    width = len(dims)
+    out = T.StructType([T.StructField("key", stream.schema[key].dataType), *(T.StructField(d, T.DoubleType()) for d in dims)])
 
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        before = np.array(list(self.kept.get()), dtype=float).reshape(-1, len(self.dims))
-        window = Window(len(self.dims))
+    def step(group: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        before = np.array(state.get[0] if state.exists else [], dtype=float).reshape(-1, width)
+        window = Window(width)
         window.rows = before
-        for pdf in rows:
-            window.update(pdf[self.dims].to_numpy(dtype=float))
-        self.kept.put([tuple(map(float, r)) for r in window.rows])
+        for pdf in parts:
+            window.update(pdf[dims].to_numpy(dtype=float))
+        state.update((window.rows.ravel().tolist(),))
         old = {tuple(r) for r in before}
         new = [r for r in map(tuple, window.rows) if r not in old]
-        if new:
-            yield pd.DataFrame([(*key, *r) for r in new], columns=["key", *self.dims])
-
-    def close(self) -> None:
-        pass
+        yield pd.DataFrame([(*group, *r) for r in new], columns=["key", *dims])
 
-
-def running_skyline(stream: DataFrame, key: str, dims: list[str]) -> DataFrame:
-    """Keyed running skylines with managed state."""
-    ship(stream.sparkSession)
-    out = T.StructType([T.StructField("key", stream.schema[key].dataType), *(T.StructField(d, T.DoubleType()) for d in dims)])
-    return stream.select(F.col(key).alias("key"), *dims).groupBy("key").transformWithStateInPandas(RunningSkyline(dims), outputStructType=out, outputMode="Append", timeMode="None")
+    slim = stream.select(F.col(key).alias("key"), *dims)
+    return slim.groupBy("key").applyInPandasWithState(step, out, "kept array<double>", "append", GroupStateTimeout.NoTimeout)
 
 
 def fold_batches(stream: DataFrame, dims: list[str], path: str) -> Callable[[], StreamingQuery]:
@@ -109,3 +102,20 @@ def drain(df: DataFrame, mode: str = "append") -> DataFrame:
 
 def still_best(rows: np.ndarray, state: np.ndarray) -> np.ndarray:
     return rows[~dominated_by(rows, state)]
+
+
+def with_static(stream: DataFrame, static: DataFrame, on: Column) -> DataFrame:
+    """Stream rows joined with a table that is read anew for every batch; keeps no state."""
+    return stream.join(static, on)
+
+
+def interval_join(left: DataFrame, right: DataFrame, on: list[tuple[str, str]], left_ts: str, right_ts: str, within: str, late: str) -> DataFrame:
+    """Stream-stream join of rows of equal keys where the right one is at most `within` before the left one.
+
+    Both sides carry a watermark and the condition bounds the difference, so old state is let go.
+    """
+    lft, rgt = left.withWatermark(left_ts, late), right.withWatermark(right_ts, late)
+    cond = F.expr(f"{right_ts} >= {left_ts} - interval {within} and {right_ts} <= {left_ts}")
+    for a, b in on:
+        cond = cond & (F.col(a) == F.col(b))
+    return lft.join(rgt, cond)

@@ -106,3 +106,45 @@ def test_sql_text(spark):
     with pytest.raises(ValueError):
         relax_sql(spark, "select 1 from t group by i", {"t": a})
     assert "sky" in twin.skyline_ctes(w.w1())
+
+
+def test_fold_batches_and_files(spark, tmp_path):
+    import numpy as np
+
+    from relaxq.operators.skyline import sort_filter
+    from relaxq.sources import tables
+    from relaxq.streaming.skyline_stream import fold_batches
+
+    rng = np.random.default_rng(2)
+    parts = [rng.integers(0, 30, (60, 3)).astype(float) for _ in range(3)]
+    cols = ["rx_a", "rx_b", "rx_c"]
+    for k, v in enumerate(parts):
+        spark.createDataFrame([tuple(map(float, r)) for r in v], cols).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    source = spark.readStream.schema("rx_a double, rx_b double, rx_c double").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    q = fold_batches(source, cols, str(tmp_path / "state"))()
+    q.processAllAvailable()
+    q.stop()
+    last = sorted((tmp_path / "state").glob("state-*"), key=lambda p: int(p.name.split("-")[1]))[-1]
+    assert {tuple(r) for r in spark.read.parquet(str(last)).collect()} == {tuple(r) for r in sort_filter(np.concatenate(parts))}
+    df = spark.createDataFrame([(3, "c"), (1, "a"), (2, "b")], "i int, t string")
+    tables.write_sorted(df, str(tmp_path / "s"), ["i"], 2)
+    assert tables.read_any(spark, str(tmp_path / "s")).count() == 3
+    df.write.mode("overwrite").json(str(tmp_path / "j"))
+    assert tables.read_any(spark, str(tmp_path / "j"), "json", "i int, t string").where("i = 2").first()["t"] == "b"
+    with pytest.raises(ValueError):
+        tables.read_any(spark, "x", "csv")
+
+
+def test_seeded_data_and_measures(spark):
+    from relaxq import measures
+    from relaxq.sources.synthetic import generated
+
+    r, s = generated(spark, "correlated", 200, 3, seed=5)
+    again, _ = generated(spark, "correlated", 200, 3, seed=5)
+    assert r.exceptAll(again).count() == 0 and 0 <= r.agg({"a": "min"}).first()[0] and s.count() > 200
+    q = RelaxQuery((Relation("r", None, ("a",), df=r), Relation("s", None, ("line",), df=s)), tuple(Sel(x, "r" if x in "ab" else "s", x, "=", 0.0) for x in "abde"), (JoinOn("k", "r", "key", "s", "key"),))
+    row = measures.answer_counts(q).first()
+    assert row["n_pairs"] == s.count() and row["n_answers"] >= row["n_vectors"] > 0
+    log = measures.sorted_access_log(q)
+    assert log and log[-1]["stopped"] in ("witness", "drained")
+    assert len(w.query_grid(w.w1())) == 16
