@@ -12,9 +12,12 @@ from collections import Counter
 from html.parser import HTMLParser
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relaxq.session import ship
+
 from .common import table, text_kernel
 
 # Element names and name parts.
@@ -197,8 +200,7 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def extract_with(pages: DataFrame, *carry: str) -> DataFrame:
     """As `extract`, with string columns of the page carried through the kernel, so no join back is needed."""
-    import pyarrow as pa
-
+    ship(pages.sparkSession)
     schema = pa.schema([("page_id", pa.int64()), *((c, pa.string()) for c in carry), ("text", pa.string())])
 
     def run(batches):

@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relaxq.session import ship
+
 from .common import table
 
 DIM = 1024
@@ -138,6 +140,7 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", d
         for k in keys:
             yield pa.RecordBatch.from_arrays([pa.array([k] * dim, pa.string()), pa.array(place, pa.int32()), pa.array(sums[k].astype(np.int64), pa.int64())], names=["lang", "place", "value"])
 
+    ship(labelled.sparkSession)
     used = labelled.where(F.col(text_col).isNotNull() & F.col(lang_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
     parts = used.mapInArrow(run, "lang string, place int, value bigint")
     out: dict[str, np.ndarray] = {}
@@ -152,6 +155,7 @@ def predict(docs: DataFrame, prototypes: dict[str, np.ndarray], *carry: str, id_
     "und" with score 0 for null texts, texts without letters, and if no language was learned; ties go to the name
     that sorts first; repeated rows stay; an empty table gives no rows; other columns are ignored.
     """
+    ship(docs.sparkSession)
     names = list(prototypes)
     dim = len(prototypes[names[0]]) if names else DIM
     unit = np.stack([v / np.linalg.norm(v) for v in prototypes.values()]) if names else np.zeros((0, dim))

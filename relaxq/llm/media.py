@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relaxq.session import ship
+
 from .common import table
 
 SIGNATURE = b"\x89PNG\r\n\x1a\n"
@@ -26,6 +28,8 @@ IDAT = 1 << 20
 HASH_SIDE, HASH_KEEP = 32, 8
 _CHANNELS_OF = {0: 1, 2: 3, 4: 2, 6: 4}  # fixed values: samples a pixel by colour type
 SLICE = 64
+#: Rows filtered at a time: under a megabyte, however tall the image.
+ROWS_AT_ONCE = 4096
 
 
 def payload_of(text: str | None) -> tuple[bytes, int]:
@@ -38,21 +42,31 @@ def _chunk(kind: bytes, data: bytes) -> bytes:
     return struct.pack(">I", len(data)) + kind + data + struct.pack(">I", zlib.crc32(kind + data))
 
 
-def encode_png(samples: np.ndarray) -> bytes:
-    """An 8-bit RGB or grey image (height, width, channels) as PNG; each row takes the filter none, sub or up of least sum."""
-    height, width, channels = samples.shape
-    rows = samples.reshape(height, width * channels)
+def _filtered(rows: np.ndarray, above: np.ndarray, channels: int) -> bytes:
+    """Each row behind its filter byte: none, sub or up, whichever has the least sum of distances from zero."""
     sub = rows.copy()
     sub[:, channels:] -= rows[:, :-channels]
     up = rows.copy()
+    up[0] -= above
     up[1:] -= rows[:-1]
     forms = np.stack([rows, sub, up])
-    cost = np.minimum(forms, 0 - forms).sum(axis=2, dtype=np.int64)  # distance from zero of each byte as signed
-    kind = cost.argmin(axis=0)
-    out = np.empty((height, width * channels + 1), dtype=np.uint8)
+    kind = np.minimum(forms, 0 - forms).sum(axis=2, dtype=np.int64).argmin(axis=0)
+    out = np.empty((len(rows), rows.shape[1] + 1), dtype=np.uint8)
     out[:, 0] = kind
-    out[:, 1:] = forms[kind, np.arange(height)]
-    data = zlib.compress(out.tobytes(), 6)
+    out[:, 1:] = forms[kind, np.arange(len(rows))]
+    return out.tobytes()
+
+
+def encode_png(samples: np.ndarray) -> bytes:
+    """An 8-bit RGB or grey image (height, width, channels) as PNG, filtered and deflated in blocks of rows."""
+    height, width, channels = samples.shape
+    rows = samples.reshape(height, width * channels)
+    deflate, above, parts = zlib.compressobj(6), np.zeros(width * channels, dtype=np.uint8), []
+    for at in range(0, height, ROWS_AT_ONCE):
+        block = rows[at : at + ROWS_AT_ONCE]
+        parts.append(deflate.compress(_filtered(block, above, channels)))
+        above = block[-1]
+    data = b"".join([*parts, deflate.flush()])
     header = struct.pack(">IIBBBBB", width, height, 8, {1: 0, 3: 2}[channels], 0, 0, 0)
     body = b"".join(_chunk(b"IDAT", data[i : i + IDAT]) for i in range(0, len(data), IDAT))
     return SIGNATURE + _chunk(b"IHDR", header) + body + _chunk(b"IEND", b"")
@@ -160,6 +174,7 @@ def _area(x: np.ndarray, side: int) -> np.ndarray:
 
 def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_bytes, media): each whole text as a PNG in a binary column. Null is stored as empty."""
+    ship(docs.sparkSession)
     schema = pa.schema([(id_col, pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -181,6 +196,7 @@ def features(stored: DataFrame, id_col: str = "doc_id", media_col: str = "media"
 
     A null or broken image gives null payload columns and its reason in `error`; it never stops the job.
     """
+    ship(stored.sparkSession)
     names = [(id_col, pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string()), ("error", pa.string()), ("n_bytes", pa.int64())]
     keep_size = "n_bytes" in stored.columns
     schema = pa.schema(names if keep_size else names[:-1])

@@ -17,6 +17,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relaxq.session import ship
+
 from .common import ASCII_LOWER, ascii_lower, cut, maybe_broadcast, table, text_kernel
 
 # The order of kinds and the patterns of their parts.
@@ -221,6 +223,7 @@ def sanitise(docs: DataFrame, **options) -> DataFrame:
         wide = docs.join(maybe_broadcast(terms, n, 100_000), docs["doc_id"].eqNullSafe(F.col("_id")), "left").select(*(docs[c] for c in docs.columns), "terms")
     else:
         wide = docs.withColumn("terms", F.lit(None).cast("array<struct<start:int,end:int,action:string>>"))
+    ship(docs.sparkSession)
     names = docs.columns
     at = names.index("text")
 

@@ -142,7 +142,10 @@ def fp_hex(fp: Column) -> Column:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """`docs` without the members of each near-duplicate group but the one of least id; columns unchanged."""
+    """`docs` without the members of each near-duplicate group but the one of least id; columns unchanged.
+
+    Rows that repeat the kept id, and rows without id, stay.
+    """
     gone = cut(near_duplicates(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
     return docs.join(maybe_broadcast(gone, gone.count()), docs["doc_id"] == F.col("_gone"), "left_anti")
 

@@ -16,6 +16,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relaxq.session import ship
+
 from .common import maybe_broadcast, table
 
 #: Labelled rows that a chain is fitted on, about: those of least hash.
@@ -151,6 +153,7 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, Column], sam
     are left out. What reaches the driver is the feature hashes of the sampled rows, so its size is bounded by
     `sample`; statistics that are applied to all rows come from there alone.
     """
+    ship(docs.sparkSession)
     known = labels.where(F.col("doc_id").isNotNull()).select("doc_id", *(c.cast("int").alias(n) for n, c in categories.items())).dropna().groupBy("doc_id").agg(*(F.max(n).alias(n) for n in categories))
     have = known.count()
     if have > sample:
@@ -184,6 +187,7 @@ def predict(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_col: str
     Null texts are empty: they get the constants of the models. Repeated rows stay, an empty table gives no rows,
     other columns are ignored.
     """
+    ship(docs.sparkSession)
     names = [f"p_{n}" for n in chain.names]
     schema = pa.schema([(id_col, pa.int64()), *((n, pa.float64()) for n in names), ("rejected", pa.bool_())])
 
@@ -218,6 +222,7 @@ def given_categories() -> dict[str, Column]:
 
 def keep_clean(docs: DataFrame, chain: Chain) -> DataFrame:
     """`docs` without rejected rows; columns and types unchanged. The filter runs where the rows are read, without a join."""
+    ship(docs.sparkSession)
     schema = docs.schema
     at = docs.columns.index("text")
 
