@@ -148,6 +148,7 @@ for _name, _q in {"w1": w.w1(), "correlated": w.w2("correlated"), "anticorrelate
 QUERIES["measure_pruning"] = lambda spark, d: measures.pruning(w.w4(2).bind(spark, d))
 SQL["measure_pruning"] = """select 'o' as side, count(*) as n_rows, count(*) as n_left from orders union all
 select 'l', count(*), count(*) filter (where a = m) from (select a, min(a) over (partition by l_orderkey) as m from (select l_orderkey, greatest(0.0, 104500.0 - l_extendedprice) as a from lineitem))"""
+QUERIES["measure_comparisons"] = lambda spark, d: measures.comparisons(w.w1().bind(spark, d))
 QUERIES["measure_sorted_access"] = lambda spark, d: spark.createDataFrame([(x["round"], x["quantile"], x["kept"], x["stopped"]) for x in measures.sorted_access_log(w.w2("correlated").bind(spark, d))], "round int, quantile double, kept bigint, stopped string")
 QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(w.w7("q3", 250, w.W7_TOPS[250]).node("RJ").bind(spark, d))], "level int, pushed bigint, kept bigint, witnesses int")
 
