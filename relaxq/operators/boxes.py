@@ -54,6 +54,8 @@ def _bin(attr: str, cuts: list[float]) -> Column:
     if not cuts:
         return F.lit(0).cast("bigint")
     x = F.col(attr).cast("double")
+    if len(cuts) > 15:  # a sum of this many comparisons would outgrow compiled code
+        return F.size(F.filter(F.array(*(F.lit(float(c)) for c in cuts)), lambda c: c < x)).cast("bigint")
     return reduce(lambda s, c: s + (x > F.lit(float(c))).cast("bigint"), cuts, F.lit(0).cast("bigint"))
 
 

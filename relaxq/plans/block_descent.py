@@ -7,6 +7,7 @@ the greatest amounts of another pair, are dropped level by level; what survives
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -24,8 +25,12 @@ from ..operators.skyline import MERGE_ROWS, counted, dominated_by, local_skyline
 from ..query import JoinOn, RelaxQuery
 from .strategies import answers, prune_side
 
-#: Levels of the grid: cells an attribute double with each.
-BITS = 2
+#: Most levels of the grid: cells an attribute double with each.
+MOST_BITS = 8
+#: Rows of a side that the finest cells should hold on average.
+BLOCK_ROWS = 4096
+#: Tuples that surviving combinations may still hold when the descent ends before its finest level.
+LEAF_PAIRS = 1_000_000
 SEEDS = 64
 #: Combinations of boxes that one process tests at once.
 FRONTIER_AT_ONCE = 200_000
@@ -98,12 +103,29 @@ def _with_tops(seeds: np.ndarray, high: np.ndarray) -> np.ndarray:
     return sort_filter(both) if len(both) else both
 
 
-def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits: int = BITS, box_witness: bool = True, stats: Descent | None = None) -> tuple[DataFrame, dict[str, DataFrame]]:
-    """Surviving combinations of finest blocks (c_<alias> codes with lo_ amounts), and the sides with their codes."""
+def depth(q: RelaxQuery, sides: dict[str, DataFrame]) -> int:
+    """Levels at which the cells of each side hold BLOCK_ROWS rows or fewer on average: two for small inputs."""
+    need = 2
+    for r in q.relations:
+        attrs = len(q.dims_of(r.alias)) + len(operands(q, r.alias))
+        if attrs:
+            cells = max(1.0, sides[r.alias].count() / BLOCK_ROWS)
+            need = max(need, min(math.ceil(math.log2(cells) / attrs), 62 // attrs))
+    return min(need, MOST_BITS)
+
+
+def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits: int | None = None, box_witness: bool = True, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS) -> tuple[DataFrame, dict[str, DataFrame]]:
+    """Surviving combinations of blocks (c_<alias> codes with low_ amounts), and the sides with their codes.
+
+    The descent ends at `bits` levels (as many as the input needs, unless given) or once the tuples in surviving
+    combinations number at most `leaf_pairs`, whichever comes first.
+    """
     coded, dims = {}, q.dims
+    bits = bits or depth(q, sides)
     for r in q.relations:
         attrs = [*q.dims_of(r.alias), *operands(q, r.alias)]
         coded[r.alias] = cut(bx.with_codes(sides[r.alias], attrs, bits, "c"))
+    held = [f"n_{r.alias}" for r in q.relations]
     now: DataFrame | None = None
     for level in range(1, bits + 1):
         nxt = now
@@ -122,6 +144,7 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
             against = _with_tops(seeds, high) if box_witness and not possible else seeds
             left = few.filter(pa.array(~dominated_by(low, against)))
             n_pushed, n_kept, kept = few.num_rows, left.num_rows, both.sparkSession.createDataFrame(left)
+            work = float(np.prod([left[n].to_numpy().astype(np.float64) for n in held], axis=0).sum())
         else:
             pushed, against = cut(both), seeds
             if box_witness and not possible:
@@ -129,29 +152,32 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
                 best = tops.orderBy(reduce(lambda a, b: a + b, (F.col(d) for d in dims))).limit(2000).toArrow()
                 against = _with_tops(seeds, np.column_stack([best[d].to_numpy() for d in dims]))
             kept = cut(_undominated(pushed, [f"low_{d}" for d in dims], against))
-            n_pushed, n_kept = pushed.count(), kept.count()
+            n_pushed = pushed.count()
+            n_kept, work = kept.agg(F.count("*"), F.coalesce(F.sum(reduce(lambda a, b: a * b, (F.col(n).cast("double") for n in held))), F.lit(0.0))).first()
         if stats is not None:
             stats.log.append({"level": level, "pushed": n_pushed, "kept": n_kept, "witnesses": len(against)})
-        now = kept.select(*(F.col(f"c_{r.alias}").alias(f"p_{r.alias}") for r in q.relations)) if level < bits else kept
-    return now, coded
+        if level == bits or work <= leaf_pairs:
+            break
+        now = kept.select(*(F.col(f"c_{r.alias}").alias(f"p_{r.alias}") for r in q.relations))
+    levels = {f"c_{k}" for k in range(bits + 1)} - {f"c_{level}"}
+    return kept, {a: side.drop(*levels).withColumnRenamed(f"c_{level}", f"c_{a}") for a, side in coded.items()}
 
 
-def _leaf(q: RelaxQuery, pairs_of_blocks: DataFrame, coded: dict[str, DataFrame], bits: int) -> DataFrame:
+def _leaf(q: RelaxQuery, pairs_of_blocks: DataFrame, coded: dict[str, DataFrame]) -> DataFrame:
     out = pairs_of_blocks
     for r in q.relations:
-        side = coded[r.alias].drop(*(f"c_{k}" for k in range(bits))).withColumnRenamed(f"c_{bits}", f"c_{r.alias}")
-        out = out.join(side, f"c_{r.alias}")
+        out = out.join(coded[r.alias], f"c_{r.alias}")
     for j in q.hard_joins:
         out = out.where(F.expr(j.holds()))
     return out.withColumns({f"rx_{j.name}": F.expr(j.amount()) for j in q.loose_joins}).select(*q.dims)
 
 
-def vectors(q: RelaxQuery, bits: int = BITS, prevalue: bool = True, box_witness: bool = True, stats: Descent | None = None) -> DataFrame:
+def vectors(q: RelaxQuery, bits: int | None = None, prevalue: bool = True, box_witness: bool = True, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS) -> DataFrame:
     sides = reduced_sides(q, prevalue)
     seeds = seed_vectors(q, sides)
-    blocks, coded = frontier(q, sides, seeds, bits, box_witness, stats)
+    blocks, coded = frontier(q, sides, seeds, bits, box_witness, stats, leaf_pairs)
     codes = blocks.select(*(f"c_{r.alias}" for r in q.relations))
-    met = _leaf(q, codes, coded, bits)
+    met = _leaf(q, codes, coded)
     return merge(local_skyline(_undominated(met, q.dims, seeds), q.dims), q.dims)
 
 
@@ -162,24 +188,35 @@ def run(q: RelaxQuery, **options) -> DataFrame:
 
 
 def loose_answers(q: RelaxQuery, found: DataFrame) -> DataFrame:
-    """Tuples behind vectors of a query with one loose equality join on whole numbers: the partner's operand is then known
-    (own operand plus or minus the amount), so an equality join finds it. Other forms compare amounts."""
+    """Tuples behind vectors of a query with one loose equality join: the partner's operand is then known (own
+    operand plus or minus the amount), so an equality join finds it. On fractions, where sums are rounded, operands
+    meet in cells far wider than the rounding and their neighbours, and amounts are compared after. Other forms compare amounts.
+    """
     j = q.loose_joins[0]
     if len(q.relations) != 2 or len(q.joins) != 1 or j.op != "=" or j.distance:
         return answers(q, found)
     left, right = q.side(j.left), q.side(j.right)
-    a, b = j.cols
+    a, b = (F.col(c) for c in j.cols)
+    gap = F.col(f"rx_{j.name}")
     whole = {"tinyint", "smallint", "int", "bigint"}
-    if dict(left.dtypes)[a] not in whole or dict(right.dtypes)[b] not in whole:
-        return answers(q, found)
+    if dict(left.dtypes)[j.cols[0]] in whole and dict(right.dtypes)[j.cols[1]] in whole:
+        gap, same = gap.cast("bigint"), F.lit(True)
+        there, here = F.array(a + gap, a - gap), b.cast("bigint")
+    else:
+        a, b = a.cast("double"), b.cast("double")
+        most = max(x or 0.0 for x in (left.agg(F.max(F.abs(a))).first()[0], right.agg(F.max(F.abs(b))).first()[0]))
+        if not math.isfinite(most):
+            return answers(q, found)
+        width = F.lit(max(most, 1e-280) * 2.0**-40)
+        there = F.array(*(F.floor(x / width) + k for x in (a + gap, a - gap) for k in (-1, 0, 1)))
+        here, same = F.floor(b / width), F.abs(a - b) == gap
     few, n = counted(found)
     mark = F.broadcast if n <= MERGE_ROWS else (lambda df: df)
     own_l, own_r = q.dims_of(j.left), q.dims_of(j.right)
     near = left.join(mark(few), own_l) if own_l else left.crossJoin(mark(few))
-    gap = F.col(f"rx_{j.name}").cast("bigint")
-    near = near.withColumn("_to", F.explode(F.array_distinct(F.array(F.col(a) + gap, F.col(a) - gap))))
-    other = right.withColumnsRenamed({d: f"_{d}" for d in own_r})
-    on = F.col("_to") == F.col(b).cast("bigint")
+    near = near.withColumn("_to", F.explode(F.array_distinct(there)))
+    other = right.withColumnsRenamed({d: f"_{d}" for d in own_r}).withColumn("_at", here)
+    on = (F.col("_to") == F.col("_at")) & same
     for d in own_r:
         on = on & (F.col(d) == F.col(f"_{d}"))
     return q.finish(near.join(other, on))
@@ -218,36 +255,31 @@ def band(q: RelaxQuery, start: float | None = None, stats: Descent | None = None
         width *= 4
 
 
-def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 256, bits: int = BITS, stats: Descent | None = None) -> DataFrame:
+def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 256, bits: int | None = None, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS) -> DataFrame:
     """The k best by weighted score on the skyline, opening block combinations in order of their least score.
 
     A seen, undominated vector scoring below every unopened combination can't be beaten any more. The scan ends at k of
-    them; ties and dominated ones are settled when chunks are merged.
+    them; ties and dominated ones are settled when rounds are merged. Rounds open about `chunk` combinations, then
+    twice as many each, between quantiles of the least scores: the queue is never sorted in one place.
     """
     sides = reduced_sides(q)
-    blocks, coded = frontier(q, sides, seed_vectors(q, sides), bits, stats=stats)
-    low = blocks.withColumnsRenamed({f"low_{d}": f"l_{d}" for d in q.dims})
-    total = reduce(lambda s, d: s + F.lit(float(weights.get(d[3:], 0.0))) * F.col(f"l_{d}"), q.dims, F.lit(0.0))
+    blocks, coded = frontier(q, sides, seed_vectors(q, sides), bits, stats=stats, leaf_pairs=leaf_pairs)
+    total = reduce(lambda s, d: s + F.lit(float(weights.get(d[3:], 0.0))) * F.col(f"low_{d}"), q.dims, F.lit(0.0))
     codes = [f"c_{r.alias}" for r in q.relations]
-    queue = cut(low.select(*codes, total.alias("low")).withColumn("rank", F.row_number().over(_by("low", *codes))))
-    n, kept, at = queue.count(), None, 0
-    while True:
-        part = queue.where((F.col("rank") > at) & (F.col("rank") <= at + chunk)).select(*codes)
-        new = local_skyline(_leaf(q, part, coded, bits), q.dims)
+    queue = cut(blocks.select(*codes, total.alias("low")))
+    n = queue.count()
+    shares = [s for s in (chunk * (2**i - 1) / n for i in range(1, 64)) if s < 1] if n else []
+    limits = queue.agg(F.percentile_approx("low", shares, 10_000)).first()[0] if shares else []
+    kept, before = None, None
+    for limit in [*sorted(set(limits or [])), math.inf]:
+        due = F.col("low") <= limit
+        part = queue.where(due if before is None else due & (F.col("low") > before)).select(*codes)
+        new = local_skyline(_leaf(q, part, coded), q.dims)
         kept, _ = counted(merge(new if kept is None else new.unionByName(kept), q.dims))
-        at += chunk
-        nxt = queue.where(F.col("rank") == at + 1).select("low").first()
-        if nxt is None or at >= n:
-            break
-        if kept.where(score(q.dims, weights) < F.lit(float(nxt[0]))).limit(k).count() >= k:
+        before = limit
+        unopened = queue.where(F.col("low") > limit).agg(F.min("low")).first()[0]
+        if unopened is None or kept.where(score(q.dims, weights) < F.lit(float(unopened))).limit(k).count() >= k:
             break
-        chunk *= 2
     best = kept.orderBy(score(q.dims, weights), *q.dims).limit(k)
     out = loose_answers(q, best).withColumn("score", F.round(score(q.dims, weights), 6))
     return out.orderBy(score(q.dims, weights), *q.dims, *q.shown()).limit(k)
-
-
-def _by(*cols: str):
-    from pyspark.sql import Window as W
-
-    return W.orderBy(*cols)

@@ -188,7 +188,7 @@ class RelaxQuery:
     def side(self, alias: str, payload: bool = True) -> DataFrame:
         """One relation: what answers show, join operands, and amounts of its loose selections; hard ones filter.
 
-        Rows with a null or NaN operand can't be measured, so they leave, as SQL comparison would have it for hard conditions.
+        Rows with a null operand, or a NaN one of a loose condition, can't be measured, so they leave, as nulls do under hard conditions.
         """
         r = next(x for x in self.relations if x.alias == alias)
         df = r.load()
@@ -203,6 +203,8 @@ class RelaxQuery:
         df = df.select(*out)
         for j, n in ends:
             df = df.where(F.col(j.cols[n]).isNotNull())
+            if j.name in self.loose and dict(df.dtypes)[j.cols[n]] in ("float", "double"):
+                df = df.where(~F.isnan(j.cols[n]))
         return df
 
     def pairs(self, sides: dict[str, DataFrame] | None = None, hint: str | None = None) -> DataFrame:

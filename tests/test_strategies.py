@@ -60,10 +60,47 @@ def test_loose_join(spark, name):
     assert sorted(map(tuple, how(q).collect())) == want
 
 
-def test_best_first_is_prefix(spark):
+@pytest.mark.parametrize("bits", [1, 3, 5])
+def test_descent_depth(spark, bits):
+    q, want = random_query(spark, 11, 1, 1, loose=True)
+    stats = block_descent.Descent()
+    vectors = block_descent.vectors(q, bits=bits, prevalue=False, box_witness=bits != 3, stats=stats, leaf_pairs=-1)
+    assert sorted(map(tuple, block_descent.loose_answers(q, vectors).collect())) == want
+    assert [x["level"] for x in stats.log] == list(range(1, bits + 1))
+
+
+def test_depth_grows_with_rows(spark):
+    q, _ = random_query(spark, 11, 1, 1, loose=True)
+    few, many = spark.range(1000), spark.range(4096 << 9)
+    assert block_descent.depth(q, {"r": few, "s": few}) == 2
+    assert block_descent.depth(q, {"r": few, "s": many}) == 5  # two attributes share nine doublings
+
+
+@pytest.mark.parametrize("node", ["J", "RJ", "RSJ"])
+def test_loose_join_of_fractions(spark, node):
+    rnd = random.Random(3)
+    r = [(i, rnd.choice([0.1, 0.2, 0.3]) * rnd.randint(1, 9), rnd.randint(0, 2)) for i in range(25)] + [(25, None, 0), (26, float("nan"), 0)]
+    s = [(i, rnd.uniform(1, 3), rnd.randint(0, 2)) for i in range(25)] + [(25, float("nan"), 0), (26, 2.0, 0), (27, 2.0, 0)]
+    q = RelaxQuery(
+        (Relation("r", None, ("rid",), df=spark.createDataFrame(r, "rid int, k double, a0 int")), Relation("s", None, ("sid",), df=spark.createDataFrame(s, "sid int, m double, b0 int"))),
+        (Sel("a0", "r", "a0", "<=", 0), Sel("b0", "s", "b0", "=", 0)),
+        (JoinOn("j", "r", "k", "s", "m"),),
+    ).node(node)
+    rows = [(i, j, a, b, abs(x - y)) for i, x, a in r for j, y, b in s if x is not None and x == x and y == y and ("R" in node or a == 0) and ("S" in node or b == 0)]
+    loose = [c for c, on in ((2, "R" in node), (3, "S" in node), (4, True)) if on]
+    vs = {tuple(float(p[c]) for c in loose) for p in rows}
+    best = {a for a in vs if not any(all(x <= y for x, y in zip(b, a)) and a != b for b in vs)}
+    want = sorted((p[0], p[1], *(float(p[c]) for c in loose)) for p in rows if tuple(float(p[c]) for c in loose) in best)
+    out = block_descent.run(q)
+    assert sorted(map(tuple, out.collect())) == want
+    assert "Cartesian" not in out._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("leaf_pairs", [-1, 10**6])
+def test_best_first_is_prefix(spark, leaf_pairs):
     q, want = random_query(spark, 9, 1, 1, loose=True)
     weights = {"a0": 1.0, "b0": 0.5, "j": 0.25}
-    got = [tuple(r) for r in topk.ranked_skyline(q, weights, 4, chunk=1).select("rid", "sid", *q.dims).collect()]
+    got = [tuple(r) for r in block_descent.best_first(q, weights, 4, chunk=1, leaf_pairs=leaf_pairs).select("rid", "sid", *q.dims).collect()]
     assert got == sorted(want, key=lambda p: (p[2] + 0.5 * p[3] + 0.25 * p[4], *p[2:], *p[:2]))[:4]
 
 
