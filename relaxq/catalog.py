@@ -94,6 +94,7 @@ for _q in ("q1", "q2", "q3"):
 _skyline("multi_join3", w.w11(), S.fused)
 _skyline("multi_join3_join_first", w.w11(), S.join_first)
 _skyline("multi_join3_sorted_rounds", w.w11(), S.sorted_rounds)
+_skyline("multi_join3_keywise", w.w11(), lambda q: S.keywise(q, ("R", "S")))
 _MULTI = RelaxQuery(
     (Relation("n", "nation", ("n_nationkey",)), Relation("s", "supplier", ("s_suppkey",)), Relation("r", "region", ("r_regionkey",))),
     (Sel("sbal", "s", "s_acctbal", ">=", 12000), Sel("reg", "r", "r_regionkey", ">=", 6)),
@@ -148,9 +149,12 @@ for _name, _q in {"w1": w.w1(), "correlated": w.w2("correlated"), "anticorrelate
 QUERIES["measure_pruning"] = lambda spark, d: measures.pruning(w.w4(2).bind(spark, d))
 SQL["measure_pruning"] = """select 'o' as side, count(*) as n_rows, count(*) as n_left from orders union all
 select 'l', count(*), count(*) filter (where a = m) from (select a, min(a) over (partition by l_orderkey) as m from (select l_orderkey, greatest(0.0, 104500.0 - l_extendedprice) as a from lineitem))"""
+_PLAIN = twin.ranked_sql(w.w1(), w.WEIGHTS, 10, False)
+QUERIES["measure_side_local_recall"] = lambda spark, d: measures.agreement(baselines.side_local(w.w1c().bind(spark, d)), planner.relax(w.w1c().bind(spark, d)))
+QUERIES["measure_topk_overlap"] = lambda spark, d: measures.agreement(baselines.plain_topk(w.w1().bind(spark, d), w.WEIGHTS, 10), topk.ranked_skyline(w.w1().bind(spark, d), w.WEIGHTS, 10))
 QUERIES["measure_comparisons"] = lambda spark, d: measures.comparisons(w.w1().bind(spark, d))
 QUERIES["measure_sorted_access"] = lambda spark, d: spark.createDataFrame([(x["round"], x["quantile"], x["kept"], x["stopped"]) for x in measures.sorted_access_log(w.w2("correlated").bind(spark, d))], "round int, quantile double, kept bigint, stopped string")
-QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(w.w7("q3", 250, w.W7_TOPS[250]).node("RJ").bind(spark, d))], "level int, pushed bigint, kept bigint, witnesses int")
+QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(w.w7("q3", 250, w.W7_TOPS[250]).node("RJ").bind(spark, d), leaf_pairs=-1)], "level int, pushed bigint, kept bigint, witnesses int")
 
 QUERIES["side_local"] = lambda spark, d: baselines.side_local(w.w1c().bind(spark, d))
 _P = w.w1c()
@@ -159,6 +163,10 @@ o as (select * from (select o_orderkey, o_totalprice, o_custkey, greatest(0.0, o
 select {', '.join([*_P.shown(), *_P.dims])} from c join o on c_custkey = o_custkey"""
 
 
+SQL["measure_side_local_recall"] = twin.agreement_sql(SQL["side_local"], twin.skyline_sql(_P))
+SQL["measure_topk_overlap"] = twin.agreement_sql(_PLAIN, twin.ranked_sql(w.w1(), w.WEIGHTS, 10))
+
+
 def _widened(spark: SparkSession, d: str) -> DataFrame:
     found = baselines.trial_and_error(w.w10(*w.W10_CASES["2r"]).bind(spark, d), 0.05)
     return planner.exact(found.query).withColumn("steps", F.lit(found.steps))

@@ -133,14 +133,18 @@ def _prune_many(side: DataFrame, keys: list[str], dims: list[str], buckets: int
 
 
 def keywise_vectors(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int = 1, local: str = "always", sample: float = 0.05) -> DataFrame:
-    a, b = _two(q)
+    """Rows that agree in all operands of their relation's joins have the same partners, whatever the number of relations
+    and the comparison, so each relation may be pruned on its own. R is the first relation, S any other."""
+    if q.loose_joins or not q.hard_joins:
+        raise ValueError("key-wise pruning is for hard joins")
     both = slim_sides(q)
-    for alias, label in ((a, "R"), (b, "S")):
-        if label in sides and q.dims_of(alias):
-            side = both[alias].distinct()
-            if local == "auto" and survivor_share(side, keys_of(q, alias), q.dims_of(alias), sample) > 0.6:
+    for n, r in enumerate(q.relations):
+        keys, own = keys_of(q, r.alias), q.dims_of(r.alias)
+        if ("S" if n else "R") in sides and keys and own:
+            side = both[r.alias].distinct()
+            if local == "auto" and survivor_share(side, keys, own, sample) > 0.6:
                 continue
-            both[alias] = prune_side(side, keys_of(q, alias), q.dims_of(alias), salt)
+            both[r.alias] = prune_side(side, keys, own, salt)
     return fused_vectors(q, sides=both)
 
 

@@ -52,3 +52,8 @@ def ranked_sql(q: RelaxQuery, weights: dict[str, float], k: int, on_skyline: boo
     source = f"p join sky using ({', '.join(q.dims)})" if on_skyline else "p"
     order = ", ".join(["score", *q.dims, *q.shown()])
     return f"{head} select {', '.join([*q.shown(), *q.dims])}, round({score}, 6) as score from {source} order by {order} limit {k}"
+
+
+def agreement_sql(found: str, truth: str) -> str:
+    return f"""with f as materialized (select * from ({found})), t as materialized (select * from ({truth}))
+select (select count(*) from f) as n_found, (select count(*) from t) as n_truth, (select count(*) from (select * from f intersect all select * from t)) as n_common"""

@@ -113,7 +113,7 @@ def test_plans(spark, data):
     assert "PushedFilters" in hard and "LessThanOrEqual(o_totalprice,2000.0)" in hard
 
 
-@pytest.mark.parametrize("name", ["sky_fused", "sky_correlated_sorted_rounds", "topk_orders_keywise", "multi_join3", "nonnum_priority", "lattice_profile", "events_window_skyline", "as_of_event", "sql_text", "measure_pruning"])
+@pytest.mark.parametrize("name", ["sky_fused", "sky_correlated_sorted_rounds", "topk_orders_keywise", "multi_join3", "multi_join3_keywise", "measure_side_local_recall", "nonnum_priority", "lattice_profile", "events_window_skyline", "as_of_event", "sql_text", "measure_pruning"])
 def test_against_duckdb(spark, data, name):
     con = duckdb.connect()
     for t in "region nation customer supplier part orders lineitem events".split():
