@@ -70,7 +70,8 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     """(kind, start, end) by start, then kind; leftmost matches of each kind, failing ones dropped without retries."""
     out = [("email", a, b) for a, b in _emails(text)]
     for m in _IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+        parts = [p.lstrip("0") for p in m[0].split(".")]  # int() refuses very long runs, of zeros too
+        if all(len(p) <= 3 and int(p or 0) <= 255 for p in parts):
             out.append(("ip", m.start(), m.end()))
     for m in _CARD.finditer(text):
         if m.end() - m.start() >= 14:

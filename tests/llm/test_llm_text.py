@@ -174,6 +174,7 @@ def test_base_spans_equal_the_patterns():
         t = "".join(rnd.choice(parts) for _ in range(rnd.randint(1, 14)))
         assert pii.base_spans(t) == plain_spans(t), t
     assert pii.base_spans("a" * 200_000 + "@") == [] and pii.base_spans("1" * 100_000) == [] and pii.base_spans("@" * 50_000) == []
+    assert pii.base_spans("0" * 5000 + "1.2.3.4") == [("ip", 0, 5007)] and pii.base_spans("1" * 5000 + ".2.3.4") == []
 
 
 def test_disclosing_terms(spark):
