@@ -64,14 +64,27 @@ _skyline("sky_fanout_ten", w.w1c(), planner.relax)
 _skyline("sky_relax_some", w.w1().relax("price", "qty"), planner.relax)
 _skyline("sky_node_s", w.w1().relax("ext", "qty"), planner.relax)
 
+
+def _w7(spark: SparkSession, d: str, q: str, node: str) -> RelaxQuery:
+    return w.w7(q, w.w7_top(spark, d)).node(node).bind(spark, d)
+
+
+#: Nodes of w7 of which one side is a few rows of a hard condition: the SQL twins of the others store all pairs of the table with itself.
+_W7_SQL = {("q2", "J"), ("q2", "RJ"), ("q3", "J"), ("q3", "RJ"), ("q3", "SJ")}
+
+
+def _block(name: str, q: str, node: str, how: Callable[[RelaxQuery], DataFrame]) -> None:
+    QUERIES[name] = lambda spark, d: how(_w7(spark, d, q, node))
+    if (q, node) in _W7_SQL:
+        SQL[name] = w.w7_sql(twin.skyline_sql(w.w7(q, w.W7_MARKS).node(node)))
+
+
 for _q in ("q1", "q2", "q3"):
     for _node in ("J", "RJ", "SJ", "RSJ"):
-        _skyline(f"sky_block_{_q}_{_node.lower()}", w.w7(_q, 250, w.W7_TOPS[250]).node(_node), block_descent.run)
-for _node in ("J", "RJ", "SJ"):
-    _skyline(f"sky_block_1000_q3_{_node.lower()}", w.w7("q3", 1000, w.W7_TOPS[1000]).node(_node), block_descent.run)
-_skyline("sky_band_rj", w.w7("q3", 250, w.W7_TOPS[250]).node("RJ"), block_descent.band)
-_skyline("sky_band_rsj", w.w7("q3", 250, w.W7_TOPS[250]).node("RSJ"), block_descent.band)
-_skyline("sky_cross", w.w7("q2", 250, w.W7_TOPS[250]).node("J"), baselines.cross_skyline)
+        _block(f"sky_block_{_q}_{_node.lower()}", _q, _node, block_descent.run)
+_block("sky_band_rj", "q3", "RJ", block_descent.band)
+_block("sky_band_rsj", "q3", "RSJ", block_descent.band)
+_block("sky_cross", "q2", "J", baselines.cross_skyline)
 _skyline("sky_theta_join", RelaxQuery((Relation("c", "customer", ("c_custkey",)), Relation("s", "supplier", ("s_suppkey",))), (Sel("cbal", "c", "c_acctbal", "<=", -985),), (JoinOn("rich", "c", "c_acctbal", "s", "s_acctbal", ">"),)).node("J"), block_descent.run)
 _skyline("sky_strict_step", RelaxQuery((Relation("c", "customer", ("c_custkey",)), Relation("o", "orders", ("o_orderkey",))), (Sel("seg", "c", "c_nationkey", "<", 0, step=1.0), Sel("price", "o", "o_totalprice", "between", 100, 900)), (JoinOn("ckey", "c", "c_custkey", "o", "o_custkey"),)), planner.relax)
 
@@ -89,7 +102,7 @@ for _kind in ("independent", "correlated", "anticorrelated"):
 _ranked("plain_topk", w.w1(), w.WEIGHTS, lambda q: baselines.plain_topk(q, w.WEIGHTS, 10), False)
 _EVEN = {"r": 0.15, "s": 0.15, "ship": 0.15}
 for _q in ("q1", "q2", "q3"):
-    _ranked(f"topk_block_{_q}", w.w7(_q, 250, w.W7_TOPS[250]).node("RSJ"), _EVEN, lambda q: topk.ranked_skyline(q, _EVEN, 10))
+    _block(f"topk_block_{_q}", _q, "RSJ", lambda q: topk.ranked_skyline(q, _EVEN, 10))
 
 _skyline("multi_join3", w.w11(), S.fused)
 _skyline("multi_join3_join_first", w.w11(), S.join_first)
@@ -154,7 +167,7 @@ QUERIES["measure_side_local_recall"] = lambda spark, d: measures.agreement(basel
 QUERIES["measure_topk_overlap"] = lambda spark, d: measures.agreement(baselines.plain_topk(w.w1().bind(spark, d), w.WEIGHTS, 10), topk.ranked_skyline(w.w1().bind(spark, d), w.WEIGHTS, 10))
 QUERIES["measure_comparisons"] = lambda spark, d: measures.comparisons(w.w1().bind(spark, d))
 QUERIES["measure_sorted_access"] = lambda spark, d: spark.createDataFrame([(x["round"], x["quantile"], x["kept"], x["stopped"]) for x in measures.sorted_access_log(w.w2("correlated").bind(spark, d))], "round int, quantile double, kept bigint, stopped string")
-QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(w.w7("q3", 250, w.W7_TOPS[250]).node("RJ").bind(spark, d), leaf_pairs=-1)], "level int, pushed bigint, kept bigint, witnesses int")
+QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(_w7(spark, d, "q3", "RJ"), leaf_pairs=-1)], "level int, pushed bigint, kept bigint, witnesses int")
 
 QUERIES["side_local"] = lambda spark, d: baselines.side_local(w.w1c().bind(spark, d))
 _P = w.w1c()
