@@ -3,7 +3,8 @@
 Emails, addresses, cards and phone numbers are the protected entities. From the corpus, the pointwise mutual
 information of a term near an entity and that entity, over the entity's own information content, says which share of
 the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the thresholds are generalised or removed.
-Counts are of documents; support is of distinct texts, so copies of one text alone make no disclosure.
+Counts are of documents. The term's rate with the entity is drawn towards its rate in the corpus, the less the more
+distinct texts hold the entity: one text is weak evidence but counts, and copies of it add none.
 """
 
 from __future__ import annotations
@@ -34,8 +35,8 @@ _TERM = re.compile("[a-z\x80-\U0010ffff]+")
 TERM_LETTERS = 3
 #: Terms looked at on either side of an entity.
 REACH = 5
-#: Distinct texts that must hold a term near an entity.
-SUPPORT = 3
+#: Texts of the corpus's own rate that an entity's texts are weighed against.
+PRIOR = 0.5
 #: Disclosed share from which a term is generalised, and from which it is removed.
 GENERALISE, REMOVE = 0.8, 0.95
 #: Candidate terms that the workers hold as a set; beyond, the count is a join.
@@ -162,24 +163,26 @@ def _document_counts(docs: DataFrame, terms: DataFrame, n_terms: int, text_col:
     return seen.groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
-def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", support: int = SUPPORT, generalise: float = GENERALISE, held_terms: int = HELD_TERMS) -> DataFrame:
+def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior: float = PRIOR, generalise: float = GENERALISE, held_terms: int = HELD_TERMS) -> DataFrame:
     """(entity, term, share) of the terms that reveal at least `generalise` of an entity, by counts over all documents."""
     mine = F.array_distinct(F.transform("near", lambda n: F.struct(n["entity"].alias("entity"), n["term"].alias("term"))))
-    near = scanned.select("text_hash", F.explode_outer(mine).alias("n")).where("n is not null").select("text_hash", "n.*")
-    # By text first: copies are added up where they lie, and a text is one row of the second step.
-    texts = near.groupBy("entity", "term", "text_hash").agg(F.count("*").alias("n"))
-    joint = cut(texts.groupBy("entity", "term").agg(F.sum("n").alias("n_joint"), F.count("*").alias("n_texts")).where(F.col("n_texts") >= support))
+    near = scanned.select(F.explode_outer(mine).alias("n")).where("n is not null").select("n.*")
+    joint = cut(near.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
     terms = cut(joint.select("term").distinct())
     n_terms = terms.count()
     if not n_terms:
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
     entity = F.array_distinct(F.transform("near", lambda n: n["entity"]))
-    entities = scanned.select(F.explode_outer(entity).alias("entity")).where("entity is not null").groupBy("entity").agg(F.count("*").alias("n_entity"))
+    held = scanned.select("text_hash", F.explode_outer(entity).alias("entity")).where("entity is not null")
+    # By text first: copies are added up where they lie, and a text is one row of the second step.
+    entities = held.groupBy("entity", "text_hash").agg(F.count("*").alias("n")).groupBy("entity").agg(F.sum("n").alias("n_entity"), F.count("*").alias("n_texts"))
     n_all = scanned.count()
     counts = _document_counts(docs, terms, n_terms, text_col, held_terms)
     both = joint.join(counts, "term").join(entities, "entity")
     information = F.log(F.lit(float(n_all)) / F.col("n_entity"))
-    share = F.log(F.col("n_joint") * F.lit(float(n_all)) / (F.col("n_entity") * F.col("n_term"))) / information
+    rate = F.col("n_term") / F.lit(float(n_all))
+    smoothed = (F.col("n_texts") * F.col("n_joint") / F.col("n_entity") + F.lit(prior) * rate) / (F.col("n_texts") + F.lit(prior))
+    share = F.log(smoothed / rate) / information
     return cut(both.withColumn("share", F.when(information > 0, share).otherwise(0.0)).where(F.col("share") >= generalise).select("entity", "term", "share"))
 
 

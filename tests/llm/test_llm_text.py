@@ -196,6 +196,22 @@ def test_disclosing_terms(spark):
     assert pii.find(df.limit(0)).count() == 0
 
 
+def test_one_text_discloses(spark):
+    common = "the red house stands near a green tree"
+    rows = [(0, f"{common} Zorblat kim@home.example.org {common}"), (1, f"{common} Quexley +1 (555) 010-9999 {common}"), (2, f"{common} Quexley +1 (555) 010-9999 and {common}")] + [(10 + i, f"{common} {i}") for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {r["doc_id"]: r["terms"] for r in pii.find(df).collect()}
+    assert [[rows[i][1][t["start"] : t["end"]] for t in found[i]] for i in range(2)] == [["Zorblat"], ["Quexley"]]
+    assert "Quexley" in [rows[2][1][t["start"] : t["end"]] for t in found[2]] and not found[10]
+    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(df).collect()}
+    assert "Zorblat" not in clean[0] and "Quexley" not in clean[1] + clean[2] and common in clean[0]
+    few = pii.disclosures(df, pii.scan(df)).collect()
+    copied = df.where("doc_id = 0").union(df).union(df.where("doc_id = 0"))  # copies of one text add no weight
+    again = pii.disclosures(copied, pii.scan(copied)).collect()
+    once, thrice = (max(r["share"] for r in x if r["term"] == "zorblat") for x in (few, again))
+    assert thrice <= once
+
+
 # packing
 def plain_best(lengths, counts, k):
     from itertools import combinations
