@@ -11,13 +11,13 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.query import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from relaxq.session import ship
+from relaxq.session import shared_dir, ship
 
 from ..operators.skyline import Window, dominated_by, local_skyline, merge
 
@@ -91,13 +91,12 @@ def fold_batches(stream: DataFrame, dims: list[str], path: str) -> Callable[[],
     return lambda: stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{path}/checkpoint").start()
 
 
-def drain(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a bounded stream to its end into memory: for tests and demonstrations."""
-    spark: SparkSession = df.sparkSession
-    name = f"drain_{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination(300)
-    return spark.table(name)
+def drain(df: DataFrame) -> DataFrame:
+    """Run a bounded stream to its end, however long it takes, into Parquet files of the shared folder; a failed stream raises."""
+    path = f"{shared_dir(df.sparkSession)}/drain-{uuid.uuid4().hex}"
+    q = df.writeStream.format("parquet").option("path", f"{path}/rows").option("checkpointLocation", f"{path}/checkpoint").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(f"{path}/rows")
 
 
 def still_best(rows: np.ndarray, state: np.ndarray) -> np.ndarray:

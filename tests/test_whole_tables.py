@@ -47,3 +47,21 @@ def test_ranked_loose_join_of_all_lines(spark, late_lines):
     sql = w.w7_sql(twin.ranked_sql(w.w7("q3", w.W7_MARKS).node("RSJ"), {"r": 0.15, "s": 0.15, "ship": 0.15}, 10))
     names, want = brute_rows(late_lines, sql, ["lineitem"])
     same(catalog.QUERIES["topk_block_q3"](spark, late_lines), names, want)
+
+
+STREAMS = ["stream_static_join", "stream_interval_join"]
+
+
+@pytest.mark.parametrize("name", STREAMS)
+def test_streams_are_drained_whatever_they_take(spark, data, name, monkeypatch):
+    from pyspark.sql.streaming.query import StreamingQuery
+
+    wait = StreamingQuery.awaitTermination
+    monkeypatch.setattr(StreamingQuery, "awaitTermination", lambda q, timeout=None: wait(q, timeout and 0.001))  # any limit is over at once
+    con = duckdb.connect()
+    for t in ("events", "customer"):
+        con.execute(f"create view {t} as select * from '{data}/{t}.parquet'")
+    cur = con.execute(catalog.SQL[name])
+    out = catalog.QUERIES[name](spark, data)
+    same(out, [d[0] for d in cur.description], cur.fetchall())
+    assert "parquet" in out._jdf.queryExecution().executedPlan().toString().lower()  # not rows of the driver
