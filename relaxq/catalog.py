@@ -276,10 +276,11 @@ def _streamed(spark: SparkSession, d: str) -> DataFrame:
     source = _event_amounts(source).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")  # watermarks want an instant
     per = source.groupBy(F.window("ts", "1 day").alias("w")).agg(F.collect_set(F.struct("rx_value", "rx_user")).alias("v"))
     best = stream.reduce_sets(per.select(F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), "v"), ["rx_value", "rx_user"])
-    return stream.drain(best)
+    return stream.drain_latest(best, ["start", "end"])
 
 
 QUERIES["events_stream_skyline"] = _streamed
+SQL["events_stream_skyline"] = SQL["events_window_skyline"]
 _SLIDE = ("1 day", "12 hours")
 QUERIES["events_sliding_skyline"] = lambda spark, d: stream.window_skyline(_event_amounts(read(spark, d, "events")), stream.tumbling("ts", *_SLIDE), ["rx_value", "rx_user"])
 SQL["events_sliding_skyline"] = """with e as (select time_bucket(interval 12 hour, ts, timestamp '1970-01-01') - k * interval 12 hour as start, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events, (values (0), (1)) t(k)),

@@ -99,6 +99,25 @@ def drain(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(f"{path}/rows")
 
 
+def drain_latest(df: DataFrame, keys: list[str]) -> DataFrame:
+    """Run a bounded stream of updates to its end; each key's rows of the last micro-batch that brought any.
+
+    Groups that the watermark hasn't closed when the stream ends are there too. A batch that is run again overwrites its folder.
+    """
+    spark, schema = df.sparkSession, df.schema
+    path = f"{shared_dir(spark)}/drain-{uuid.uuid4().hex}"
+    spark.createDataFrame([], schema).write.parquet(f"{path}/rows/epoch=-1")  # for a stream without rows
+
+    def each(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/epoch={epoch}")
+
+    q = df.writeStream.foreachBatch(each).option("checkpointLocation", f"{path}/checkpoint").outputMode("update").trigger(availableNow=True).start()
+    q.awaitTermination()
+    rows = spark.read.schema(T.StructType([*schema.fields, T.StructField("epoch", T.LongType())])).parquet(f"{path}/rows")
+    last = rows.groupBy(*keys).agg(F.max("epoch").alias("epoch"))
+    return rows.join(last, [*keys, "epoch"], "left_semi").select(*schema.names)
+
+
 def still_best(rows: np.ndarray, state: np.ndarray) -> np.ndarray:
     return rows[~dominated_by(rows, state)]
 

@@ -49,7 +49,7 @@ def test_ranked_loose_join_of_all_lines(spark, late_lines):
     same(catalog.QUERIES["topk_block_q3"](spark, late_lines), names, want)
 
 
-STREAMS = ["stream_static_join", "stream_interval_join"]
+STREAMS = ["stream_static_join", "stream_interval_join", "events_stream_skyline"]
 
 
 @pytest.mark.parametrize("name", STREAMS)
@@ -65,3 +65,15 @@ def test_streams_are_drained_whatever_they_take(spark, data, name, monkeypatch):
     out = catalog.QUERIES[name](spark, data)
     same(out, [d[0] for d in cur.description], cur.fetchall())
     assert "parquet" in out._jdf.queryExecution().executedPlan().toString().lower()  # not rows of the driver
+
+
+def test_open_windows_of_several_batches(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from relaxq.streaming import skyline_stream as stream
+
+    for part in ([("2024-01-01 01:00:00", 5.0), ("2024-01-02 01:00:00", 4.0)], [("2024-01-02 02:00:00", 3.0)], [("2024-01-03 01:00:00", 9.0)]):
+        spark.createDataFrame(part, "ts string, rx double").select(F.col("ts").cast("timestamp"), "rx").coalesce(1).write.mode("append").parquet(str(tmp_path))
+    source = spark.readStream.schema("ts timestamp, rx double").option("maxFilesPerTrigger", 1).parquet(str(tmp_path)).withWatermark("ts", "1 hour")
+    per = source.groupBy(F.window("ts", "1 day").alias("w")).agg(F.min("rx").alias("rx")).select("w.start", "rx")
+    assert [(r["start"].day, r["rx"]) for r in stream.drain_latest(per, ["start"]).orderBy("start").collect()] == [(1, 5.0), (2, 3.0), (3, 9.0)]
