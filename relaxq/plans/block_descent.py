@@ -45,6 +45,12 @@ def operands(q: RelaxQuery, alias: str) -> list[str]:
     return list(dict.fromkeys(c for j in q.joins for c, a in zip(j.cols, (j.left, j.right), strict=True) if a == alias))
 
 
+def grid_attrs(q: RelaxQuery, alias: str) -> list[str]:
+    """What the blocks of a side bound: its amounts, and its operands but for those that only distances of loose joins read."""
+    bounded = {c for j in q.joins for c in j.cols if not (j.name in q.loose and j.distance)}
+    return [*q.dims_of(alias), *(c for c in operands(q, alias) if c in bounded)]
+
+
 def reduced_sides(q: RelaxQuery, prevalue: bool = True) -> dict[str, DataFrame]:
     out = {}
     for r in q.relations:
@@ -76,7 +82,11 @@ def _bounds(q: RelaxQuery) -> tuple[dict[str, Column], dict[str, Column], list[C
     hi = {f"rx_{s.name}": F.col(f"hi_rx_{s.name}") for s in q.sels if s.name in q.loose}
     possible = []
     for j in q.joins:
-        least, most = bx.join_bounds(j.op, *(F.col(f"{e}_{c}") for c in j.cols for e in ("lo", "hi")))
+        if j.name in q.loose and j.distance:  # intervals of operands say nothing about it
+            least, most = F.lit(0.0), F.lit(math.inf)
+        else:
+            least, most = bx.join_bounds(j.op, *(F.col(f"{e}_{c}") for c in j.cols for e in ("lo", "hi")))
+            most = most + F.lit(float(j.step)) if j.step and j.op in "<>" else most
         if j.name in q.loose:
             lo[f"rx_{j.name}"], hi[f"rx_{j.name}"] = least, most
         else:
@@ -107,7 +117,7 @@ def depth(q: RelaxQuery, sides: dict[str, DataFrame]) -> int:
     """Levels at which the cells of each side hold BLOCK_ROWS rows or fewer on average: two for small inputs."""
     need = 2
     for r in q.relations:
-        attrs = len(q.dims_of(r.alias)) + len(operands(q, r.alias))
+        attrs = len(grid_attrs(q, r.alias))
         if attrs:
             cells = max(1.0, sides[r.alias].count() / BLOCK_ROWS)
             need = max(need, min(math.ceil(math.log2(cells) / attrs), 62 // attrs))
@@ -123,14 +133,14 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
     coded, dims = {}, q.dims
     bits = bits or depth(q, sides)
     for r in q.relations:
-        attrs = [*q.dims_of(r.alias), *operands(q, r.alias)]
+        attrs = grid_attrs(q, r.alias)
         coded[r.alias] = cut(bx.with_codes(sides[r.alias], attrs, bits, "c"))
     held = [f"n_{r.alias}" for r in q.relations]
     now: DataFrame | None = None
     for level in range(1, bits + 1):
         nxt = now
         for r in q.relations:
-            attrs = [*q.dims_of(r.alias), *operands(q, r.alias)]
+            attrs = grid_attrs(q, r.alias)
             table = bx.box_table(coded[r.alias], attrs, f"c_{level}", f"c_{level - 1}").withColumnsRenamed({f"c_{level}": f"c_{r.alias}", f"c_{level - 1}": f"p_{r.alias}", f"n_c_{level}": f"n_{r.alias}"})
             if now is None:
                 nxt = table if nxt is None else nxt.crossJoin(table)  # two cells an attribute: few boxes, however large the input
@@ -228,8 +238,8 @@ def band(q: RelaxQuery, start: float | None = None, stats: Descent | None = None
     Outside, join amounts exceed the band and other amounts are at least their sides' minima. A band's tuples meet
     by cells of its width and their neighbours: an equality join.
     """
-    if len(q.relations) != 2 or len(q.joins) != 1 or not q.loose_joins or q.joins[0].op != "=":
-        raise ValueError("a band needs one loose equality join of two relations")
+    if len(q.relations) != 2 or len(q.joins) != 1 or not q.loose_joins or q.joins[0].op != "=" or q.joins[0].distance:
+        raise ValueError("a band needs one loose equality join of two relations, by the difference of its operands")
     j: JoinOn = q.joins[0]
     sides = reduced_sides(q)
     a, b = (F.col(c).cast("double") for c in j.cols)

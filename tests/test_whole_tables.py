@@ -5,6 +5,9 @@ import pytest
 
 from relaxq import catalog, twin
 from relaxq import workloads as w
+from relaxq.baselines import cross_skyline
+from relaxq.plans import block_descent, planner
+from relaxq.query import JoinOn, Relation, RelaxQuery, Sel
 
 
 def brute_rows(folder, sql, tables):
@@ -77,3 +80,33 @@ def test_open_windows_of_several_batches(spark, tmp_path):
     source = spark.readStream.schema("ts timestamp, rx double").option("maxFilesPerTrigger", 1).parquet(str(tmp_path)).withWatermark("ts", "1 hour")
     per = source.groupBy(F.window("ts", "1 day").alias("w")).agg(F.min("rx").alias("rx")).select("w.start", "rx")
     assert [(r["start"].day, r["rx"]) for r in stream.drain_latest(per, ["start"]).orderBy("start").collect()] == [(1, 5.0), (2, 3.0), (3, 9.0)]
+
+
+def loose(spark, r, s, kind, **join):
+    rdf = spark.createDataFrame([(i, *x) for i, x in enumerate(r)], f"rid int, k {kind}, a int")
+    sdf = spark.createDataFrame([(i, *x) for i, x in enumerate(s)], f"sid int, m {kind}, b int")
+    return RelaxQuery((Relation("r", None, ("rid",), df=rdf), Relation("s", None, ("sid",), df=sdf)), (Sel("a", "r", "a", "<=", 0), Sel("b", "s", "b", "=", 0)), (JoinOn("j", "r", "k", "s", "m", **join),)).node("RSJ")
+
+
+@pytest.mark.parametrize("distance", ["abs({l} - {r}) / 10", "least(abs({l} - {r}), 100 - abs({l} - {r}))"])
+def test_loose_join_with_a_distance(spark, distance):
+    # Only the circular or scaled distance of far operands makes the pair of a = 1 an answer.
+    q = loose(spark, [(0, 1), (40, 0), (50, 2)], [(99, 1), (45, 3), (70, 0)], "int", distance=distance)
+    want = sorted(map(tuple, cross_skyline(q).collect()))
+    for got in (block_descent.run(q, leaf_pairs=-1), block_descent.run(q, bits=3, leaf_pairs=-1), planner.relax(q)):
+        assert sorted(map(tuple, got.collect())) == want
+    weights = {"a": 1.0, "b": 1.0, "j": 0.1}
+    best = block_descent.best_first(q, weights, 2, chunk=1, leaf_pairs=-1).select("rid", "sid", *q.dims).collect()
+    assert [tuple(x) for x in best] == sorted(want, key=lambda p: (p[2] + p[3] + 0.1 * p[4], *p[2:], *p[:2]))[:2]
+    with pytest.raises(ValueError):
+        block_descent.band(q)
+
+
+def test_loose_join_of_texts(spark):
+    q = loose(spark, [("ab", 1), ("abc", 0)], [("ab", 0), ("xyz", 1)], "string", distance="levenshtein({l}, {r})")
+    assert sorted(map(tuple, block_descent.run(q, leaf_pairs=-1).collect())) == sorted(map(tuple, cross_skyline(q).collect())) == [(0, 0, 1.0, 0.0, 0.0), (1, 0, 0.0, 0.0, 1.0)]
+
+
+def test_loose_strict_join_with_a_step(spark):
+    q = loose(spark, [(5, 0), (1, 1)], [(5, 0)], "int", op="<", step=10.0)
+    assert sorted(map(tuple, block_descent.run(q, leaf_pairs=-1).collect())) == sorted(map(tuple, cross_skyline(q).collect())) == [(0, 0, 0.0, 0.0, 10.0), (1, 0, 1.0, 0.0, 0.0)]
