@@ -1,8 +1,9 @@
 """Personal data: base patterns, and terms that disclose what they found.
 
 Emails, addresses, cards and phone numbers are the protected entities. From the corpus, the pointwise mutual
-information of a term near an entity and that entity, over the entity's own information content, says which share of
-the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the thresholds are generalised or removed.
+information of a term in the documents that hold an entity and that entity, over the entity's own information content, says which share of
+the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the thresholds are generalised or removed
+wherever they stand in a document that holds the entity.
 Counts are of documents. The term's rate with the entity is drawn towards its rate in the corpus, the less the more
 distinct texts hold the entity: one text is weak evidence but counts, and copies of it add none.
 """
@@ -20,7 +21,7 @@ from pyspark.sql import functions as F
 
 from relaxq.session import ship
 
-from .common import ASCII_LOWER, ascii_lower, cut, maybe_broadcast, table, text_kernel
+from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel
 
 # The order of kinds and the patterns of their parts.
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -32,15 +33,14 @@ _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGITS = re.compile(r"[^0-9]+")
 _TERM = re.compile("[a-z\x80-\U0010ffff]+")
-TERM_LETTERS = 3
-#: Terms looked at on either side of an entity.
-REACH = 5
 #: Texts of the corpus's own rate that an entity's texts are weighed against.
 PRIOR = 0.5
 #: Disclosed share from which a term is generalised, and from which it is removed.
 GENERALISE, REMOVE = 0.8, 0.95
 #: Candidate terms that the workers hold as a set; beyond, the count is a join.
 HELD_TERMS = 100_000
+#: Terms that a task counts before it passes the counts on.
+COUNTED_AT_ONCE = 200_000
 
 
 def luhn(digits: str) -> bool:
@@ -95,85 +95,85 @@ def _signed(h: int) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def near_terms(text: str, spans: list[tuple[str, int, int]], reach: int = REACH) -> list[dict]:
-    """Terms close to each span and outside all spans. An entity is the hash of its kind and value: values aren't passed on."""
-    if not spans:
-        return []
-    low = _folded(text)
-    taken, cover_end = [], 0
-    for _, a, b in spans:
-        a = max(a, cover_end)
-        if a < b:
-            taken.append((a, b))
-            cover_end = b
-    out = []
+def entities_of(text: str, spans: list[tuple[str, int, int]]) -> list[int]:
+    """Distinct entities: hashes of kind and value, so values aren't passed on."""
+    found = {}
     for kind, start, end in spans:
-        value = low[start:end] if kind == "email" else _DIGITS.sub("." if kind == "ip" else "", low[start:end])
-        entity = _signed(xxhash.xxh64_intdigest(f"{kind}:{value}"))
-        width = 64
-        while True:  # a window of characters that surely holds enough whole terms
-            lo, hi = max(0, start - width * reach), min(len(low), end + width * reach)
-            left = [m for m in _TERM.finditer(low, lo, start) if m.end() - m.start() >= TERM_LETTERS and (m.start() > lo or lo == 0)]
-            right = [m for m in _TERM.finditer(low, end, hi) if m.end() - m.start() >= TERM_LETTERS and (m.end() < hi or hi == len(low))]
-            if (len(left) >= reach or lo == 0) and (len(right) >= reach or hi == len(low)):
-                break
-            width *= 4
-        for m in left[-reach:] + right[:reach]:
-            if not any(a < m.end() and m.start() < b for a, b in taken if b > lo and a < hi):
-                out.append({"entity": entity, "term": m[0], "start": m.start(), "end": m.end()})
+        value = _folded(text[start:end]) if kind == "email" else _DIGITS.sub("." if kind == "ip" else "", text[start:end])
+        found[_signed(xxhash.xxh64_intdigest(f"{kind}:{value}"))] = None
+    return list(found)
+
+
+def outer_terms(text: str, spans: list[tuple[str, int, int]]) -> list[dict]:
+    """Every occurrence of a term outside all spans; none in a text without spans."""
+    out, at, low = [], 0, _folded(text) if spans else ""
+    cover = [(a, b) for _, a, b in spans]
+    for m in _TERM.finditer(low):
+        while at < len(cover) and cover[at][1] <= m.start():
+            at += 1
+        k, inside = at, False
+        while k < len(cover) and cover[k][0] < m.end():
+            inside |= cover[k][1] > m.start()
+            k += 1
+        if not inside:
+            out.append({"term": m[0], "start": m.start(), "end": m.end()})
     return out
 
 
 _SPAN = "struct<kind:string,start:int,end:int>"
-_NEAR = "struct<entity:bigint,term:string,start:int,end:int>"
+_WORD = "struct<term:string,start:int,end:int>"
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, text_hash, spans, near) of each whole text (null: empty), written once: all later steps are slim."""
+    """(doc_id, text_hash, spans, entities, words) of each whole text (null: empty), written once: all later steps are slim."""
 
     def kernel(texts: list[str]) -> list[dict]:
         out = []
         for t in texts:
             spans = base_spans(t)
-            out.append({"text_hash": _signed(xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass"))), "spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans], "near": near_terms(t, spans)})
+            out.append({"text_hash": _signed(xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass"))), "spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans], "entities": entities_of(t, spans), "words": outer_terms(t, spans)})
         return out
 
-    return cut(text_kernel(docs, id_col, text_col, kernel, f"text_hash bigint, spans array<{_SPAN}>, near array<{_NEAR}>", ["text_hash", "spans", "near"]))
+    return cut(text_kernel(docs, id_col, text_col, kernel, f"text_hash bigint, spans array<{_SPAN}>, entities array<bigint>, words array<{_WORD}>", ["text_hash", "spans", "entities", "words"]))
 
 
 def _document_counts(docs: DataFrame, terms: DataFrame, n_terms: int, text_col: str, held_terms: int) -> DataFrame:
     """(term, n_term): documents of the whole corpus that hold each candidate term. Every task adds up its own first."""
     texts = docs.where(F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"))
-    if n_terms <= held_terms:
-        held = frozenset(r[0] for r in terms.collect())
-
-        def run(batches):
-            counts: Counter[str] = Counter()
-            for batch in batches:
-                for at in range(0, batch.num_rows, 256):
-                    for t in batch.slice(at, 256).column(0).to_pylist():
-                        counts.update(held.intersection(_TERM.findall(_folded(t))))
-            names = sorted(counts)
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array([counts[n] for n in names], pa.int64())], names=["term", "n"])
-
-        seen = texts.mapInArrow(run, "term string, n bigint")
-    else:
-        each = texts.select(F.explode_outer(F.array_distinct(F.split(ascii_lower(F.col("text")), r"[\x00-\x60\x7B-\x7F]+"))).alias("term"))
-        seen = each.join(terms, "term").withColumn("n", F.lit(1))
+    held = frozenset(r[0] for r in terms.collect()) if n_terms <= held_terms else None
+
+    def counted(counts: Counter[str]) -> pa.RecordBatch:
+        names = sorted(counts)
+        return pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array([counts[n] for n in names], pa.int64())], names=["term", "n"])
+
+    def run(batches):
+        counts: Counter[str] = Counter()
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                for t in batch.slice(at, 256).column(0).to_pylist():
+                    words = _TERM.findall(_folded(t))
+                    counts.update(set(words) if held is None else held.intersection(words))
+                    if len(counts) >= COUNTED_AT_ONCE:
+                        yield counted(counts)
+                        counts.clear()
+        yield counted(counts)
+
+    seen = texts.mapInArrow(run, "term string, n bigint")
+    if held is None:
+        seen = seen.join(terms, "term", "left_semi")
     return seen.groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
 def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior: float = PRIOR, generalise: float = GENERALISE, held_terms: int = HELD_TERMS) -> DataFrame:
     """(entity, term, share) of the terms that reveal at least `generalise` of an entity, by counts over all documents."""
-    mine = F.array_distinct(F.transform("near", lambda n: F.struct(n["entity"].alias("entity"), n["term"].alias("term"))))
-    near = scanned.select(F.explode_outer(mine).alias("n")).where("n is not null").select("n.*")
-    joint = cut(near.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
+    mine = scanned.where(F.size("entities") > 0).select("text_hash", "entities", F.array_distinct(F.transform("words", lambda n: n["term"])).alias("terms"))
+    pairs = mine.select(F.explode("entities").alias("entity"), "terms").select("entity", F.explode("terms").alias("term"))
+    joint = cut(pairs.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
     terms = cut(joint.select("term").distinct())
     n_terms = terms.count()
     if not n_terms:
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
-    entity = F.array_distinct(F.transform("near", lambda n: n["entity"]))
-    held = scanned.select("text_hash", F.explode_outer(entity).alias("entity")).where("entity is not null")
+    held = mine.select("text_hash", F.explode("entities").alias("entity"))
     # By text first: copies are added up where they lie, and a text is one row of the second step.
     entities = held.groupBy("entity", "text_hash").agg(F.count("*").alias("n")).groupBy("entity").agg(F.sum("n").alias("n_entity"), F.count("*").alias("n_texts"))
     n_all = scanned.count()
@@ -197,8 +197,13 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", remove
     n = revealed.count()
     if not n:
         return scanned.select(F.col(id_col), F.col("spans").alias("base"), F.lit(None).cast("array<struct<start:int,end:int,action:string>>").alias("terms"))
-    hit = scanned.select(F.col(id_col).alias("_id"), "text_hash", F.explode("near").alias("n")).select("_id", "text_hash", "n.*").join(maybe_broadcast(revealed, n), ["entity", "term"])
-    hit = hit.groupBy("_id", "text_hash", "start", "end").agg(F.when(F.max("share") >= remove, "remove").otherwise("generalise").alias("action"))
+    holding = scanned.where(F.size("entities") > 0).select(F.col(id_col).alias("_id"), "text_hash", "entities", "words")
+    told = holding.select("_id", "text_hash", F.explode("entities").alias("entity")).join(maybe_broadcast(revealed, n), "entity")
+    told = cut(told.groupBy("_id", "text_hash", "term").agg(F.when(F.max("share") >= remove, "remove").otherwise("generalise").alias("action")))
+    told = maybe_broadcast(told.withColumnsRenamed({"_id": "_to", "text_hash": "_text", "term": "_term"}), told.count(), 100_000)
+    words = holding.select("_id", "text_hash", F.explode("words").alias("w")).select("_id", "text_hash", "w.*")
+    hit = words.join(told, F.col("_id").eqNullSafe(F.col("_to")) & (F.col("text_hash") == F.col("_text")) & (F.col("term") == F.col("_term")))
+    hit = hit.groupBy("_id", "text_hash", "start", "end").agg(F.max("action").alias("action"))  # repeated rows agree
     per = cut(hit.groupBy("_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("start", "end", "action"))).alias("terms")).withColumnRenamed("text_hash", "_hash"))
     out = scanned.join(maybe_broadcast(per, per.count(), 100_000), F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("text_hash") == F.col("_hash")), "left")
     return out.select(F.col(id_col), F.col("spans").alias("base"), "terms")

@@ -212,6 +212,28 @@ def test_one_text_discloses(spark):
     assert thrice <= once
 
 
+@pytest.mark.parametrize("held", [1000, 0])
+def test_far_terms_and_second_mentions_disclose(spark, held):
+    common = "the red house stands near a green tree"
+    far = f"Zorblat and again {common} kim@home.example.org {common} {common} Xu by Zorblat"
+    rows = [(0, far), (1, far), (2, "Quixley Quixley a.quixley@x.org")] + [(10 + i, f"{common} and again by {i}") for i in range(300)] + [(None, far)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {r["doc_id"]: r["terms"] for r in pii.find(df, held_terms=held).collect()}
+    for i in (0, 1, None):
+        assert [far[t["start"] : t["end"]] for t in found[i]] == ["Zorblat", "Xu", "Zorblat"]
+    assert [t["start"] for t in found[2]] == [0, 8] and not found[10]
+
+
+def test_outer_terms_equal_a_plain_reading():
+    rnd = random.Random(8)
+    parts = ["kim", "@", "ex.org", " ", "lo", "4111 1111 1111 1111", "+1 (555) 010-9999", "1.2.3.4", "x", "É"]
+    for _ in range(1000):
+        t = "".join(rnd.choice(parts) for _ in range(rnd.randint(1, 16)))
+        spans = pii.base_spans(t)
+        want = [(m[0], m.start(), m.end()) for m in re.finditer("[a-z\x80-\U0010ffff]+", pii._folded(t)) if not any(a < m.end() and m.start() < b for _, a, b in spans)] if spans else []
+        assert [(w["term"], w["start"], w["end"]) for w in pii.outer_terms(t, spans)] == want
+
+
 # packing
 def plain_best(lengths, counts, k):
     from itertools import combinations
