@@ -45,7 +45,7 @@ for _name, _how in {
     "sky_sorted_rounds": S.sorted_rounds,
     "sky_witness": S.witness,
 }.items():
-    _skyline(_name, w.w1() if not _name.endswith("_nl") else w.w1("o_orderkey < 200"), _how)
+    _skyline(_name, w.w1(), _how)
 
 for _kind in ("independent", "correlated", "anticorrelated"):
     _skyline(f"sky_{_kind}", w.w2(_kind), S.fused)
@@ -56,8 +56,8 @@ _skyline("sky_independent_keywise", w.w2("independent"), S.keywise)
 for _n in range(2, 7):
     _skyline(f"sky_dims_{_n}", w.w4(_n), S.fused)
 _skyline("sky_dims_6_keywise", w.w4(6), lambda q: S.keywise(q, ("R", "S")))
-for _n in (5000, 8000, 12000):
-    _skyline(f"sky_size_{_n // 1000}k", w.w1(f"o_orderkey < {_n}"), S.fused)
+for _n in (5, 8, 12, 15):  # fifteenths of the orders, whatever their number
+    _skyline(f"sky_size_{_n}_of_15", w.w1(f"o_orderkey % 15 < {_n}"), S.fused)
 for _m in range(1, 6):
     _skyline(f"sky_fanout_{_m}", w.w3(_m), S.fused)
 _skyline("sky_fanout_ten", w.w1c(), planner.relax)

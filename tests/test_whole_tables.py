@@ -110,3 +110,14 @@ def test_loose_join_of_texts(spark):
 def test_loose_strict_join_with_a_step(spark):
     q = loose(spark, [(5, 0), (1, 1)], [(5, 0)], "int", op="<", step=10.0)
     assert sorted(map(tuple, block_descent.run(q, leaf_pairs=-1).collect())) == sorted(map(tuple, cross_skyline(q).collect())) == [(0, 0, 0.0, 0.0, 10.0), (1, 0, 1.0, 0.0, 0.0)]
+
+
+@pytest.mark.parametrize("name", ["sky_join_first_nl", "sky_size_15_of_15"])
+def test_orders_of_any_key(spark, data, tmp_path, name):
+    for t, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        rows = spark.read.parquet(f"{data}/{t}.parquet").where(f"{key} >= 1400")
+        rows.withColumn(key, rows[key] + 100_000).write.parquet(f"{tmp_path}/{t}.parquet")
+    names, want = brute_rows(tmp_path, catalog.SQL[name], ["orders", "lineitem"])
+    assert want
+    same(catalog.QUERIES[name](spark, str(tmp_path)), names, want)
+    assert len(want) == len(brute_rows(tmp_path, catalog.SQL["sky_fused"], ["orders", "lineitem"])[1])
