@@ -2,8 +2,8 @@
 
 Emails, addresses, cards and phone numbers are the protected entities. From the corpus, the pointwise mutual
 information of a term in the documents that hold an entity and that entity, over the entity's own information content, says which share of
-the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the thresholds are generalised or removed
-wherever they stand in a document that holds the entity.
+the entity the term reveals: log(p(e,t) / p(e)p(t)) / -log p(e). Terms above the threshold are generalised to the longest word beginning that
+stays below it, or removed where none does, wherever they stand in a document that holds the entity.
 Counts are of documents. The term's rate with the entity is drawn towards its rate in the corpus, the less the more
 distinct texts hold the entity: one text is weak evidence but counts, and copies of it add none.
 """
@@ -13,11 +13,15 @@ from __future__ import annotations
 import hashlib
 import re
 from collections import Counter
+from collections.abc import Collection, Iterable
+from dataclasses import dataclass
 
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 from relaxq.session import ship
 
@@ -33,12 +37,20 @@ _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGITS = re.compile(r"[^0-9]+")
 _TERM = re.compile("[a-z\x80-\U0010ffff]+")
+#: What may hold a base span, cheaply: every base pattern needs one of these.
+MAY_HOLD = r"@|[0-9]\.[0-9]|\+[0-9]|[0-9](?:[ -]?[0-9]){13}"
 #: Texts of the corpus's own rate that an entity's texts are weighed against.
 PRIOR = 0.5
-#: Disclosed share from which a term is generalised, and from which it is removed.
-GENERALISE, REMOVE = 0.8, 0.95
-#: Candidate terms that the workers hold as a set; beyond, the count is a join.
-HELD_TERMS = 100_000
+#: Disclosed share of an entity's information from which a term is generalised, or removed if all it could become discloses as much.
+DISCLOSED = 0.8
+#: Lengths of the word beginnings that terms are generalised to.
+PREFIXES = (4, 2)
+#: Share of the documents from which a term is frequent; there are at most 1 / FREQUENT times a document's mean number of terms.
+FREQUENT = 0.001
+#: Frequent terms that may be broadcast; beyond, all terms are shuffled.
+HELD_TERMS = 400_000
+#: Texts with disclosing terms that may be broadcast with them.
+TOLD_TEXTS = 50_000
 #: Terms that a task counts before it passes the counts on.
 COUNTED_AT_ONCE = 200_000
 
@@ -105,42 +117,74 @@ def entities_of(text: str, spans: list[tuple[str, int, int]]) -> list[int]:
 
 
 def outer_terms(text: str, spans: list[tuple[str, int, int]]) -> list[dict]:
-    """Every occurrence of a term outside all spans; none in a text without spans."""
-    out, at, low = [], 0, _folded(text) if spans else ""
-    cover = [(a, b) for _, a, b in spans]
-    for m in _TERM.finditer(low):
+    """Every occurrence of a term outside all spans; none in a text without spans. One sweep over terms and joined spans."""
+    cover: list[list[int]] = []
+    for _, a, b in sorted(spans, key=lambda s: s[1]):
+        if cover and a < cover[-1][1]:
+            cover[-1][1] = max(cover[-1][1], b)
+        else:
+            cover.append([a, b])
+    out, at = [], 0
+    for m in _TERM.finditer(_folded(text) if spans else ""):
         while at < len(cover) and cover[at][1] <= m.start():
             at += 1
-        k, inside = at, False
-        while k < len(cover) and cover[k][0] < m.end():
-            inside |= cover[k][1] > m.start()
-            k += 1
-        if not inside:
+        if at == len(cover) or cover[at][0] >= m.end():
             out.append({"term": m[0], "start": m.start(), "end": m.end()})
     return out
 
 
 _SPAN = "struct<kind:string,start:int,end:int>"
-_WORD = "struct<term:string,start:int,end:int>"
+_ACTION = "struct<start:int,end:int,action:string>"
+
+
+def ancestors(term: str) -> list[str]:
+    """What a term may be generalised to, most specific first: words that begin alike. The root, any word, is removal."""
+    return [f"{term[:n]}*" for n in PREFIXES if len(term) > n]
+
+
+class _Terms:
+    """Distinct terms of texts with their ancestors; ancestors are kept for words met before."""
+
+    def __init__(self) -> None:
+        self.known: dict[str, list[str]] = {}
+
+    def of(self, words: Iterable[str]) -> set[str]:
+        out = set(words)
+        for w in list(out):
+            up = self.known.get(w)
+            if up is None:
+                if len(self.known) >= COUNTED_AT_ONCE:
+                    self.known.clear()
+                up = self.known[w] = ancestors(w)
+            out.update(up)
+        return out
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, text_hash, spans, entities, words) of each whole text (null: empty), written once: all later steps are slim."""
+    """(doc_id, text_hash, spans, entities, terms, held) of each whole text (null: empty), written once.
+
+    Terms (with their ancestors) and the text itself, `held`, are kept of texts that hold an entity: the others can't disclose one.
+    """
 
     def kernel(texts: list[str]) -> list[dict]:
-        out = []
+        terms, out = _Terms(), []
         for t in texts:
             spans = base_spans(t)
-            out.append({"text_hash": _signed(xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass"))), "spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans], "entities": entities_of(t, spans), "words": outer_terms(t, spans)})
+            out.append({
+                "text_hash": _signed(xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass"), seed=42)),  # as Spark's own
+                "spans": [{"kind": k, "start": a, "end": b} for k, a, b in spans],
+                "entities": entities_of(t, spans),
+                "terms": sorted(terms.of(w["term"] for w in outer_terms(t, spans))) if spans else [],
+                "held": t if spans else None,
+            })
         return out
 
-    return cut(text_kernel(docs, id_col, text_col, kernel, f"text_hash bigint, spans array<{_SPAN}>, entities array<bigint>, words array<{_WORD}>", ["text_hash", "spans", "entities", "words"]))
+    return cut(text_kernel(docs, id_col, text_col, kernel, f"text_hash bigint, spans array<{_SPAN}>, entities array<bigint>, terms array<string>, held string", ["text_hash", "spans", "entities", "terms", "held"]))
 
 
-def _document_counts(docs: DataFrame, terms: DataFrame, n_terms: int, text_col: str, held_terms: int) -> DataFrame:
-    """(term, n_term): documents of the whole corpus that hold each candidate term. Every task adds up its own first."""
+def document_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """(term, n_term): documents of the whole corpus that hold each term or ancestor. Every task adds up its own first."""
     texts = docs.where(F.col(text_col).isNotNull()).select(F.col(text_col).cast("string").alias("text"))
-    held = frozenset(r[0] for r in terms.collect()) if n_terms <= held_terms else None
 
     def counted(counts: Counter[str]) -> pa.RecordBatch:
         names = sorted(counts)
@@ -148,73 +192,118 @@ def _document_counts(docs: DataFrame, terms: DataFrame, n_terms: int, text_col:
 
     def run(batches):
         counts: Counter[str] = Counter()
+        terms = _Terms()
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 for t in batch.slice(at, 256).column(0).to_pylist():
-                    words = _TERM.findall(_folded(t))
-                    counts.update(set(words) if held is None else held.intersection(words))
+                    counts.update(terms.of(_TERM.findall(_folded(t))))
                     if len(counts) >= COUNTED_AT_ONCE:
                         yield counted(counts)
                         counts.clear()
         yield counted(counts)
 
-    seen = texts.mapInArrow(run, "term string, n bigint")
-    if held is None:
-        seen = seen.join(terms, "term", "left_semi")
-    return seen.groupBy("term").agg(F.sum("n").alias("n_term"))
-
-
-def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior: float = PRIOR, generalise: float = GENERALISE, held_terms: int = HELD_TERMS) -> DataFrame:
-    """(entity, term, share) of the terms that reveal at least `generalise` of an entity, by counts over all documents."""
-    mine = scanned.where(F.size("entities") > 0).select("text_hash", "entities", F.array_distinct(F.transform("words", lambda n: n["term"])).alias("terms"))
-    pairs = mine.select(F.explode("entities").alias("entity"), "terms").select("entity", F.explode("terms").alias("term"))
-    joint = cut(pairs.groupBy("entity", "term").agg(F.count("*").alias("n_joint")))
-    terms = cut(joint.select("term").distinct())
-    n_terms = terms.count()
-    if not n_terms:
-        return joint.select("entity", "term", F.lit(0.0).alias("share"))
-    held = mine.select("text_hash", F.explode("entities").alias("entity"))
-    # By text first: copies are added up where they lie, and a text is one row of the second step.
-    entities = held.groupBy("entity", "text_hash").agg(F.count("*").alias("n")).groupBy("entity").agg(F.sum("n").alias("n_entity"), F.count("*").alias("n_texts"))
-    n_all = scanned.count()
-    counts = _document_counts(docs, terms, n_terms, text_col, held_terms)
-    both = joint.join(counts, "term").join(entities, "entity")
-    information = F.log(F.lit(float(n_all)) / F.col("n_entity"))
-    rate = F.col("n_term") / F.lit(float(n_all))
+    return texts.mapInArrow(run, "term string, n bigint").groupBy("term").agg(F.sum("n").alias("n_term"))
+
+
+@dataclass
+class Disclosed:
+    """Entities by class, classes by text, and the terms that disclose a class. Entities of the same texts are one class."""
+
+    entities: DataFrame  # entity, cls
+    texts: DataFrame  # text_hash, cls
+    terms: DataFrame  # cls, term, share
+
+
+def disclosed(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior: float = PRIOR, threshold: float = DISCLOSED, held_terms: int = HELD_TERMS) -> Disclosed:
+    """Shares of all terms that reveal at least `threshold` of an entity, by counts over all documents.
+
+    Entities that stand in the same texts meet the same terms, so they are one class: a list of a thousand addresses is
+    counted once. What is only in one text, its copies aside, needs no joint count: each of the text's terms is there as often as the entity.
+    """
+    holding = scanned.where(F.size("entities") > 0)
+    met = cut(holding.select("text_hash", F.explode("entities").alias("entity")).groupBy("entity", "text_hash").agg(F.count("*").alias("n")))
+    by_entity = cut(met.groupBy("entity").agg(F.sum("n").alias("n_entity"), F.count("*").alias("n_texts"), F.bit_xor(F.xxhash64(F.lit(1), "text_hash")).alias("cls")))
+    n_all = float(scanned.count() or 1)
+    alone = met.join(by_entity.where("n_texts = 1").select("entity", "cls", "n_entity"), "entity").groupBy("text_hash").agg(F.max("cls").alias("cls"), F.max("n_entity").alias("n_entity"))
+    several = by_entity.where("n_texts > 1").select("entity", "cls", "n_entity", "n_texts")
+    shared = cut(met.join(maybe_broadcast(several, several.count()), "entity").select("text_hash", "cls", "n_entity", "n_texts").distinct())
+    counts = cut(document_counts(docs, text_col))
+    frequent = counts.where(F.col("n_term") >= n_all * FREQUENT)
+
+    def possible(df: DataFrame) -> DataFrame:
+        """Without terms that are too frequent to disclose the class whatever the joint count; few terms are frequent, so no shuffle."""
+        known = frequent.withColumnRenamed("n_term", "_n")
+        df = df.join(F.broadcast(known), "term", "left")
+        return df.where(F.col("_n").isNull() | (F.col("_n") / n_all <= F.pow(F.col("n_entity") / n_all, F.lit(threshold)))).drop("_n")
+
+    prune = possible if frequent.count() <= held_terms else (lambda df: df)
+    texts = holding.groupBy("text_hash").agg(F.first("terms").alias("terms"), F.count("*").alias("copies"))  # copies meet where they lie
+    once = texts.join(alone, "text_hash").select("cls", "n_entity", F.explode("terms").alias("term"))
+    once = prune(once).select("cls", "term", F.col("n_entity").alias("n_joint"), "n_entity", F.lit(1).cast("bigint").alias("n_texts"))
+    many = texts.join(maybe_broadcast(shared, shared.count()), "text_hash").select("cls", "n_entity", "n_texts", "copies", F.explode("terms").alias("term"))
+    many = prune(many).groupBy("cls", "term").agg(F.sum("copies").alias("n_joint"), F.max("n_entity").alias("n_entity"), F.max("n_texts").alias("n_texts"))
+    both = once.unionByName(many).join(counts, "term")
+    information = F.log(F.lit(n_all) / F.col("n_entity"))
+    rate = F.col("n_term") / F.lit(n_all)
     smoothed = (F.col("n_texts") * F.col("n_joint") / F.col("n_entity") + F.lit(prior) * rate) / (F.col("n_texts") + F.lit(prior))
-    share = F.log(smoothed / rate) / information
-    return cut(both.withColumn("share", F.when(information > 0, share).otherwise(0.0)).where(F.col("share") >= generalise).select("entity", "term", "share"))
+    told = both.withColumn("share", F.when(information > 0, F.log(smoothed / rate) / information).otherwise(0.0)).where(F.col("share") >= threshold)
+    return Disclosed(by_entity.select("entity", "cls"), alone.select("text_hash", "cls").unionByName(shared.select("text_hash", "cls")), cut(told.select("cls", "term", "share")))
+
+
+def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", **options) -> DataFrame:
+    """(entity, term, share) of the terms and ancestors (`ab*`) that reveal at least the threshold of an entity."""
+    d = disclosed(docs, scanned, text_col, **options)
+    return d.entities.join(d.terms, "cls").select("entity", "term", "share")
+
+
+def told_texts(docs: DataFrame, scanned: DataFrame, text_col: str = "text", **options) -> DataFrame:
+    """(text_hash, told): for each text with disclosing terms, these and their disclosing ancestors."""
+    d = disclosed(docs, scanned, text_col, **options)
+    return cut(d.texts.join(d.terms, "cls").groupBy("text_hash").agg(F.collect_set("term").alias("told")))
+
+
+def term_spans(text: str, spans: list[tuple[str, int, int]], told: Collection[str]) -> list[dict]:
+    """Where disclosing terms stand, and the most specific ancestor that discloses nothing (none: to be removed)."""
+    told, actions, out = frozenset(told), {}, []
+    for w in outer_terms(text, spans):
+        if w["term"] in told:
+            if w["term"] not in actions:
+                actions[w["term"]] = next((a for a in ancestors(w["term"]) if a not in told), "")
+            out.append({"start": w["start"], "end": w["end"], "action": actions[w["term"]]})
+    return out
 
 
-def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", remove: float = REMOVE, **options) -> DataFrame:
-    """(doc_id, base, terms) for each row: base spans, and spans of disclosing terms with what becomes of them.
+def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """(doc_id, base, terms) for each row: base spans, and spans of disclosing terms with what they are generalised to.
 
     Null and empty texts have neither; repeated rows stay and agree; a row without id is looked at like any
-    other; an empty table gives no rows; other columns are ignored.
+    other; very long texts cost their length; an empty table gives no rows; other columns are ignored.
     """
     scanned = scan(docs, id_col, text_col)
-    revealed = disclosures(docs, scanned, text_col, **options)
-    n = revealed.count()
-    if not n:
-        return scanned.select(F.col(id_col), F.col("spans").alias("base"), F.lit(None).cast("array<struct<start:int,end:int,action:string>>").alias("terms"))
-    holding = scanned.where(F.size("entities") > 0).select(F.col(id_col).alias("_id"), "text_hash", "entities", "words")
-    told = holding.select("_id", "text_hash", F.explode("entities").alias("entity")).join(maybe_broadcast(revealed, n), "entity")
-    told = cut(told.groupBy("_id", "text_hash", "term").agg(F.when(F.max("share") >= remove, "remove").otherwise("generalise").alias("action")))
-    told = maybe_broadcast(told.withColumnsRenamed({"_id": "_to", "text_hash": "_text", "term": "_term"}), told.count(), 100_000)
-    words = holding.select("_id", "text_hash", F.explode("words").alias("w")).select("_id", "text_hash", "w.*")
-    hit = words.join(told, F.col("_id").eqNullSafe(F.col("_to")) & (F.col("text_hash") == F.col("_text")) & (F.col("term") == F.col("_term")))
-    hit = hit.groupBy("_id", "text_hash", "start", "end").agg(F.max("action").alias("action"))  # repeated rows agree
-    per = cut(hit.groupBy("_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("start", "end", "action"))).alias("terms")).withColumnRenamed("text_hash", "_hash"))
-    out = scanned.join(maybe_broadcast(per, per.count(), 100_000), F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("text_hash") == F.col("_hash")), "left")
-    return out.select(F.col(id_col), F.col("spans").alias("base"), "terms")
+    told = told_texts(docs, scanned, text_col, **options)
+    plain = scanned.where(F.size("entities") == 0).select(F.col(id_col), F.col("spans").alias("base"), F.lit(None).cast(f"array<{_ACTION}>").alias("terms"))
+    some = scanned.where(F.size("entities") > 0).join(maybe_broadcast(told, told.count(), TOLD_TEXTS), "text_hash", "left")
+    id_type = dict(scanned.dtypes)[id_col]
+    full = f"{id_col} {id_type}, base array<{_SPAN}>, terms array<{_ACTION}>"
+    target = to_arrow_schema(StructType.fromDDL(full))
+
+    def run(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                rows = zip(part.column(1).to_pylist(), part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True)
+                terms = [term_spans(t, [(s["kind"], s["start"], s["end"]) for s in spans], told or ()) or None for spans, t, told in rows]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1).cast(target[1].type), pa.array(terms, target[2].type)], schema=target)
+
+    return plain.unionByName(some.select(id_col, "spans", "held", "told").mapInArrow(run, full))
 
 
 def redact(text: str, spans: list[tuple[str, int, int]]) -> str:
-    """The text with spans replaced, (kind or action, start, end); overlapping ones become one, named by the first."""
+    """The text with spans replaced; overlapping ones become one, named by the first. A base kind becomes its name, a term its ancestor."""
     out, at = [], 0
     for kind, start, end in sorted(spans, key=lambda s: (s[1], -s[2])):
         if start >= at:
-            out += [text[at:start], "" if kind == "remove" else f"[{'WORD' if kind == 'generalise' else kind.upper()}]"]
+            out += [text[at:start], f"[{kind.upper()}]" if kind in KINDS else f"[{kind}]" if kind else ""]
         at = max(at, end)
     return "".join([*out, text[at:]])
 
@@ -222,17 +311,14 @@ def redact(text: str, spans: list[tuple[str, int, int]]) -> str:
 def sanitise(docs: DataFrame, **options) -> DataFrame:
     """`docs` with every base span replaced by its kind and disclosing terms generalised or removed; rows and columns stay.
 
-    Base spans are found again where the text is read, so only rows with disclosing terms need anything from elsewhere: a table
-    of them that is broadcast up to a counted size and joined beyond. `n_chars`, if there, follows the new text.
+    Only texts that could hold a base span are looked at again, and only they are joined with the disclosing terms (broadcast
+    up to a counted size); all others pass as they are. `n_chars`, if there, follows the new text. Null and empty texts, repeated
+    rows, rows without id and further columns pass through; an empty table stays empty.
     """
-    found = find(docs, **options).where("terms is not null").select(F.col("doc_id").alias("_id"), "terms").dropDuplicates(["_id"])
-    terms = cut(found)
-    n = terms.count()
-    if n:
-        wide = docs.join(maybe_broadcast(terms, n, 100_000), docs["doc_id"].eqNullSafe(F.col("_id")), "left").select(*(docs[c] for c in docs.columns), "terms")
-    else:
-        wide = docs.withColumn("terms", F.lit(None).cast("array<struct<start:int,end:int,action:string>>"))
     ship(docs.sparkSession)
+    told = told_texts(docs, scan(docs), **options).withColumnsRenamed({"text_hash": "_hash", "told": "_told"})
+    may = F.coalesce(F.col("text").rlike(MAY_HOLD), F.lit(False))
+    wide = docs.where(may).join(maybe_broadcast(told, told.count(), TOLD_TEXTS), F.xxhash64(F.col("text").cast("string")) == F.col("_hash"), "left").select(*(docs[c] for c in docs.columns), "_told")
     names = docs.columns
     at = names.index("text")
 
@@ -241,16 +327,18 @@ def sanitise(docs: DataFrame, **options) -> DataFrame:
             for start in range(0, batch.num_rows, 256):
                 part = batch.slice(start, 256)
                 new = []
-                for text, extra in zip(part.column(at).to_pylist(), part.column(len(names)).to_pylist(), strict=True):
-                    spans = base_spans(text) if text else []
-                    spans += [(t["action"], t["start"], t["end"]) for t in extra or []]
-                    new.append(redact(text, spans) if spans else text)
+                for text, told in zip(part.column(at).to_pylist(), part.column(len(names)).to_pylist(), strict=True):
+                    spans = base_spans(text)
+                    terms = [(t["action"], t["start"], t["end"]) for t in term_spans(text, spans, told)] if told else []
+                    new.append(redact(text, spans + terms) if spans else text)
                 cols = [part.column(i) for i in range(len(names))]
                 cols[at] = pa.array(new, part.schema.field(at).type)
                 yield pa.RecordBatch.from_arrays(cols, schema=pa.schema([part.schema.field(i) for i in range(len(names))]))
 
     out = wide.mapInArrow(run, docs.schema)
-    return out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else out
+    if "n_chars" in names:
+        out = out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
+    return docs.where(~may).unionByName(out)
 
 
 def digests(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
