@@ -7,6 +7,7 @@ vectors first, and what is left is merged without gathering all of it in one tas
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -135,8 +136,7 @@ def merge(df: DataFrame, dims: list[str], limit: int = MERGE_ROWS, at_once: int
     """The skyline of distinct vectors that are already local skylines.
 
     Survivors are written once. Up to `at_once` of them are finished where they were counted. Up to `limit`, every task tests
-    its share against all of them. Beyond that they are dealt into blocks, every pair of
-    blocks is one task's work, and a vector stays if it survived all of them: no task holds more than two blocks.
+    its share against all of them. Beyond that they are dealt into blocks and pairs of blocks are tested: no task holds more than two.
     """
     left = cut(df.distinct())
     first = left.select(*dims).limit(at_once + 1).toArrow()
@@ -145,8 +145,8 @@ def merge(df: DataFrame, dims: list[str], limit: int = MERGE_ROWS, at_once: int
     n = left.count()
     if n <= limit:
         return _tested(left, dims, _columns(left.select(*dims).toArrow(), dims))
-    blocks = -(-n // max(1, limit // 2))
-    return _grid(left, dims, blocks)
+    rows = max(1, limit // 2)
+    return _grid(left, dims, -(-n // rows), rows)
 
 
 def _columns(t: pa.Table, dims: list[str]) -> np.ndarray:
@@ -156,7 +156,7 @@ def _columns(t: pa.Table, dims: list[str]) -> np.ndarray:
 def known(like: DataFrame, v: np.ndarray, dims: list[str]) -> DataFrame:
     """A few vectors as a DataFrame that remembers how many they are, so nobody counts them again."""
     out = like.sparkSession.createDataFrame(pa.table({d: pa.array(v[:, k], pa.float64()) for k, d in enumerate(dims)}))
-    out._known_rows = len(v)
+    out._known_rows, out._vectors = len(v), v
     return out
 
 
@@ -179,20 +179,34 @@ def _tested(df: DataFrame, dims: list[str], against: np.ndarray) -> DataFrame:
     return df.select(*dims).mapInArrow(run, _ddl(dims))
 
 
-def _grid(df: DataFrame, dims: list[str], blocks: int) -> DataFrame:
-    ids = df.select(*dims, F.pmod(F.xxhash64(*dims), F.lit(blocks)).cast("int").alias("block"))
-    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
-    mine = ids.select(*dims, F.col("block").alias("i"), every.alias("j"))
-    theirs = ids.select(*dims, F.col("block").alias("j"), every.alias("i"))
+def _grid(df: DataFrame, dims: list[str], blocks: int, rows: int) -> DataFrame:
+    """Blocks of about `rows` vectors by the order of sums: a dominator's sum is never greater (nor is it when rounded), so a block is
+    tested by those up to its own place only.
+
+    Of these, a block whose least values don't lie at or below the other's greatest can't dominate any of it; such pairs are left out. A pair
+    is one task's work and a vector stays if none of its block's pairs struck it. Many equal sums are dealt into several blocks of one place.
+    """
+    total = reduce(lambda a, b: a + b, (F.col(d) for d in dims))
+    cuts = df.agg(F.percentile_approx(total, [k / blocks for k in range(1, blocks)], 100_000)).first()[0] if blocks > 1 else []
+    place = F.size(F.filter(F.array(*(F.lit(float(c)) for c in sorted(set(cuts)))), lambda c: c < total)) if cuts else F.lit(0)
+    placed = df.select(*dims, place.cast("int").alias("place"))
+    sizes = placed.groupBy("place").agg(F.ceil(F.count("*") / rows).cast("int").alias("parts"))  # a row for each block
+    ids = cut(placed.join(F.broadcast(sizes), "place").select(*dims, "place", F.pmod(F.xxhash64(*dims), "parts").cast("int").alias("part")))
+    spans = ids.groupBy("place", "part").agg(*(F.min(d).alias(f"lo_{d}") for d in dims), *(F.max(d).alias(f"hi_{d}") for d in dims))
+    a, b = spans.alias("a"), spans.alias("b")
+    may = reduce(lambda x, y: x & y, (F.col(f"b.lo_{d}") <= F.col(f"a.hi_{d}") for d in dims)) & (F.col("b.place") <= F.col("a.place"))
+    tests = cut(a.join(F.broadcast(b), may).select(F.struct("a.place", "a.part").alias("i"), F.struct("b.place", "b.part").alias("j")))  # pairs of blocks, not of vectors
+    me = F.struct("place", "part")
+    mine = ids.join(F.broadcast(tests), me == F.col("i")).select(*dims, "i", "j")
+    theirs = ids.join(F.broadcast(tests), me == F.col("j")).select(*dims, "i", "j")
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        a = np.column_stack([left[d].to_numpy() for d in dims]) if left.num_rows else np.empty((0, len(dims)))
-        b = np.column_stack([right[d].to_numpy() for d in dims]) if right.num_rows else np.empty((0, len(dims)))
-        v = a[~dominated_by(a, b)]
+        v, o = _columns(left, dims), _columns(right, dims)
+        v = v[dominated_by(v, o)]
         return pa.table({d: pa.array(v[:, k], pa.float64()) for k, d in enumerate(dims)})
 
-    kept = mine.groupBy("i", "j").cogroup(theirs.groupBy("i", "j")).applyInArrow(run, _ddl(dims))
-    return kept.groupBy(*dims).count().where(F.col("count") == blocks).select(*dims)
+    struck = mine.groupBy("i", "j").cogroup(theirs.groupBy("i", "j")).applyInArrow(run, _ddl(dims))
+    return ids.select(*dims).join(struck.distinct(), dims, "left_anti")
 
 
 def least(df: DataFrame, dims: list[str]) -> DataFrame:
@@ -216,15 +230,18 @@ def staircase(df: DataFrame, dims: list[str], ranges: int = 32) -> DataFrame:
     return run.join(F.broadcast(before), F.col("_part") == F.col("_p")).where(F.col(y) < F.least(F.coalesce("_run", inf), F.coalesce("_before", inf))).select(x, y)
 
 
-def anti_join(df: DataFrame, dims: list[str], strong: int = 200) -> DataFrame:
-    """Plain SQL: nothing dominates it. A first anti-join against few strong vectors makes the second one bearable."""
+def anti_join(df: DataFrame, dims: list[str], strong: int = 200, limit: int = MERGE_ROWS) -> DataFrame:
+    """Plain SQL: nothing dominates it. A first anti-join against few strong vectors makes the second one bearable.
+
+    That one broadcasts what is left, so it is counted; beyond `limit` vectors the window kernel and its merge finish.
+    """
     v = df.select(*dims).distinct()
     total = sum((F.col(d) for d in dims[1:]), F.col(dims[0]))
     seeds = v.orderBy(total).limit(strong)
     for d in dims:
         seeds = seeds.unionByName(v.orderBy(d, total).limit(20))
-    left = _anti(v, F.broadcast(seeds), dims)
-    return _anti(left, left, dims)
+    left = cut(_anti(v, F.broadcast(seeds), dims))
+    return _anti(left, F.broadcast(left), dims) if left.count() <= limit else merge(local_skyline(left, dims), dims)
 
 
 def _anti(a: DataFrame, b: DataFrame, dims: list[str]) -> DataFrame:

@@ -10,7 +10,7 @@ from ..query import RelaxQuery
 from . import block_descent, strategies
 
 HARD = {
-    "join_first": lambda q: strategies.fused_vectors(q),
+    "join_first": lambda q: strategies.join_first_vectors(q),
     "fused": lambda q: strategies.fused_vectors(q),
     "cogroup": lambda q: strategies.bucketed_vectors(q),
     "keywise": lambda q: strategies.keywise_vectors(q),

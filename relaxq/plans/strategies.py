@@ -6,7 +6,9 @@ before the join and how much of the input is read; all of them handle any number
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -17,9 +19,15 @@ from pyspark.sql import functions as F
 from relaxq.session import ship
 from relaxq.storage import cut
 
-from ..operators.skyline import MERGE_ROWS, Window, _ddl, _table, attach, counted, local_skyline, merge, skyline, sort_filter
+from ..operators.skyline import MERGE_ROWS, Window, _ddl, _table, attach, counted, dominated_by, local_skyline, merge, skyline, sort_filter
 from ..query import RelaxQuery
 
+#: Rows up to which a side of keys and amounts may be broadcast.
+BROADCAST_ROWS = 1_000_000
+#: Rows of one key that a task takes; a key with more is dealt to several.
+HOT_ROWS = 200_000
+#: Estimated bytes of a side from which the rows of its keys are counted.
+COUNT_BYTES = 64 << 20
 HINTS = {"auto": None, "nl": "shuffle_replicate_nl", "hash": "shuffle_hash", "merge": "merge", "broadcast": "broadcast"}
 
 
@@ -42,16 +50,31 @@ def answers(q: RelaxQuery, vectors: DataFrame) -> DataFrame:
     return q.finish(q.pairs(sides).join(mark(few), q.dims, "left_semi"))
 
 
-def join_first(q: RelaxQuery, join: str = "auto", method: str = "auto", materialize: bool = True) -> DataFrame:
+def checked_hint(join: str, sides: dict[str, DataFrame], first: str, bound: int = BROADCAST_ROWS) -> str | None:
+    """The hint of a join form. Sides beside the first are broadcast only if each counts at most `bound` rows; else the planner chooses."""
+    if join == "broadcast" and any(df.count() > bound for a, df in sides.items() if a != first):
+        return None
+    return HINTS[join]
+
+
+def stored_pairs(q: RelaxQuery, join: str = "auto", payload: bool = True) -> DataFrame:
+    sides = {r.alias: q.side(r.alias, payload) for r in q.relations}
+    return cut(q.pairs(sides, checked_hint(join, sides, q.relations[0].alias)))
+
+
+def join_first(q: RelaxQuery, join: str = "auto", method: str = "auto") -> DataFrame:
     """Join everything, store it, then look for the skyline: the competitor that the others improve on."""
-    pairs = q.pairs(hint=HINTS[join])
-    if materialize:
-        pairs = cut(pairs)
+    pairs = stored_pairs(q, join)
     return q.finish(attach(pairs, skyline(pairs, q.dims, method), q.dims))
 
 
+def join_first_vectors(q: RelaxQuery, join: str = "auto") -> DataFrame:
+    return skyline(stored_pairs(q, join, payload=False), q.dims)
+
+
 def fused_vectors(q: RelaxQuery, join: str = "auto", sides: dict[str, DataFrame] | None = None) -> DataFrame:
-    return merge(local_skyline(q.pairs(sides or slim_sides(q), hint=HINTS[join]), q.dims), q.dims)
+    sides = sides or slim_sides(q)
+    return merge(local_skyline(q.pairs(sides, checked_hint(join, sides, q.relations[0].alias)), q.dims), q.dims)
 
 
 def fused(q: RelaxQuery, join: str = "auto") -> DataFrame:
@@ -69,42 +92,82 @@ def keys_of(q: RelaxQuery, alias: str) -> list[str]:
     return [j.cols[0] if j.left == alias else j.cols[1] for j in q.hard_joins if alias in (j.left, j.right)]
 
 
-def bucketed_vectors(q: RelaxQuery, buckets: int = 64) -> DataFrame:
-    """Both sides hashed into key buckets; each pair of buckets is joined and reduced in one vectorised call."""
+def heavy_keys(side: DataFrame, keys: list[str], bound: int) -> DataFrame | None:
+    """(keys, _parts): keys of more than `bound` rows, at most one in `bound` rows, and how many tasks should share each; None if there are none."""
+    heavy = cut(side.groupBy(*keys).count().where(F.col("count") > bound).select(*keys, F.ceil(F.col("count") / bound).cast("int").alias("_parts")))
+    return heavy if not heavy.isEmpty() else None
+
+
+def bucketed_vectors(q: RelaxQuery, hot: int = HOT_ROWS) -> DataFrame:
+    """Both sides hashed into key buckets; each pair of buckets is joined and reduced in one vectorised call.
+
+    Buckets are as many as the counted rows need. A key of more than `hot` rows on a side is dealt into parts there and copied to each part
+    on the other, so no bucket holds more of it; a key that is hot on both sides is dealt on both.
+    """
     a, b = _two(q)
     ship(q.relations[0].df.sparkSession)
-    dims, left_dims, right_dims = q.dims, q.dims_of(a), q.dims_of(b)
-
-    def sent(alias: str, own: list[str]) -> DataFrame:
+    dims = q.dims
+    sent, rows = {}, 0
+    for alias in (a, b):
+        own = q.dims_of(alias)
         key = F.xxhash64(*(F.col(c).cast("string") for c in keys_of(q, alias)))
-        return q.side(alias, payload=False).select(key.alias("key"), *own).distinct().withColumn("bucket", F.pmod("key", F.lit(buckets)).cast("int"))
+        sent[alias] = cut(q.side(alias, payload=False).select(key.alias("key"), *own).distinct())
+        rows += sent[alias].count()
+    parts = {alias: heavy_keys(sent[alias], ["key"], hot) for alias in (a, b)}
+    buckets = max(8, -(-rows // hot))
+    part = {a: "_x", b: "_y"}
+    for alias, other in ((a, b), (b, a)):
+        df = sent[alias]
+        mine, theirs = F.lit(0), F.array(F.lit(0))
+        if parts[alias] is not None:
+            df = df.join(F.broadcast(parts[alias]), "key", "left").withColumnRenamed("_parts", "_mine")
+            mine = F.pmod(F.xxhash64(*q.dims_of(alias), "key"), F.coalesce("_mine", F.lit(1))).cast("int")
+        if parts[other] is not None:
+            df = df.join(F.broadcast(parts[other]), "key", "left").withColumnRenamed("_parts", "_theirs")
+            theirs = F.sequence(F.lit(0), F.coalesce("_theirs", F.lit(1)) - 1)
+        df = df.select("key", *q.dims_of(alias), mine.alias(part[alias]), F.explode(theirs).alias(part[other]))
+        sent[alias] = df.withColumn("bucket", F.pmod(F.xxhash64("key", "_x", "_y"), F.lit(buckets)).cast("int"))
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         window = Window(len(dims))
         x, y = left.to_pandas(), right.to_pandas()
-        for at in range(0, len(x), 20_000):
-            both = x.iloc[at : at + 20_000].merge(y, on="key")
+        at = 0
+        heaviest = int(y.groupby(["key", "_x", "_y"]).size().max()) if len(y) else 1
+        step = max(1, 4_000_000 // heaviest)  # rows that can't meet more than four million partners
+        while at < len(x):
+            both = x.iloc[at : at + step].merge(y, on=["key", "_x", "_y"])
             if len(both):
                 window.update(both[dims].to_numpy(dtype=np.float64))
+            at += step
         return pa.Table.from_batches([_table(window.rows, dims)])
 
-    met = sent(a, left_dims).groupBy("bucket").cogroup(sent(b, right_dims).groupBy("bucket")).applyInArrow(run, _ddl(dims))
+    met = sent[a].groupBy("bucket").cogroup(sent[b].groupBy("bucket")).applyInArrow(run, _ddl(dims))
     return merge(met, dims)
 
 
-def prune_side(side: DataFrame, keys: list[str], dims: list[str], salt: int = 1) -> DataFrame:
+def prune_side(side: DataFrame, keys: list[str], dims: list[str], salt: int | None = None, hot: int = HOT_ROWS) -> DataFrame:
     """Rows that no row of the same key dominates on the side's own amounts.
 
-    One and two dimensions stay in SQL windows that share the join's partitioning; more go through one vectorised call for each
-    bucket of keys. With `salt`, hot keys are first pruned in that many parts: the union's skyline is the skylines' skyline.
+    One dimension is an aggregate that is joined back, two are a SQL window; more stream through a kernel, sorted by key. Keys of more
+    than `hot` rows are first pruned in parts: the union's skyline is the skylines' skyline. They are counted where the side is large
+    enough to have any; `salt` deals every key into that many parts instead (1: none).
     """
-    if not dims:
+    if not dims or not keys:
         return side
-    if salt > 1:
+    if salt is None:
+        heavy = heavy_keys(side, keys, hot) if _estimated_bytes(side) > COUNT_BYTES or hot < HOT_ROWS else None
+        if heavy is not None:
+            renamed = heavy.withColumnsRenamed({k: f"_k_{i}" for i, k in enumerate(keys)})
+            same = reduce(lambda x, y: x & y, (F.col(k).eqNullSafe(F.col(f"_k_{i}")) for i, k in enumerate(keys)))
+            part = side.join(F.broadcast(renamed), same, "left").withColumn("_salt", F.pmod(F.xxhash64(*side.columns), F.coalesce("_parts", F.lit(1)))).select(*side.columns, "_salt")
+            side = prune_side(part, [*keys, "_salt"], dims, 1).drop("_salt")
+    elif salt > 1:
         part = side.withColumn("_salt", F.pmod(F.xxhash64(*side.columns), F.lit(salt)))
-        side = prune_side(part, [*keys, "_salt"], dims).drop("_salt")
+        side = prune_side(part, [*keys, "_salt"], dims, 1).drop("_salt")
     if len(dims) == 1:
-        return side.withColumn("_low", F.min(dims[0]).over(W.partitionBy(*keys))).where(F.col(dims[0]) == F.col("_low")).drop("_low")
+        low = side.groupBy(*(F.col(k).alias(f"_k_{i}") for i, k in enumerate(keys))).agg(F.min(dims[0]).alias("_low"))
+        same = reduce(lambda x, y: x & y, (F.col(k).eqNullSafe(F.col(f"_k_{i}")) for i, k in enumerate(keys)))
+        return side.join(low, same & (F.col(dims[0]) == F.col("_low")), "left_semi")
     if len(dims) == 2:
         x, y = dims
         before = W.partitionBy(*keys).orderBy(x, y).rowsBetween(W.unboundedPreceding, -1)
@@ -114,25 +177,60 @@ def prune_side(side: DataFrame, keys: list[str], dims: list[str], salt: int = 1)
     return _prune_many(side, keys, dims)
 
 
-def _prune_many(side: DataFrame, keys: list[str], dims: list[str], buckets: int = 256) -> DataFrame:
-    ship(side.sparkSession)
-    from ..operators.skyline import dominated_by
+def _estimated_bytes(df: DataFrame) -> int:
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
-    def run(t: pa.Table) -> pa.Table:
-        key = t["_key"].to_numpy()
-        v = np.column_stack([t[d].to_numpy() for d in dims])
-        order = np.argsort(key, kind="stable")
-        edges = np.flatnonzero(np.diff(key[order])) + 1
-        keep = np.zeros(len(key), dtype=bool)
-        for rows in np.split(order, edges):
-            keep[rows] = ~dominated_by(v[rows], sort_filter(v[rows])) if len(rows) > 1 else True
-        return t.filter(pa.array(keep)).drop_columns(["_key", "_bucket"])
 
-    spread = side.withColumn("_key", F.xxhash64(*(F.col(k).cast("string") for k in keys))).withColumn("_bucket", F.pmod("_key", F.lit(buckets)))
-    return spread.groupBy("_bucket").applyInArrow(run, side.schema)
+#: Groups up to which rows are compared with their neighbours all at once.
+_SMALL_GROUP = 16
 
 
-def keywise_vectors(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int = 1, local: str = "always", sample: float = 0.05) -> DataFrame:
+def undominated_in_groups(group: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Which rows no row of the same group dominates; rows of a group stand together."""
+    edges = np.flatnonzero(np.diff(group)) + 1
+    starts, ends = np.concatenate([[0], edges]), np.concatenate([edges, [len(group)]])
+    beaten = np.zeros(len(group), dtype=bool)
+    sizes = ends - starts
+    for shift in range(1, min(_SMALL_GROUP, int(sizes.max()))):
+        together = group[shift:] == group[:-shift]
+        a, b = v[:-shift], v[shift:]
+        le, ge = (a <= b).all(axis=1), (a >= b).all(axis=1)
+        beaten[shift:] |= together & le & ~ge
+        beaten[:-shift] |= together & ge & ~le
+    for i in np.flatnonzero(sizes > _SMALL_GROUP):
+        rows = slice(starts[i], ends[i])
+        beaten[rows] = dominated_by(v[rows], sort_filter(v[rows]))
+    return ~beaten
+
+
+def _prune_many(side: DataFrame, keys: list[str], dims: list[str]) -> DataFrame:
+    """Rows come sorted by key; what is held is a batch and the undominated rows so far of the key it ends in."""
+    ship(side.sparkSession)
+    names = side.columns
+    marks = ["_h1", "_h2"]  # two hashes stand for the key
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            t = pa.Table.from_batches([batch])
+            t = pa.concat_tables([held, t]) if held is not None else t
+            h = np.column_stack([t[m].to_numpy() for m in marks])
+            group = np.concatenate([[0], np.cumsum((h[1:] != h[:-1]).any(axis=1))])
+            keep = undominated_in_groups(group, np.column_stack([t[d].to_numpy() for d in dims]))
+            last = group == group[-1]
+            held = t.filter(pa.array(keep & last))
+            yield from t.filter(pa.array(keep & ~last)).select(names).combine_chunks().to_batches()
+        if held is not None:
+            yield from held.select(names).combine_chunks().to_batches()
+
+    text = [F.col(k).cast("string") for k in keys]
+    marked = side.withColumns({"_h1": F.xxhash64(*text), "_h2": F.xxhash64(F.lit(1), *text)})
+    return marked.repartition("_h1", "_h2").sortWithinPartitions(*marks).mapInArrow(run, side.schema)
+
+
+def keywise_sides(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int | None = None, local: str = "always", sample: float = 0.05) -> dict[str, DataFrame]:
     """Rows that agree in all operands of their relation's joins have the same partners, whatever the number of relations
     and the comparison, so each relation may be pruned on its own. R is the first relation, S any other."""
     if q.loose_joins or not q.hard_joins:
@@ -145,7 +243,11 @@ def keywise_vectors(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int =
             if local == "auto" and survivor_share(side, keys, own, sample) > 0.6:
                 continue
             both[r.alias] = prune_side(side, keys, own, salt)
-    return fused_vectors(q, sides=both)
+    return both
+
+
+def keywise_vectors(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int | None = None, local: str = "always") -> DataFrame:
+    return fused_vectors(q, sides=keywise_sides(q, sides, salt, local))
 
 
 def survivor_share(side: DataFrame, keys: list[str], dims: list[str], sample: float = 0.05) -> float:
@@ -155,28 +257,31 @@ def survivor_share(side: DataFrame, keys: list[str], dims: list[str], sample: fl
     return prune_side(some, keys, dims).count() / n if n else 1.0
 
 
-def keywise(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int = 1, local: str = "always") -> DataFrame:
+def keywise(q: RelaxQuery, sides: tuple[str, ...] = ("S",), salt: int | None = None, local: str = "always") -> DataFrame:
     """Prune each key's rows by their own amounts before they are joined."""
     return answers(q, keywise_vectors(q, sides, salt, local))
 
 
 @dataclass
 class Rounds:
-    """What sorted access did: per round the quantile, rows fetched and kept vectors; and why it stopped."""
+    """What sorted access did: per round the quantile, list accesses, rows that probed the other side, and kept vectors; and why it stopped."""
 
     log: list[dict] = field(default_factory=list)
     stopped: str = ""
+    count: bool = True  # accesses and probes cost a job a round
 
 
-def _thresholds(q: RelaxQuery, sides: dict[str, DataFrame], quantiles: list[float]) -> dict[str, list[float]]:
-    out: dict[str, list[float]] = {}
+def _thresholds(q: RelaxQuery, sides: dict[str, DataFrame], quantiles: list[float]) -> tuple[dict[str, list[float]], dict[str, int]]:
+    """Per list its values at the quantiles and its greatest, and the rows of each side: one job for all lists."""
+    rows = None
     for r in q.relations:
         own = q.dims_of(r.alias)
         if own:
-            got = sides[r.alias].agg(*(F.percentile_approx(d, quantiles, 10_000).alias(d) for d in own), *(F.max(d).alias(f"max_{d}") for d in own)).first()
-            for d in own:
-                out[d] = [*(got[d] or []), got[f"max_{d}"]] if got[f"max_{d}"] is not None else [0.0] * (len(quantiles) + 1)
-    return out
+            got = sides[r.alias].agg(F.count("*").alias(f"n_{r.alias}"), *(F.percentile_approx(d, quantiles, 10_000).alias(d) for d in own), *(F.max(d).alias(f"max_{d}") for d in own))
+            rows = got if rows is None else rows.crossJoin(got)  # of one row each
+    got = rows.first()
+    levels = {d: [*(got[d] or []), got[f"max_{d}"]] if got[f"max_{d}"] is not None else [0.0] * (len(quantiles) + 1) for r in q.relations for d in q.dims_of(r.alias)}
+    return levels, {r.alias: got[f"n_{r.alias}"] for r in q.relations if q.dims_of(r.alias)}
 
 
 def _reached(dims: list[str], tau: dict[str, float]) -> Column:
@@ -186,13 +291,16 @@ def _reached(dims: list[str], tau: dict[str, float]) -> Column:
     return out
 
 
-def sorted_rounds_vectors(q: RelaxQuery, start: float = 0.005, growth: float = 4.0, give_up: float = 0.3, stats: Rounds | None = None) -> DataFrame:
+def sorted_rounds_vectors(q: RelaxQuery, start: float = 0.005, growth: float = 4.0, give_up: float = 0.3, stats: Rounds | None = None, enough: Callable[[np.ndarray, np.ndarray], bool] | None = None) -> DataFrame:
     """Read every condition's ascending list down to a threshold, join what was read, stop when a seen tuple beats all unread.
 
     Thresholds are quantiles, so a round is one job and rounds grow with the logarithm of the input; equal amounts are always read together.
-    A vector at or below all thresholds is strictly below any tuple whose rows are all unread. Past `give_up`, the rest is read at once.
+    What a round reads is broadcast to the other sides, as far as its counted rows allow, so these are filtered where they lie. On
+    relations written by `sources.tables.write_sorted` the thresholds reach the scan and skip row groups.
+    A vector at or below all thresholds is strictly below any tuple whose rows are all unread, and no unread tuple can beat a seen one,
+    which is at or below some threshold. Past `give_up`, the rest is read at once. `enough` may stop earlier, given the kept vectors and the thresholds.
     """
-    stats = stats if stats is not None else Rounds()
+    stats = stats if stats is not None else Rounds(count=False)
     if q.loose_joins or not q.hard_joins:
         raise ValueError("sorted access is for hard joins")
     dims = q.dims
@@ -200,28 +308,40 @@ def sorted_rounds_vectors(q: RelaxQuery, start: float = 0.005, growth: float = 4
     quantiles = [start]
     while quantiles[-1] * growth <= give_up:
         quantiles.append(quantiles[-1] * growth)
-    levels = _thresholds(q, sides, quantiles)
+    levels, n_rows = _thresholds(q, sides, quantiles)
     kept: DataFrame | None = None
     before: dict[str, float] | None = None
     for k in range(len(quantiles) + 1):
+        last = k == len(quantiles)
         tau = {d: levels[d][k] for d in dims}
-        found = None
+        found, entry = None, {"round": k + 1, "quantile": 1.0 if last else quantiles[k]}
         for r in q.relations:
             own = q.dims_of(r.alias)
             if own:
                 fresh = _reached(own, tau)
                 if before:
                     fresh = fresh & ~_reached(own, before)
-                met = q.pairs(sides | {r.alias: sides[r.alias].where(fresh)}).select(*dims)
+                read = sides[r.alias].where(fresh)
+                if stats.count:
+                    new = [(F.col(d) <= tau[d]) & (F.col(d) > before[d] if before else F.lit(True)) for d in own]
+                    made = read.agg(F.count("*"), *(F.count_if(c) for c in new)).first()
+                    entry["probes"] = entry.get("probes", 0) + made[0]
+                    entry["accesses"] = entry.get("accesses", 0) + sum(made[1:])
+                if not last and entry["quantile"] * len(own) * n_rows[r.alias] <= BROADCAST_ROWS:
+                    read = F.broadcast(read)
+                met = q.pairs(sides | {r.alias: read}).select(*dims)
                 found = met if found is None else found.unionByName(met)
         local = local_skyline(found, dims)
         kept, n_kept = counted(merge(local if kept is None else local.unionByName(kept), dims))
-        last = k == len(quantiles)
-        below = F.lit(True)
-        for d in dims:
-            below = below & (F.col(d) <= F.lit(float(tau[d])))
-        done = last or not kept.where(below).isEmpty()
-        stats.log.append({"round": k + 1, "quantile": 1.0 if last else quantiles[k], "kept": n_kept})
+        stats.log.append(entry | {"kept": n_kept})
+        few = getattr(kept, "_vectors", None)
+        limits = np.array([float(tau[d]) for d in dims])
+        if last:
+            done = True
+        elif few is not None:
+            done = bool((few <= limits).all(axis=1).any()) or (enough is not None and enough(few, limits))
+        else:
+            done = not kept.where(reduce(lambda x, y: x & y, (F.col(d) <= F.lit(float(tau[d])) for d in dims))).isEmpty()
         if done:
             stats.stopped = "drained" if last else "witness"
             return kept
@@ -233,7 +353,7 @@ def sorted_rounds(q: RelaxQuery, **options) -> DataFrame:
     return answers(q, sorted_rounds_vectors(q, **options))
 
 
-def witness_vectors(q: RelaxQuery, seeds: int = 500) -> DataFrame:
+def witness_pairs(q: RelaxQuery, seeds: int = 500) -> DataFrame:
     """One shot: any real vector w splits the input; only tuples with some row at or below w on some list can matter."""
     sides, dims = slim_sides(q), q.dims
     first = next(r.alias for r in q.relations if q.dims_of(r.alias))
@@ -244,7 +364,7 @@ def witness_vectors(q: RelaxQuery, seeds: int = 500) -> DataFrame:
     tops = q.pairs(sides | {first: few})
     w = tops.orderBy(sum((F.col(d) for d in dims[1:]), F.col(dims[0]))).select(*dims).first()
     if w is None:
-        return fused_vectors(q)
+        return q.pairs(sides).select(*dims)
     tau = {d: w[d] for d in dims}
     found = None
     for r in q.relations:
@@ -252,7 +372,11 @@ def witness_vectors(q: RelaxQuery, seeds: int = 500) -> DataFrame:
         if mine:
             met = q.pairs(sides | {r.alias: sides[r.alias].where(_reached(mine, tau))}).select(*dims)
             found = met if found is None else found.unionByName(met)
-    return merge(local_skyline(found, dims), dims)
+    return found
+
+
+def witness_vectors(q: RelaxQuery) -> DataFrame:
+    return merge(local_skyline(witness_pairs(q), q.dims), q.dims)
 
 
 def witness(q: RelaxQuery) -> DataFrame:
