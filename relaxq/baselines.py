@@ -7,7 +7,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame
 
 from .functions.metric import score
-from .operators.skyline import anti_join
+from .operators.skyline import anti_join, attach, skyline
 from .plans import strategies
 from .plans.planner import is_empty
 from .plans.topk import ranked
@@ -19,14 +19,14 @@ def side_local(q: RelaxQuery) -> DataFrame:
     sides = {}
     for r in q.relations:
         own, side = q.dims_of(r.alias), q.side(r.alias)
-        sides[r.alias] = side.join(anti_join(side, own), own, "left_semi") if own else side
+        sides[r.alias] = attach(side, skyline(side, own), own) if own else side
     return q.finish(q.pairs(sides))
 
 
 def cross_skyline(q: RelaxQuery) -> DataFrame:
-    """Ground truth for loose joins: all pairs, plain SQL dominance."""
+    """Ground truth for loose joins, declared brute force: all pairs, plain SQL dominance."""
     pairs = q.pairs()
-    return q.finish(pairs.join(anti_join(pairs, q.dims), q.dims, "left_semi"))
+    return q.finish(attach(pairs, anti_join(pairs, q.dims), q.dims))
 
 
 def plain_topk(q: RelaxQuery, weights: dict[str, float], k: int) -> DataFrame:
@@ -36,14 +36,17 @@ def plain_topk(q: RelaxQuery, weights: dict[str, float], k: int) -> DataFrame:
 
 @dataclass
 class Widened:
+    """The query after so many steps; `found` is false where the last step allowed still gave nothing."""
+
     query: RelaxQuery
     steps: int
+    found: bool
 
 
 def trial_and_error(q: RelaxQuery, step: float = 0.05, most: int = 60) -> Widened:
     """The user's habit: widen every constant by a share until something comes back."""
     now, n = q, 0
-    while n < most and is_empty(now):
+    while not (found := not is_empty(now)) and n < most:
         n += 1
         sels = []
         for s in q.sels:
@@ -53,7 +56,7 @@ def trial_and_error(q: RelaxQuery, step: float = 0.05, most: int = 60) -> Widene
             else:
                 sels.append(replace(s, value=s.value + by if s.op[0] == "<" else s.value - by))
         now = replace(q, sels=tuple(sels))
-    return Widened(now, n)
+    return Widened(now, n, found)
 
 
 __all__ = ["Widened", "cross_skyline", "plain_topk", "score", "side_local", "strategies", "trial_and_error"]

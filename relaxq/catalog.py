@@ -262,7 +262,7 @@ def _event_amounts(df: DataFrame) -> DataFrame:
 QUERIES["events_window_skyline"] = lambda spark, d: stream.window_skyline(_event_amounts(read(spark, d, "events")), stream.tumbling("ts", "1 day"), ["rx_value", "rx_user"])
 _WS = "with v as (select distinct date_trunc('day', ts) as start, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events)"
 SQL["events_window_skyline"] = f"{_WS} select start, start + interval 1 day as \"end\", rx_value, rx_user from v a where not exists (select 1 from v b where a.start = b.start and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"
-QUERIES["events_session_skyline"] = lambda spark, d: stream.window_skyline(_event_amounts(read(spark, d, "events")), F.session_window("ts", "20 minutes"), ["rx_value", "rx_user"])
+QUERIES["events_session_skyline"] = lambda spark, d: stream.session_skyline(_event_amounts(read(spark, d, "events")), "ts", "20 minutes", ["rx_value", "rx_user"])
 
 SQL["events_session_skyline"] = """with o as (select *, case when ts - lag(ts) over (order by ts) < interval 20 minute then 0 else 1 end as opens from events),
 g as (select *, sum(opens) over (order by ts) as s from o),
@@ -271,12 +271,9 @@ select * from v a where not exists (select 1 from v b where a.start = b.start an
 
 
 def _streamed(spark: SparkSession, d: str) -> DataFrame:
-    events = read(spark, d, "events")
-    source = spark.readStream.schema(events.schema).option("pathGlobFilter", "events.parquet*").parquet(d)
-    source = _event_amounts(source).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")  # watermarks want an instant
-    per = source.groupBy(F.window("ts", "1 day").alias("w")).agg(F.collect_set(F.struct("rx_value", "rx_user")).alias("v"))
-    best = stream.reduce_sets(per.select(F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), "v"), ["rx_value", "rx_user"])
-    return stream.drain_latest(best, ["start", "end"])
+    source = _event_amounts(_source(spark, d))
+    best = stream.running_windows(source, "ts", "1 day", "1 hour", ["rx_value", "rx_user"])
+    return stream.drain_latest(best, ["start", "end"]).withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("start", "end")})
 
 
 QUERIES["events_stream_skyline"] = _streamed
@@ -311,7 +308,7 @@ def _interval(spark: SparkSession, d: str) -> DataFrame:
 
 QUERIES["stream_interval_join"] = _interval
 SQL["stream_interval_join"] = "select a.event_id, b.event_id as click_id from events a join events b on a.user_id = b.user_id and a.event_type = 'purchase' and b.event_type = 'click' and b.ts <= a.ts and b.ts >= a.ts - interval 1 hour"
-QUERIES["stream_running_skyline"] = lambda spark, d: stream.drain(stream.running_skyline(_source(spark, d).select("event_type", F.expr("greatest(0.0D, 300 - value)").alias("rx_value"), F.expr("cast(user_id as double)").alias("rx_user")), "event_type", ["rx_value", "rx_user"]))
+QUERIES["stream_running_skyline"] = lambda spark, d: stream.drain_latest(stream.running_skyline(_source(spark, d).select("event_type", F.expr("greatest(0.0D, 300 - value)").alias("rx_value"), F.expr("cast(user_id as double)").alias("rx_user")), "event_type", ["rx_value", "rx_user"]), ["key"])
 _GROUP = "with v as (select distinct event_type, greatest(0.0::double, 300 - value) as rx_value, cast(user_id as double) as rx_user from events) select {0} from v a where not exists (select 1 from v b where a.event_type = b.event_type and b.rx_value <= a.rx_value and b.rx_user <= a.rx_user and (b.rx_value < a.rx_value or b.rx_user < a.rx_user))"
 SQL["stream_running_skyline"] = _GROUP.format("event_type as key, rx_value, rx_user")
 QUERIES["grouped_skyline"] = lambda spark, d: grouped.grouped_skyline(_event_amounts(read(spark, d, "events").withColumn("ts", F.col("event_type"))), ["ts"], ["rx_value", "rx_user"]).withColumnRenamed("ts", "event_type")

@@ -26,8 +26,8 @@ AT_ONCE = 20_000
 METHODS = ("auto", "sfs", "bnl", "least", "staircase", "anti")
 
 
-def dominated_by(rows: np.ndarray, others: np.ndarray, cells: int = 8_000_000) -> np.ndarray:
-    """Which rows some other row dominates: not above it anywhere and below it somewhere."""
+def dominated_by(rows: np.ndarray, others: np.ndarray, cells: int = 8_000_000, tally: list[int] | None = None) -> np.ndarray:
+    """Which rows some other row dominates: not above it anywhere and below it somewhere. `tally[0]` grows by the comparisons made."""
     out = np.zeros(len(rows), dtype=bool)
     if not len(others) or not len(rows):
         return out
@@ -37,6 +37,8 @@ def dominated_by(rows: np.ndarray, others: np.ndarray, cells: int = 8_000_000) -
         if not len(live):
             break
         o, r = others[at : at + step], rows[live]
+        if tally is not None:
+            tally[0] += len(r) * len(o)
         le = np.ones((len(r), len(o)), dtype=bool)
         lt = np.zeros((len(r), len(o)), dtype=bool)
         for k in range(rows.shape[1]):
@@ -54,23 +56,21 @@ def sorted_order(v: np.ndarray) -> np.ndarray:
 
 
 class Window:
-    """The running skyline: insert what isn't dominated, evict what the new rows dominate."""
+    """The running skyline: insert what isn't dominated, evict what the new rows dominate. `tally` counts comparisons of vectors."""
 
     def __init__(self, dims: int) -> None:
         self.rows = np.empty((0, dims))
         self.front = np.empty((0, dims))
-        self.compared = 0
+        self.tally = [0]
 
     def update(self, batch: np.ndarray) -> None:
-        self.compared += len(batch) * len(self.front)
-        batch = np.unique(batch[~dominated_by(batch, self.front)], axis=0)
+        batch = np.unique(batch[~dominated_by(batch, self.front, tally=self.tally)], axis=0)
         batch = batch[sorted_order(batch)]
         for at in range(0, len(batch), BLOCK):
             part = batch[at : at + BLOCK]
-            self.compared += len(part) * len(self.rows)
-            part = part[~dominated_by(part, self.rows)]
-            part = part[~dominated_by(part, part)]
-            self.rows = np.concatenate([self.rows[~dominated_by(self.rows, part)], part])
+            part = part[~dominated_by(part, self.rows, tally=self.tally)]
+            part = part[~dominated_by(part, part, tally=self.tally)]
+            self.rows = np.concatenate([self.rows[~dominated_by(self.rows, part, tally=self.tally)], part])
         self.front = witnesses(self.rows)
 
 

@@ -14,6 +14,7 @@ from functools import reduce
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from relaxq.session import ship
@@ -21,9 +22,10 @@ from relaxq.storage import cut
 
 from ..functions.metric import score
 from ..operators import boxes as bx
+from ..operators.grouped import prune_side
 from ..operators.skyline import MERGE_ROWS, counted, dominated_by, local_skyline, merge, sort_filter
 from ..query import JoinOn, RelaxQuery
-from .strategies import answers, prune_side
+from .strategies import answers
 
 #: Most levels of the grid: cells an attribute double with each.
 MOST_BITS = 8
@@ -32,6 +34,8 @@ BLOCK_ROWS = 4096
 #: Tuples that surviving combinations may still hold when the descent ends before its finest level.
 LEAF_PAIRS = 1_000_000
 SEEDS = 64
+#: Rows up to which a side goes down as single rows.
+OBJECTS = 64
 #: Combinations of boxes that one process tests at once.
 FRONTIER_AT_ONCE = 200_000
 
@@ -47,7 +51,7 @@ def operands(q: RelaxQuery, alias: str) -> list[str]:
 
 def grid_attrs(q: RelaxQuery, alias: str) -> list[str]:
     """What the blocks of a side bound: its amounts, and its operands but for those that only distances of loose joins read."""
-    bounded = {c for j in q.joins for c in j.cols if not (j.name in q.loose and j.distance)}
+    bounded = {c for j in q.joins for c in j.cols if not (j.name in q.loose and j.distance and not j.bounds)}
     return [*q.dims_of(alias), *(c for c in operands(q, alias) if c in bounded)]
 
 
@@ -76,13 +80,20 @@ def seed_vectors(q: RelaxQuery, sides: dict[str, DataFrame], seeds: int = SEEDS)
     return sort_filter(v) if len(v) else v
 
 
+def _seeded(seeds: np.ndarray, more: np.ndarray | None) -> np.ndarray:
+    return sort_filter(np.concatenate([seeds, more])) if more is not None and len(more) else seeds
+
+
 def _bounds(q: RelaxQuery) -> tuple[dict[str, Column], dict[str, Column], list[Column]]:
     """Least and greatest amounts of a combination of boxes, and whether hard joins may hold in it."""
     lo = {f"rx_{s.name}": F.col(f"lo_rx_{s.name}") for s in q.sels if s.name in q.loose}
     hi = {f"rx_{s.name}": F.col(f"hi_rx_{s.name}") for s in q.sels if s.name in q.loose}
     possible = []
     for j in q.joins:
-        if j.name in q.loose and j.distance:  # intervals of operands say nothing about it
+        ends = {f"{side}_{e}": f"{e}_{c}" for side, c in zip("lr", j.cols, strict=True) for e in ("lo", "hi")}
+        if j.name in q.loose and j.distance and j.bounds:
+            least, most = (F.expr(f"cast(({b.format(**ends)}) as double)") for b in j.bounds)
+        elif j.name in q.loose and j.distance:  # intervals of operands say nothing about it
             least, most = F.lit(0.0), F.lit(math.inf)
         else:
             least, most = bx.join_bounds(j.op, *(F.col(f"{e}_{c}") for c in j.cols for e in ("lo", "hi")))
@@ -113,6 +124,19 @@ def _with_tops(seeds: np.ndarray, high: np.ndarray) -> np.ndarray:
     return sort_filter(both) if len(both) else both
 
 
+def _with_objects(side: DataFrame, bits: int) -> DataFrame:
+    """Codes of a side of few rows: from the first level on every row is a box of its own, so rows meet boxes of the other sides."""
+    numbered = side.withColumn("_row", F.row_number().over(W.orderBy(*side.columns)).cast("bigint"))  # OBJECTS rows at most
+    return numbered.withColumns({f"c_{k}": F.col("_row") if k else F.lit(0).cast("bigint") for k in range(bits + 1)}).drop("_row")
+
+
+def _edge_possible(q: RelaxQuery, done: list[str], alias: str) -> Column | None:
+    """Whether the hard joins between a relation and those before it may hold in a combination of boxes."""
+    edges = [j for j in q.hard_joins if {j.left, j.right} <= {alias, *done} and alias in (j.left, j.right)]
+    least = [bx.join_bounds(j.op, *(F.col(f"{e}_{c}") for c in j.cols for e in ("lo", "hi")))[0] <= 0 for j in edges]
+    return reduce(lambda a, b: a & b, least) if least else None
+
+
 def depth(q: RelaxQuery, sides: dict[str, DataFrame]) -> int:
     """Levels at which the cells of each side hold BLOCK_ROWS rows or fewer on average: two for small inputs."""
     need = 2
@@ -134,11 +158,12 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
     bits = bits or depth(q, sides)
     for r in q.relations:
         attrs = grid_attrs(q, r.alias)
-        coded[r.alias] = cut(bx.with_codes(sides[r.alias], attrs, bits, "c"))
+        few = sides[r.alias].limit(OBJECTS + 1).count() <= OBJECTS
+        coded[r.alias] = cut(_with_objects(sides[r.alias], bits) if few else bx.with_codes(sides[r.alias], attrs, bits, "c"))
     held = [f"n_{r.alias}" for r in q.relations]
     now: DataFrame | None = None
     for level in range(1, bits + 1):
-        nxt = now
+        nxt, done = now, []
         for r in q.relations:
             attrs = grid_attrs(q, r.alias)
             table = bx.box_table(coded[r.alias], attrs, f"c_{level}", f"c_{level - 1}").withColumnsRenamed({f"c_{level}": f"c_{r.alias}", f"c_{level - 1}": f"p_{r.alias}", f"n_c_{level}": f"n_{r.alias}"})
@@ -146,6 +171,10 @@ def frontier(q: RelaxQuery, sides: dict[str, DataFrame], seeds: np.ndarray, bits
                 nxt = table if nxt is None else nxt.crossJoin(table)  # two cells an attribute: few boxes, however large the input
             else:
                 nxt = nxt.join(table, f"p_{r.alias}")
+            # Edge by edge: what can't be joined isn't combined with the relations still to come.
+            edge = _edge_possible(q, done, r.alias)
+            nxt = nxt if edge is None else nxt.where(edge)
+            done.append(r.alias)
         lo, hi, possible = _bounds(q)
         both = nxt.select(*(f"c_{r.alias}" for r in q.relations), *(f"n_{r.alias}" for r in q.relations), *(c.alias(f"low_{d}") for d, c in lo.items()), *(c.alias(f"high_{d}") for d, c in hi.items()), reduce(lambda a, b: a & b, possible, F.lit(True)).alias("possible")).where("possible").drop("possible")
         few = both.limit(FRONTIER_AT_ONCE + 1).toArrow()
@@ -183,28 +212,56 @@ def _leaf(q: RelaxQuery, pairs_of_blocks: DataFrame, coded: dict[str, DataFrame]
 
 
 def vectors(q: RelaxQuery, bits: int | None = None, prevalue: bool = True, box_witness: bool = True, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS) -> DataFrame:
+    return search(q, bits, prevalue, box_witness, stats, leaf_pairs)[0]
+
+
+def search(q: RelaxQuery, bits: int | None = None, prevalue: bool = True, box_witness: bool = True, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS, known_vectors: np.ndarray | None = None) -> tuple[DataFrame, DataFrame, dict[str, DataFrame]]:
+    """Skyline vectors, the combinations of blocks that may hold them, and the reduced sides with their codes. `known_vectors`
+    of real tuples, say of a node above in the lattice, prune from the start."""
     sides = reduced_sides(q, prevalue)
-    seeds = seed_vectors(q, sides)
+    seeds = _seeded(seed_vectors(q, sides), known_vectors)
     blocks, coded = frontier(q, sides, seeds, bits, box_witness, stats, leaf_pairs)
     codes = blocks.select(*(f"c_{r.alias}" for r in q.relations))
     met = _leaf(q, codes, coded)
-    return merge(local_skyline(_undominated(met, q.dims, seeds), q.dims), q.dims)
+    return merge(local_skyline(_undominated(met, q.dims, seeds), q.dims), q.dims), codes, coded
 
 
 def run(q: RelaxQuery, **options) -> DataFrame:
     if not q.loose_joins:
         raise ValueError("no join is loose: use a strategy for hard joins")
-    return loose_answers(q, vectors(q, **options))
+    found, codes, coded = search(q, **options)
+    return loose_answers(q, found, (codes, coded))
+
+
+def _answers_in_blocks(q: RelaxQuery, found: DataFrame, codes: DataFrame, coded: dict[str, DataFrame]) -> DataFrame:
+    """Tuples behind vectors of any loose joins: an answer lies in a surviving combination of blocks, so rows meet by block codes.
+
+    Sides are first reduced to rows whose own amounts occur in some vector.
+    """
+    few, n = counted(found)
+    mark = F.broadcast if n <= MERGE_ROWS else (lambda df: df)
+    out = codes
+    for r in q.relations:
+        own = q.dims_of(r.alias)
+        by = list(dict.fromkeys([*own, *operands(q, r.alias)]))
+        code = coded[r.alias].select(*by, f"c_{r.alias}").distinct()
+        code = code.join(mark(few.select(*own).distinct()), own, "left_semi") if own else code
+        side = q.side(r.alias).join(code, by) if by else q.side(r.alias).crossJoin(code)  # without columns, code is one row
+        out = out.join(side, f"c_{r.alias}")
+    for j in q.hard_joins:
+        out = out.where(F.expr(j.holds()))
+    return q.finish(out.withColumns({f"rx_{j.name}": F.expr(j.amount()) for j in q.loose_joins}).join(mark(few), q.dims, "left_semi"))
 
 
-def loose_answers(q: RelaxQuery, found: DataFrame) -> DataFrame:
+def loose_answers(q: RelaxQuery, found: DataFrame, blocks: tuple[DataFrame, dict[str, DataFrame]] | None = None) -> DataFrame:
     """Tuples behind vectors of a query with one loose equality join: the partner's operand is then known (own
     operand plus or minus the amount), so an equality join finds it. On fractions, where sums are rounded, operands
-    meet in cells far wider than the rounding and their neighbours, and amounts are compared after. Other forms compare amounts.
+    meet in cells far wider than the rounding and their neighbours, and amounts are compared after. Other forms meet in the descent's
+    `blocks`; only a caller without these compares amounts of all tuples of the reduced sides.
     """
     j = q.loose_joins[0]
     if len(q.relations) != 2 or len(q.joins) != 1 or j.op != "=" or j.distance:
-        return answers(q, found)
+        return answers(q, found) if blocks is None else _answers_in_blocks(q, found, *blocks)
     left, right = q.side(j.left), q.side(j.right)
     a, b = (F.col(c) for c in j.cols)
     gap = F.col(f"rx_{j.name}")
@@ -216,7 +273,7 @@ def loose_answers(q: RelaxQuery, found: DataFrame) -> DataFrame:
         a, b = a.cast("double"), b.cast("double")
         most = max(x or 0.0 for x in (left.agg(F.max(F.abs(a))).first()[0], right.agg(F.max(F.abs(b))).first()[0]))
         if not math.isfinite(most):
-            return answers(q, found)
+            return answers(q, found) if blocks is None else _answers_in_blocks(q, found, *blocks)
         width = F.lit(max(most, 1e-280) * 2.0**-40)
         there = F.array(*(F.floor(x / width) + k for x in (a + gap, a - gap) for k in (-1, 0, 1)))
         here, same = F.floor(b / width), F.abs(a - b) == gap
@@ -265,7 +322,7 @@ def band(q: RelaxQuery, start: float | None = None, stats: Descent | None = None
         width *= 4
 
 
-def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 256, bits: int | None = None, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS) -> DataFrame:
+def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 256, bits: int | None = None, stats: Descent | None = None, leaf_pairs: int = LEAF_PAIRS, known_vectors: np.ndarray | None = None) -> DataFrame:
     """The k best by weighted score on the skyline, opening block combinations in order of their least score.
 
     A seen, undominated vector scoring below every unopened combination can't be beaten any more. The scan ends at k of
@@ -273,7 +330,7 @@ def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 25
     twice as many each, between quantiles of the least scores: the queue is never sorted in one place.
     """
     sides = reduced_sides(q)
-    blocks, coded = frontier(q, sides, seed_vectors(q, sides), bits, stats=stats, leaf_pairs=leaf_pairs)
+    blocks, coded = frontier(q, sides, _seeded(seed_vectors(q, sides), known_vectors), bits, stats=stats, leaf_pairs=leaf_pairs)
     total = reduce(lambda s, d: s + F.lit(float(weights.get(d[3:], 0.0))) * F.col(f"low_{d}"), q.dims, F.lit(0.0))
     codes = [f"c_{r.alias}" for r in q.relations]
     queue = cut(blocks.select(*codes, total.alias("low")))
@@ -291,5 +348,5 @@ def best_first(q: RelaxQuery, weights: dict[str, float], k: int, chunk: int = 25
         if unopened is None or kept.where(score(q.dims, weights) < F.lit(float(unopened))).limit(k).count() >= k:
             break
     best = kept.orderBy(score(q.dims, weights), *q.dims).limit(k)
-    out = loose_answers(q, best).withColumn("score", F.round(score(q.dims, weights), 6))
+    out = loose_answers(q, best, (queue.select(*codes), coded)).withColumn("score", F.round(score(q.dims, weights), 6))
     return out.orderBy(score(q.dims, weights), *q.dims, *q.shown()).limit(k)

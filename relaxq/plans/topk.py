@@ -85,14 +85,16 @@ def ranked_vectors(q: RelaxQuery, weights: dict[str, float], k: int, strategy: s
     return _scanned(pairs, q, weights, k, stats)
 
 
-def ranked_skyline(q: RelaxQuery, weights: dict[str, float], k: int, strategy: str = "auto", chunk: int = 256) -> DataFrame:
+def ranked_skyline(q: RelaxQuery, weights: dict[str, float], k: int, strategy: str = "auto", chunk: int = 256, known_vectors: np.ndarray | None = None) -> DataFrame:
+    """The k best answers. `known_vectors`: vectors of real tuples, which prune block descents from the start."""
     if not q.dims:
         return ranked(q.pairs(), q, weights, k)
-    if q.loose_joins and strategy in ("auto", "best_first") and len(q.relations) == 2:
-        return block_descent.best_first(q, weights, k, chunk)
-    best = ranked_vectors(q, weights, k, strategy)  # k vectors give k tuples at least
-    full = block_descent.loose_answers(q, best) if q.loose_joins else strategies.answers(q, best)
-    return ranked(full, q, weights, k)
+    if q.loose_joins and strategy in ("auto", "best_first"):
+        return block_descent.best_first(q, weights, k, chunk, known_vectors=known_vectors)
+    if q.loose_joins:
+        found, codes, coded = block_descent.search(q, known_vectors=known_vectors)
+        return ranked(block_descent.loose_answers(q, found.orderBy(score(q.dims, weights), *q.dims).limit(k), (codes, coded)), q, weights, k)
+    return ranked(strategies.answers(q, ranked_vectors(q, weights, k, strategy)), q, weights, k)  # k vectors give k tuples at least
 
 
 def first_of_skyline(vectors: np.ndarray, weights: np.ndarray, k: int) -> np.ndarray:

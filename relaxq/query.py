@@ -41,6 +41,7 @@ class Sel:
     """attribute op value. A strict comparison at its boundary has amount 0 and fails; `step` adds to its amounts instead.
 
     `distance` is SQL text of a non-negative amount that is 0 iff the condition holds, for attributes without a difference.
+    One that can't be listed in its order beforehand (it is too dear to compute for every row) isn't `sortable`: no sorted access.
     """
 
     name: str
@@ -51,6 +52,7 @@ class Sel:
     high: float | None = None
     step: float = 0.0
     distance: str | tuple[str, str] | None = None
+    sortable: bool = True
 
     def __post_init__(self) -> None:
         if self.op not in OPS:
@@ -85,7 +87,11 @@ class Sel:
 
 @dataclass(frozen=True)
 class JoinOn:
-    """left op right between two relations; `step` and `distance` as in Sel (distance sees `l` and `r`)."""
+    """left op right between two relations; `step` and `distance` as in Sel (distance sees `{l}` and `{r}`).
+
+    `bounds` are the least and greatest amount of an own distance over boxes, as SQL text that sees `{l_lo} {l_hi} {r_lo} {r_hi}`;
+    without them blocks are pruned by the other conditions only.
+    """
 
     name: str
     left: str
@@ -95,6 +101,7 @@ class JoinOn:
     op: str = "="
     step: float = 0.0
     distance: str | tuple[str, str] | None = None
+    bounds: tuple[str, str] | None = None
 
     def __post_init__(self) -> None:
         if self.op not in OPS[:5]:

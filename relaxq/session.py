@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import os
+import shutil
 import tempfile
 import zipfile
 from pathlib import Path
@@ -27,10 +29,17 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The checkpoint folder of the session; one of our own only where none is set (tests, local mode)."""
+    """The checkpoint folder of the session. In local mode one of our own stands in where none is set, and goes with the process;
+    on a cluster the executors share no folder that we could choose, so it must be set."""
     sc = spark.sparkContext
     found = sc._jsc.sc().getCheckpointDir()
     if found.isEmpty():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="relaxq-ckpt-"))
+        wanted = spark.conf.get("spark.checkpoint.dir", None)
+        if wanted is None:
+            if not sc.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+            wanted = tempfile.mkdtemp(prefix="relaxq-ckpt-")
+            atexit.register(shutil.rmtree, wanted, ignore_errors=True)
+        sc.setCheckpointDir(wanted)
         found = sc._jsc.sc().getCheckpointDir()
     return found.get()

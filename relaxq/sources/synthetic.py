@@ -21,25 +21,43 @@ def _big(x: str) -> str:
 
 
 def hashed(kind: str) -> tuple[dict[str, str], dict[str, str]]:
-    """Expressions a, b over orders and d, e over lineitem, in [0, 1)."""
+    """Expressions a, b, c over orders and d, e, f over lineitem, in [0, 1)."""
     o, c, l, p, s = (_big(x) for x in ("o_orderkey", "o_custkey", "l_orderkey", "l_partkey", "l_suppkey"))
     if kind == "independent":
         qty = _big("l_quantity")
         return (
-            {"a": f"({_h(o, 7919, 13)}) / 997.0D", "b": f"({_h(f'{o} * {o} + {c}', 613, 101)}) / 997.0D"},
-            {"d": f"({_h(f'{p} * l_linenumber', 577, 5)}) / 997.0D", "e": f"({_h(f'{s} * 131 + {qty} * 17 + {p}', 401, 3)}) / 997.0D"},
+            {"a": f"({_h(o, 7919, 13)}) / 997.0D", "b": f"({_h(f'{o} * {o} + {c}', 613, 101)}) / 997.0D", "c": f"({_h(f'{c} * 131 + {o}', 769, 59)}) / 997.0D"},
+            {"d": f"({_h(f'{p} * l_linenumber', 577, 5)}) / 997.0D", "e": f"({_h(f'{s} * 131 + {qty} * 17 + {p}', 401, 3)}) / 997.0D", "f": f"({_h(f'{p} * 17 + {s} * {s}', 683, 211)}) / 997.0D"},
         )
-    base_o, base_l = _h(o, 7919, 13), _h(l, 7919, 13)
-    if kind == "anticorrelated":
-        other_o, other_l = f"(996 - ({base_o}))", f"(996 - ({base_l}))"
-    else:
-        other_o, other_l = f"({base_o})", f"({base_l})"
+    up_o, down_o, up_l, down_l = _bases(kind, _h(o, 7919, 13), _h(l, 7919, 13))
     return (
-        {"a": f"(9 * ({base_o}) + ({_h(c, 31, 7)})) / 9970.0D", "b": f"(9 * {other_o} + ({_h(c, 57, 11)})) / 9970.0D"},
-        {"d": f"(9 * ({base_l}) + ({_h(p, 577, 5)})) / 9970.0D", "e": f"(9 * {other_l} + ({_h(f'{s} * 131 + {p}', 401, 3)})) / 9970.0D"},
+        {"a": _near(up_o, _h(c, 31, 7)), "b": _near(down_o, _h(c, 57, 11)), "c": _near(up_o, _h(f"{c} * 3 + {o}", 73, 19))},
+        {"d": _near(up_l, _h(p, 577, 5)), "e": _near(down_l, _h(f"{s} * 131 + {p}", 401, 3)), "f": _near(up_l, _h(f"{s} * 7 + {p}", 283, 17))},
     )
 
 
+def hashed_parts(kind: str) -> tuple[dict[str, str], dict[str, str]]:
+    """Expressions a, b over part and d, e over lineitem by its part, in [0, 1)."""
+    k, p, s, o = (_big(x) for x in ("p_partkey", "l_partkey", "l_suppkey", "l_orderkey"))
+    if kind == "independent":
+        return (
+            {"a": f"({_h(k, 7919, 13)}) / 997.0D", "b": f"({_h(f'{k} * {k} + p_size', 613, 101)}) / 997.0D"},
+            {"d": f"({_h(f'{o} * l_linenumber', 577, 5)}) / 997.0D", "e": f"({_h(f'{s} * 131 + {o}', 401, 3)}) / 997.0D"},
+        )
+    up_k, down_k, up_p, down_p = _bases(kind, _h(k, 7919, 13), _h(p, 7919, 13))
+    return {"a": _near(up_k, _h("p_size", 31, 7)), "b": _near(down_k, _h("p_size", 57, 11))}, {"d": _near(up_p, _h(o, 577, 5)), "e": _near(down_p, _h(f"{s} * 131 + {o}", 401, 3))}
+
+
+def _bases(kind: str, r: str, s: str) -> tuple[str, str, str, str]:
+    """What attributes of either side are near to: their key's hash, or for every other attribute its complement."""
+    against = kind == "anticorrelated"
+    return f"({r})", f"(996 - ({r}))" if against else f"({r})", f"({s})", f"(996 - ({s}))" if against else f"({s})"
+
+
+def _near(base: str, noise: str) -> str:
+    return f"(9 * {base} + ({noise})) / 9970.0D"
+
+
 def both_dialects(exprs: dict[str, str]) -> tuple[tuple[str, tuple[str, str]], ...]:
     import re
 

@@ -11,6 +11,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -19,7 +20,8 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from relaxq.session import shared_dir, ship
 
-from ..operators.skyline import Window, dominated_by, local_skyline, merge
+from ..operators.grouped import grouped_skyline, undominated_in_groups
+from ..operators.skyline import Window, local_skyline, merge, sort_filter, witnesses
 
 
 def tumbling(ts: str, width: str, slide: str | None = None) -> Column:
@@ -27,51 +29,88 @@ def tumbling(ts: str, width: str, slide: str | None = None) -> Column:
 
 
 def window_skyline(df: DataFrame, window: Column, dims: list[str]) -> DataFrame:
-    """Batch form, and the definition of the streaming one: (start, end, dims) of each window's distinct skyline vectors.
+    """Batch form, and the definition of the streaming one: (start, end, dims) of each tumbling or sliding window's distinct skyline vectors.
 
-    Works for tumbling, sliding and session windows: a window's distinct vectors are aggregated (mergeable, so pre-combined), then reduced.
+    Windows are groups like any other, hot ones included.
     """
-    per = df.groupBy(window.alias("w")).agg(F.collect_set(F.struct(*dims)).alias("v"))
-    return reduce_sets(per.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "v"), dims)
+    rows = df.select(window.alias("w"), *dims).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *dims)
+    return grouped_skyline(rows, ["start", "end"], dims)
 
 
-def reduce_sets(df: DataFrame, dims: list[str]) -> DataFrame:
-    """Keep the elements of an array of vectors that no other element dominates; in SQL, for sets of a window's size."""
+def session_skyline(df: DataFrame, ts: str, gap: str, dims: list[str]) -> DataFrame:
+    """(start, end, dims) of each session's distinct skyline vectors. Sessions aren't known before they are merged, so their
+    distinct vectors are aggregated, pre-combined by task, and reduced by the window kernel."""
+    ship(df.sparkSession)
+    per = df.groupBy(F.session_window(ts, gap).alias("w")).agg(F.collect_set(F.struct(*dims)).alias("v"))
+    per = per.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "v")
+    schema = T.StructType([*per.schema.fields[:2], *(T.StructField(d, T.DoubleType()) for d in dims)])
 
-    def beats(a: Column, b: Column) -> Column:
-        le = lt = None
-        for d in dims:
-            x, y = a[d] <= b[d], a[d] < b[d]
-            le, lt = (x, y) if le is None else (le & x, lt | y)
-        return le & lt
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                rows = batch.column(2)[i].values
+                best = sort_filter(np.column_stack([rows.field(d).to_numpy(zero_copy_only=False) for d in dims]))
+                ends = [pa.array([batch.column(c)[i].as_py()] * len(best), batch.schema.field(c).type) for c in (0, 1)]
+                yield pa.RecordBatch.from_arrays([*ends, *(pa.array(best[:, k], pa.float64()) for k in range(len(dims)))], names=schema.names)
 
-    kept = F.filter("v", lambda x: ~F.exists("v", lambda y: beats(y, x)))
-    return df.select("start", "end", F.explode(kept).alias("k")).select("start", "end", *(F.col(f"k.{d}").alias(d) for d in dims))
+    return per.mapInArrow(run, schema)
 
 
-def running_skyline(stream: DataFrame, key: str, dims: list[str]) -> DataFrame:
-    """Per key, the skyline of all rows so far as managed state; emits the vectors that each batch adds to it.
+def _combined(df: DataFrame, keys: list[str], dims: list[str]) -> DataFrame:
+    """Rows that no row of the same key in their own Arrow batch dominates: a hot key shrinks before it is shuffled."""
+    ship(df.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                t = pa.Table.from_batches([batch]).sort_by([(k, "ascending") for k in keys])
+                codes = [t[k].combine_chunks().dictionary_encode(null_encoding="encode").indices.to_numpy(zero_copy_only=False) for k in keys]
+                group = np.concatenate([[0], np.cumsum(np.any([c[1:] != c[:-1] for c in codes], axis=0))])
+                keep = undominated_in_groups(group, np.column_stack([t[d].to_numpy() for d in dims]))
+                yield from t.filter(pa.array(keep)).combine_chunks().to_batches()
+
+    return df.select(*keys, *dims).mapInArrow(run, df.select(*keys, *dims).schema)
 
-    A vector that was emitted may be beaten later, never the other way round: the state's last version is the
-    skyline of what was emitted.
-    """
-    ship(stream.sparkSession)
-    width = len(dims)
-    out = T.StructType([T.StructField("key", stream.schema[key].dataType), *(T.StructField(d, T.DoubleType()) for d in dims)])
+
+def _state_step(width: int, out: list[str], until: Callable[[tuple], int] | None):
+    """One group's turn: its skyline so far is the state, and all of it is emitted whenever rows came."""
 
     def step(group: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        before = np.array(state.get[0] if state.exists else [], dtype=float).reshape(-1, width)
+        if state.hasTimedOut:
+            state.remove()
+            return
         window = Window(width)
-        window.rows = before
+        window.rows = np.array(state.get[0] if state.exists else [], dtype=float).reshape(-1, width)
+        window.front = witnesses(window.rows)
         for pdf in parts:
-            window.update(pdf[dims].to_numpy(dtype=float))
+            window.update(pdf[out[-width:]].to_numpy(dtype=float))
         state.update((window.rows.ravel().tolist(),))
-        old = {tuple(r) for r in before}
-        new = [r for r in map(tuple, window.rows) if r not in old]
-        yield pd.DataFrame([(*group, *r) for r in new], columns=["key", *dims])
+        if until is not None:
+            state.setTimeoutTimestamp(max(until(group), state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame([(*group, *r) for r in map(tuple, window.rows)], columns=out)
+
+    return step
+
 
-    slim = stream.select(F.col(key).alias("key"), *dims)
-    return slim.groupBy("key").applyInPandasWithState(step, out, "kept array<double>", "append", GroupStateTimeout.NoTimeout)
+def running_skyline(stream: DataFrame, key: str, dims: list[str]) -> DataFrame:
+    """Per key, the skyline of all rows so far as managed state, for the update mode: a batch that brings rows of a key gives the
+    key's whole skyline anew, in place of what earlier batches gave. Rows are first reduced by key where they arrive."""
+    slim = stream.select(F.col(key).alias("key"), *dims).dropna(subset=dims)
+    out = T.StructType([slim.schema["key"], *(T.StructField(d, T.DoubleType()) for d in dims)])
+    return _combined(slim, ["key"], dims).groupBy("key").applyInPandasWithState(_state_step(len(dims), out.names, None), out, "kept array<double>", "update", GroupStateTimeout.NoTimeout)
+
+
+def running_windows(stream: DataFrame, ts: str, width: str, late: str, dims: list[str], slide: str | None = None) -> DataFrame:
+    """Per window (start, end), its skyline so far, for the update mode. State is the skyline, not the window's rows, and goes once the
+    watermark has passed the window's end; rows that are later than `late` are dropped."""
+    rows = stream.withWatermark(ts, late).select(ts, tumbling(ts, width, slide).alias("w"), *dims).dropna(subset=dims)
+    rows = rows.select(ts, F.col("w.start").alias("start"), F.col("w.end").alias("end"), *dims)  # ts carries the watermark
+    out = T.StructType([T.StructField("start", T.TimestampType()), T.StructField("end", T.TimestampType()), *(T.StructField(d, T.DoubleType()) for d in dims)])
+
+    def closes(group: tuple) -> int:
+        return int(pd.Timestamp(group[1]).timestamp() * 1000)
+
+    return rows.groupBy("start", "end").applyInPandasWithState(_state_step(len(dims), out.names, closes), out, "kept array<double>", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def fold_batches(stream: DataFrame, dims: list[str], path: str) -> Callable[[], StreamingQuery]:
@@ -118,10 +157,6 @@ def drain_latest(df: DataFrame, keys: list[str]) -> DataFrame:
     return rows.join(last, [*keys, "epoch"], "left_semi").select(*schema.names)
 
 
-def still_best(rows: np.ndarray, state: np.ndarray) -> np.ndarray:
-    return rows[~dominated_by(rows, state)]
-
-
 def with_static(stream: DataFrame, static: DataFrame, on: Column) -> DataFrame:
     """Stream rows joined with a table that is read anew for every batch; keeps no state."""
     return stream.join(static, on)

@@ -130,8 +130,7 @@ def test_against_duckdb(spark, data, name):
 def test_stream_equals_batch(spark, data):
     batch = {tuple(r) for r in catalog.QUERIES["events_window_skyline"](spark, data).collect()}
     got = {tuple(r) for r in catalog.QUERIES["events_stream_skyline"](spark, data).collect()}
-    last = max(r[0] for r in batch)
-    assert got <= batch and {r for r in batch if r[0] < last} <= got  # the last window stays open
+    assert got == batch  # windows that are open at the end included
 
 
 def test_sql_text(spark):
