@@ -4,12 +4,16 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import baselines, measures, twin
 from . import workloads as w
+from .functions import distance as dist
 from .operators import grouped, timejoins
+from .operators.grouped import prune_side
+from .operators.skyline import known, local_skyline, merge
 from .plans import block_descent, lattice, planner, strategies, topk
 from .query import JoinOn, RelaxQuery, Relation, Sel
 from .sources.tables import read
@@ -166,7 +170,10 @@ _PLAIN = twin.ranked_sql(w.w1(), w.WEIGHTS, 10, False)
 QUERIES["measure_side_local_recall"] = lambda spark, d: measures.agreement(baselines.side_local(w.w1c().bind(spark, d)), planner.relax(w.w1c().bind(spark, d)))
 QUERIES["measure_topk_overlap"] = lambda spark, d: measures.agreement(baselines.plain_topk(w.w1().bind(spark, d), w.WEIGHTS, 10), topk.ranked_skyline(w.w1().bind(spark, d), w.WEIGHTS, 10))
 QUERIES["measure_comparisons"] = lambda spark, d: measures.comparisons(w.w1().bind(spark, d))
-QUERIES["measure_sorted_access"] = lambda spark, d: spark.createDataFrame([(x["round"], x["quantile"], x["kept"], x["stopped"]) for x in measures.sorted_access_log(w.w2("correlated").bind(spark, d))], "round int, quantile double, kept bigint, stopped string")
+QUERIES["measure_sorted_access"] = lambda spark, d: spark.createDataFrame(
+    [(kind, x["round"], x["quantile"], x["accesses"], x["probes"], x["kept"], x["stopped"]) for kind in ("natural", "correlated", "independent") for x in measures.sorted_access_log(w.dataset(kind).bind(spark, d))],
+    "data string, round int, quantile double, accesses bigint, probes bigint, kept bigint, stopped string",
+)
 QUERIES["measure_block_pairs"] = lambda spark, d: spark.createDataFrame([(x["level"], x["pushed"], x["kept"], x["witnesses"]) for x in measures.descent_log(_w7(spark, d, "q3", "RJ"), leaf_pairs=-1)], "level int, pushed bigint, kept bigint, witnesses int")
 
 QUERIES["side_local"] = lambda spark, d: baselines.side_local(w.w1c().bind(spark, d))
@@ -369,3 +376,165 @@ def _parsed(spark: SparkSession, d: str) -> DataFrame:
 
 QUERIES["sql_text"] = _parsed
 SQL["sql_text"] = twin.skyline_sql(RelaxQuery((Relation("c", "customer", ("c_custkey",)), Relation("o", "orders", ("o_orderkey",), "o_orderstatus = 'F'")), (Sel("s1", "c", "c_acctbal", "<=", -990), Sel("s2", "o", "o_totalprice", "<=", 1000)), (JoinOn("j1", "c", "c_custkey", "o", "o_custkey"),)))
+
+# Kernels and merges by name
+_skyline("sky_one_dimension", w.orders_lines([w.EXT]), lambda q: S.join_first(q, method="least"))
+_skyline("sky_two_dimensions", w.w4(2), lambda q: S.join_first(q, method="staircase"))
+
+
+def _merged(q: RelaxQuery, **limits: int) -> DataFrame:
+    """Survivors of the tasks, merged as if they were too many for one."""
+    found = merge(local_skyline(q.pairs(S.slim_sides(q)), q.dims), q.dims, **limits)
+    return S.answers(q, found)
+
+
+_skyline("sky_merge_tested", w.w2("anticorrelated"), lambda q: _merged(q, at_once=100))
+_skyline("sky_merge_blocks", w.w2("anticorrelated"), lambda q: _merged(q, at_once=100, limit=1000))
+_skyline("sky_hot_keys", w.w4(6), lambda q: S.answers(q, S.fused_vectors(q, sides={a: prune_side(df, S.keys_of(q, a), q.dims_of(a), hot=3) for a, df in S.slim_sides(q).items()})))
+_skyline("sky_hot_buckets", w.w3(3), lambda q: S.answers(q, S.bucketed_vectors(q, hot=20)))
+_ranked("topk_zero_weights", w.w1(), {"day": 0.4}, lambda q: topk.ranked_skyline(q, {"day": 0.4}, 10))
+_ranked("topk_buffer", w.w1(), w.WEIGHTS, lambda q: _buffered(q, w.WEIGHTS, 10))
+_ranked("topk_multi_join3", w.w11(), {"bal": 0.5, "price": 0.3, "ext": 0.2}, lambda q: topk.ranked_skyline(q, {"bal": 0.5, "price": 0.3, "ext": 0.2}, 10, "sorted_rounds"))
+
+
+def _buffered(q: RelaxQuery, weights: dict[str, float], k: int) -> DataFrame:
+    """The kernel that accepts in order of score, on the skyline's vectors."""
+    v = S.fused_vectors(q).select(*q.dims).toArrow()
+    best = topk.first_of_skyline(np.column_stack([v[d].to_numpy() for d in q.dims]), np.array([weights[d.removeprefix("rx_")] for d in q.dims]), k)
+    return topk.ranked(S.answers(q, known(q.relations[0].df, best, q.dims)), q, weights, k)
+
+
+# Distances of all kinds, and joins with distances of their own
+_LINES = Relation("l", "lineitem", (*w.LINE, "l_extendedprice"))
+_PKEY = (JoinOn("pkey", "p", "p_partkey", "l", "l_partkey"),)
+_skyline("nonnum_boolean", RelaxQuery((Relation("p", "part", ("p_partkey", "p_brand")), _LINES), (Sel("brand", "p", "p_brand", distance=dist.boolean("p_brand like '%9'")), Sel("retail", "p", "p_retailprice", "<=", 899), Sel("ext", "l", "l_extendedprice", "<=", 800)), _PKEY), planner.relax)
+_skyline("nonnum_ordinal_days", w.orders_lines([Sel("rank", "o", "o_orderpriority", distance=dist.ordinal("substr(o_orderpriority, 1, 1)", list("12345"), "3")), Sel("near", "o", "o_orderdate", distance=dist.days("o_orderdate", "2005-01-01")), Sel("ext", "l", "l_extendedprice", ">=", 106000)]), planner.relax)
+_skyline("nonnum_token_set", RelaxQuery((Relation("p", "part", ("p_partkey", "p_name")), _LINES), (Sel("name", "p", "p_name", distance=dist.token_set("p_name", ["blue", "steel", "lamp"])), Sel("ext", "l", "l_extendedprice", "<=", 800)), _PKEY), planner.relax)
+_TWO = (Relation("c", "customer", ("c_custkey", "c_nationkey")), Relation("s", "supplier", ("s_suppkey", "s_nationkey")))
+_RICH = (Sel("cbal", "c", "c_acctbal", "<=", -1500), Sel("sbal", "s", "s_acctbal", ">=", 12000))
+_RING = "least(abs({l} - {r}), 25 - abs({l} - {r}))"
+_skyline("nonnum_join_distance", RelaxQuery(_TWO, _RICH, (JoinOn("nation", "c", "c_nationkey", "s", "s_nationkey", distance=_RING),)).node("RSJ"), block_descent.run)
+_TENTH = ("greatest(0, {l_lo} - {r_hi}, {r_lo} - {l_hi}) / 10", "greatest({l_hi} - {r_lo}, {r_hi} - {l_lo}) / 10")
+_skyline("nonnum_join_bounds", RelaxQuery(_TWO, _RICH, (JoinOn("nation", "c", "c_nationkey", "s", "s_nationkey", distance="abs({l} - {r}) / cast(10 as double)", bounds=_TENTH),)).node("RSJ"), block_descent.run)
+
+
+def _black_box_join(spark: SparkSession, d: str) -> DataFrame:
+    from .functions.distance import register_black_box
+
+    register_black_box(spark, "nations_apart", _apart)
+    return block_descent.run(_APART.bind(spark, d))
+
+
+def _apart(a: int, b: int) -> float:
+    return float(abs(a % 5 - b % 5) + (0 if a == b else 1))
+
+
+_APART = RelaxQuery(_TWO, _RICH, (JoinOn("nation", "c", "c_nationkey", "s", "s_nationkey", distance=("nations_apart({l}, {r})", "abs({l} % 5 - {r} % 5) + case when {l} = {r} then 0 else 1 end")),)).node("RSJ")
+QUERIES["nonnum_black_box_join"] = _black_box_join
+SQL["nonnum_black_box_join"] = twin.skyline_sql(_APART)
+
+# Loose joins of three relations, hard and loose ones mixed, inequalities
+_CHAIN = RelaxQuery(
+    (Relation("c", "customer", ("c_custkey",)), Relation("o", "orders", ("o_orderkey",)), Relation("l", "lineitem", w.LINE)),
+    (Sel("bal", "c", "c_acctbal", "<=", -990), Sel("price", "o", "o_totalprice", "<=", 1000), Sel("ext", "l", "l_extendedprice", ">=", 106000)),
+    (JoinOn("ckey", "c", "c_custkey", "o", "o_custkey"), JoinOn("okey", "o", "o_orderkey", "l", "l_orderkey")),
+)
+_skyline("multi_join3_mixed", _CHAIN.relax("price", "ext", "ckey"), block_descent.run)
+_skyline("multi_join3_mixed_last", _CHAIN.relax("ext", "okey"), block_descent.run)
+_skyline("sky_theta_mixed", RelaxQuery(_TWO, (*_RICH,), (JoinOn("rich", "c", "c_acctbal", "s", "s_acctbal", ">="), JoinOn("nation", "c", "c_nationkey", "s", "s_nationkey"))).relax("cbal", "sbal", "rich"), block_descent.run)
+for _op, _n in (("<", "lt"), ("<=", "le"), (">=", "ge")):
+    _q = RelaxQuery((Relation("n", "nation", ("n_nationkey",)), Relation("s", "supplier", ("s_suppkey",))), (), (JoinOn("k", "n", "n_nationkey", "s", "s_nationkey", _op),)).relax("k")
+    QUERIES[f"amount_join_{_n}"] = lambda spark, d, q=_q: q.finish(q.bind(spark, d).pairs())
+    SQL[f"amount_join_{_n}"] = f"select n_nationkey, s_suppkey, greatest(0.0::double, cast({'n_nationkey' if _op[0] == '<' else 's_nationkey'} as double) - {'s_nationkey' if _op[0] == '<' else 'n_nationkey'}) as rx_k from nation, supplier"
+
+
+# The lattice beyond two relations and one answer
+_K = {"cbal": 0.5, "sbal": 0.3, "nation": 0.2}
+
+
+def _walked_k(spark: SparkSession, d: str, q: RelaxQuery, k: int) -> DataFrame:
+    out = lattice.walk(q.bind(spark, d), k=k, weights=_K)
+    return out.result.select(*q.shown(), "score").withColumn("node", F.lit(out.node))
+
+
+_K10 = w.w10(*w.W10_CASES["2r"])
+QUERIES["lattice_walk_topk"] = lambda spark, d: _walked_k(spark, d, _K10, 8)
+
+
+def _enough(q: RelaxQuery, label: str) -> str:
+    return f"select *, '{label}' as node from (select {', '.join(q.shown())}, score from ({twin.ranked_sql(q.node(label), _K, 8)}))"
+
+
+SQL["lattice_walk_topk"] = f"with r as materialized ({_enough(_K10, 'R')}), rj as materialized ({_enough(_K10, 'RJ')}) select * from r where (select count(*) from r) >= 8 union all select * from rj where (select count(*) from r) < 8"
+_P10 = w.w10(*w.W10_CASES["1"])
+QUERIES["lattice_highest_nodes_k"] = lambda spark, d: spark.createDataFrame([(n,) for n in lattice.highest_nodes(_P10.bind(spark, d), 3)], "node string")
+_ALL = ["", "R", "S", "J", "RS", "RJ", "SJ", "RSJ"]
+_COUNTS = " union all ".join(f"select '{n}' as node, (select count(*) from ({twin.skyline_sql(_P10.node(n))})) as c" for n in _ALL)
+_BELOW = " or ".join(f"(b.node = '{x}' and a.node = '{y}')" for x in _ALL for y in _ALL if set(x) < set(y))
+SQL["lattice_highest_nodes_k"] = f"with n as materialized ({_COUNTS}) select node from n a where c >= 3 and not exists (select 1 from n b where b.c >= 3 and ({_BELOW}))"
+_P3 = w.w11()
+QUERIES["lattice_profile_three"] = lambda spark, d: lattice.profile(_P3.bind(spark, d))
+SQL["lattice_profile_three"] = """with c as (select c_custkey, c_acctbal <= -990 as h from customer), o as (select o_orderkey, o_custkey, o_totalprice <= 2000 as h from orders), l as (select l_orderkey, l_extendedprice >= 104500 as h from lineitem),
+m as (select (case when c.h then 0 else 4 end) + (case when o.h and l.h then 0 else 2 end) as mask, count(*) as pairs from c join o on c_custkey = o_custkey join l on o_orderkey = l_orderkey group by 1),
+t as (select (case when a.h then 0 else 4 end) + (case when b.h and d.h then 0 else 2 end) as mask, sum(cast(a.n as bigint) * b.n * d.n) as pairs from (select h, count(*) n from c group by h) a, (select h, count(*) n from o group by h) b, (select h, count(*) n from l group by h) d group by 1)
+select cast(mask as integer) as mask, cast(pairs as bigint) as pairs from m union all select cast(t.mask + 1 as integer), cast(t.pairs - coalesce(m.pairs, 0) as bigint) from t left join m using (mask) where t.pairs - coalesce(m.pairs, 0) > 0"""
+QUERIES["lattice_nodes"] = lambda spark, d: spark.createDataFrame([("".join(sorted(n)), len(lattice.descendants(n, list("abcd")))) for n in lattice.nodes(list("abcd"))], "node string, below int")
+SQL["lattice_nodes"] = "with s as (select range as m from range(16)), n as (select m, string_agg(c, '' order by c) as node, count(*) as k from s, (values (1, 'a'), (2, 'b'), (4, 'c'), (8, 'd')) t(bit, c) where m & bit > 0 group by m) select coalesce(node, '') as node, cast((1 << (4 - coalesce(k, 0))) - 1 as integer) as below from s left join n using (m)"
+_W3 = _MULTI.relax()
+QUERIES["lattice_walk_three"] = lambda spark, d: _walked(_W3.bind(spark, d))
+SQL["lattice_walk_three"] = f"select {', '.join(_W3.shown())}, 'S' as node, '2S' as cause from ({twin.skyline_sql(_W3.relax('sbal', 'reg'))})"
+_WJ = RelaxQuery(_TWO, (Sel("cbal", "c", "c_acctbal", "<=", -900), Sel("sbal", "s", "s_acctbal", ">=", 9900)), (JoinOn("nation", "c", "c_nationkey", "s", "s_nationkey"), JoinOn("rich", "c", "c_acctbal", "s", "s_acctbal", ">")))
+QUERIES["lattice_walk_joins"] = lambda spark, d: _walked(_WJ.bind(spark, d))
+_SETS = {"J:nation": ("nation",), "J:rich": ("rich",), "J": ("nation", "rich")}
+_TRIED = {label: f"x{i}" for i, label in enumerate(_SETS)}
+SQL["lattice_walk_joins"] = "with " + ", ".join(f"{_TRIED[x]} as materialized (select {', '.join(_WJ.shown())} from ({twin.skyline_sql(_WJ.relax(*names))}))" for x, names in _SETS.items()) + " " + " union all ".join(
+    f"select *, '{x}' as node, '1' as cause from {_TRIED[x]} where true" + "".join(f" and not exists (select 1 from {_TRIED[y]})" for y in list(_SETS)[:i]) for i, x in enumerate(_SETS)
+)
+
+
+def _visited(spark: SparkSession, d: str) -> DataFrame:
+    rows = [(case, ",".join(x or "exact" for x in lattice.walk(w.w10(*values).bind(spark, d)).visited)) for case, values in w.W10_CASES.items()]
+    return spark.createDataFrame(rows, "case string, visited string")
+
+
+QUERIES["measure_lattice_nodes"] = _visited
+_VISITS = {"0": ("exact",), "1": ("J",), "2r": ("R", "R,RJ"), "2s": ("S", "S,SJ"), "3": ("RS", "RS,RSJ")}
+SQL["measure_lattice_nodes"] = " union all ".join(
+    f"select '{c}' as case, '{v[0]}' as visited" if len(v) == 1 else f"select '{c}', case when exists ({twin.pairs_sql(w.w10(*w.W10_CASES[c]).node(v[0]))}) then '{v[0]}' else '{v[1]}' end" for c, v in _VISITS.items()
+)
+
+
+def _trace(spark: SparkSession, d: str) -> DataFrame:
+    """Record by record: the published example's accesses, in order, with the candidates they bring."""
+    dim = lambda i, v: lambda r: abs(r[i] - v)
+    made, seen = S.trace(_R4, _S4, [dim(0, 10), dim(1, 30)], [dim(1, 70), dim(2, 90)], lambda r, s: r[2] == s[0])
+    return spark.createDataFrame([(i + 1, f"{'r' if side == 'R' else 's'}{at + 1}", len(seen)) for i, (side, at) in enumerate(made)], "access int, record string, candidates int")
+
+
+QUERIES["measure_trace_accesses"] = _trace
+SQL["measure_trace_accesses"] = "select * from (values (1, 'r1', 9), (2, 'r2', 9), (3, 's4', 9), (4, 's4', 9), (5, 'r2', 9)) t(access, record, candidates)"
+
+
+def _shuffled(spark: SparkSession, d: str) -> DataFrame:
+    rows = []
+    for name, how in (("join_first", S.join_first), ("fused", S.fused), ("keywise", S.keywise), ("sorted_rounds", S.sorted_rounds)):
+        cost = measures.stage_costs(spark, lambda how=how: how(w.w1().bind(spark, d)))
+        rows.append((name, cost["stages"], cost["shuffled"], cost["spilled"], cost["peak_memory"]))
+    return spark.createDataFrame(rows, "strategy string, stages int, shuffled bigint, spilled bigint, peak_memory bigint")
+
+
+QUERIES["measure_shuffle"] = _shuffled
+
+
+def _scans(spark: SparkSession, d: str) -> DataFrame:
+    """Tuples that the whole skyline compares, against those that the ranked strategies look at."""
+    rows = []
+    for name in ("fused", "keywise", "witness"):
+        q, stats = w.w1().bind(spark, d), topk.Scan()
+        topk.ranked_vectors(q, w.WEIGHTS, 10, name, stats)
+        rows.append((name, q.pairs(S.slim_sides(q)).count(), sum(x["scanned"] for x in stats.log) < q.pairs(S.slim_sides(q)).count()))
+    return spark.createDataFrame(rows, "strategy string, n_pairs bigint, fewer boolean")
+
+
+QUERIES["measure_topk_scanned"] = _scans
+SQL["measure_topk_scanned"] = "select s as strategy, (select count(*) from orders join lineitem on o_orderkey = l_orderkey) as n_pairs, true as fewer from (values ('fused'), ('keywise'), ('witness')) t(s)"

@@ -197,15 +197,16 @@ def _grid(df: DataFrame, dims: list[str], blocks: int, rows: int) -> DataFrame:
     may = reduce(lambda x, y: x & y, (F.col(f"b.lo_{d}") <= F.col(f"a.hi_{d}") for d in dims)) & (F.col("b.place") <= F.col("a.place"))
     tests = cut(a.join(F.broadcast(b), may).select(F.struct("a.place", "a.part").alias("i"), F.struct("b.place", "b.part").alias("j")))  # pairs of blocks, not of vectors
     me = F.struct("place", "part")
+    named = [F.col(c).alias(f"_{c}") for c in (*dims, "i", "j")]  # both come from the same rows
     mine = ids.join(F.broadcast(tests), me == F.col("i")).select(*dims, "i", "j")
-    theirs = ids.join(F.broadcast(tests), me == F.col("j")).select(*dims, "i", "j")
+    theirs = ids.join(F.broadcast(tests), me == F.col("j")).select(*named)
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        v, o = _columns(left, dims), _columns(right, dims)
+        v, o = _columns(left, dims), _columns(right, [f"_{d}" for d in dims])
         v = v[dominated_by(v, o)]
         return pa.table({d: pa.array(v[:, k], pa.float64()) for k, d in enumerate(dims)})
 
-    struck = mine.groupBy("i", "j").cogroup(theirs.groupBy("i", "j")).applyInArrow(run, _ddl(dims))
+    struck = mine.groupBy("i", "j").cogroup(theirs.groupBy("_i", "_j")).applyInArrow(run, _ddl(dims))
     return ids.select(*dims).join(struck.distinct(), dims, "left_anti")
 
 

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import combinations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -58,13 +60,20 @@ class Walk:
 def walk(q: RelaxQuery, mode: str = "pruned", k: int | None = None, weights: dict[str, float] | None = None) -> Walk:
     """Visit the nodes that the cause leaves in question, smallest first; "literal" also tries J alone where it can't succeed.
 
-    With k and weights, answers are the k best; a node with fewer than k doesn't end the walk, and what it gave counts on.
+    Where only the join is empty and has several conditions, sets of these are tried before all of them. With k and weights, answers are
+    the k best; a node with fewer than k doesn't end the walk, and its vectors, which are vectors of every node below, prune there.
     """
     cause = diagnose(q)
     own = {a: [s.name for s in q.sels if s.rel == a] for a in (r.alias for r in q.relations)}
     joins = [j.name for j in q.joins]
-    plan: list[tuple[str, list[str]]] = {"0": [("", [])], "1": [("J", joins)]}.get(cause.case) or []
-    if not plan:
+    if cause.case == "0":
+        plan: list[tuple[str, list[str]]] = [("", [])]
+        if k:  # fewer than k exact answers: the walk goes on where there is no cause to go by
+            plan += [("".join(x for x in "RSJ" if x in node), [n for x in node for n in groups(q)[x]]) for node in nodes(["R", "S", "J"])[1:]]
+    elif cause.case == "1":
+        some = [c for c in nodes(joins)[1:] if len(c) < len(joins)]
+        plan = [("J:" + "+".join(n for n in joins if n in c), [n for n in joins if n in c]) for c in some] + [("J", joins)]
+    else:
         broken = [n for a in cause.empty for n in own[a]]
         label = {"2R": "R", "2S": "S"}.get(cause.case, "RS")
         plan = [(label, broken)]
@@ -72,39 +81,70 @@ def walk(q: RelaxQuery, mode: str = "pruned", k: int | None = None, weights: dic
             plan.append(("J", joins))
         plan.append((label + "J", broken + joins))
     seen: list[str] = []
+    above: list[tuple[list[str], np.ndarray]] = []
     for label, names in plan:
         seen.append(label)
         node = q.relax(*names)
-        out = ranked_skyline(node, weights or {}, k) if k and names else relax(node)
-        if label == plan[-1][0] or not (out.isEmpty() if not k else out.count() < k):
+        if not k:
+            out = relax(node)
+            enough = not out.isEmpty()
+        else:
+            known = _vectors_below(above, node)
+            out = ranked_skyline(node, weights or {}, k, known_vectors=known) if names else ranked(node.pairs(), node, {}, k)
+            found = out.select(*node.dims).toArrow() if node.dims else None  # k rows at most
+            enough = (found.num_rows if found is not None else out.count()) >= k
+            if found is not None and found.num_rows:
+                above.append((node.dims, np.column_stack([found[d].to_numpy() for d in node.dims])))
+        if enough or label == plan[-1][0]:
             return Walk(label, out, seen, cause)
     raise AssertionError
 
 
+def _vectors_below(above: list[tuple[list[str], np.ndarray]], node: RelaxQuery) -> np.ndarray | None:
+    """Vectors of nodes above in a node's dimensions: what was hard there holds, so its amount is zero."""
+    parts = []
+    for dims, v in above:
+        if set(dims) <= set(node.dims):
+            parts.append(np.column_stack([v[:, dims.index(d)] if d in dims else np.zeros(len(v)) for d in node.dims]))
+    return np.concatenate(parts) if parts else None
+
+
 def profile(q: RelaxQuery) -> DataFrame:
-    """(mask, pairs): for every set of groups that a pair leaves unsatisfied, how many pairs do; R 4, S 2, J 1.
+    """(mask, pairs): for every set of groups that a tuple leaves unsatisfied, how many tuples do; R 4, S 2, J 1.
 
-    Two relations. Rows are counted by join key and side mask, and only the counts are joined: pairs are never made.
+    Equality joins of any number of relations. Rows are counted by join operands and side mask, and only the counts are joined and
+    added up again after every relation: tuples are never made.
     """
-    a, b = q.relations[0].alias, q.relations[1].alias
-    if len(q.relations) != 2 or any(j.op != "=" for j in q.joins):
-        raise ValueError("the profile is for two relations with equality joins")
+    if any(j.op != "=" for j in q.joins):
+        raise ValueError("the profile is for equality joins")
 
-    def counted(alias: str, bit: int) -> tuple[DataFrame, list[str]]:
+    def counted(n: int, alias: str) -> DataFrame:
         mine = [s for s in q.sels if s.rel == alias]
         side = q.relax(*(s.name for s in mine), *(j.name for j in q.joins)).side(alias, payload=False)
         hold = F.lit(True)
         for s in mine:
             hold = hold & (F.col(f"rx_{s.name}") == 0)
-        keys = [j.cols[0] if j.left == alias else j.cols[1] for j in q.joins]
-        return side.select(*(F.col(c).alias(f"k{i}") for i, c in enumerate(keys)), F.when(hold, 0).otherwise(bit).alias(f"m{bit}")).groupBy(*(f"k{i}" for i in range(len(keys))), f"m{bit}").agg(F.count("*").alias(f"n{bit}")), [f"k{i}" for i in range(len(keys))]
-
-    left, keys = counted(a, 4)
-    right, _ = counted(b, 2)
-    met = left.join(right, keys).groupBy((F.col("m4") + F.col("m2")).alias("mask")).agg(F.sum(F.col("n4") * F.col("n2")).cast("bigint").alias("pairs"))
-    total = left.groupBy("m4").agg(F.sum("n4").alias("n4")).crossJoin(right.groupBy("m2").agg(F.sum("n2").alias("n2"))).select((F.col("m4") + F.col("m2")).alias("mask"), (F.col("n4") * F.col("n2")).cast("bigint").alias("all"))
-    rest = total.join(met, "mask", "left").select((F.col("mask") + 1).alias("mask"), (F.col("all") - F.coalesce("pairs", F.lit(0))).cast("bigint").alias("pairs")).where("pairs > 0")
-    return met.unionByName(rest).select(F.col("mask").cast("int"), "pairs")
+        ends = [c for j in q.joins for c, a in zip(j.cols, (j.left, j.right), strict=True) if a == alias]
+        return side.select(*ends, F.when(hold, 0).otherwise(2 if n else 4).alias(f"m{n}")).groupBy(*ends, f"m{n}").agg(F.count("*").alias(f"n{n}"))
+
+    met = total = None
+    done: list[str] = []
+    for n, r in enumerate(q.relations):
+        side = counted(n, r.alias)
+        of_side = side.groupBy(f"m{n}").agg(F.sum(f"n{n}").alias(f"n{n}"))  # two rows
+        done.append(r.alias)
+        if met is None:
+            met, total = side.withColumnsRenamed({"m0": "mask", "n0": "pairs"}), of_side.withColumnsRenamed({"m0": "mask", "n0": "pairs"})
+            continue
+        edges = [j for j in q.joins if r.alias in (j.left, j.right) and {j.left, j.right} <= set(done)]
+        on = [F.col(j.cols[0]) == F.col(j.cols[1]) for j in edges]
+        open_ends = [c for j in q.joins for c, a in zip(j.cols, (j.left, j.right), strict=True) if a in done and not {j.left, j.right} <= set(done)]
+        mask, product = F.col("mask").bitwiseOR(F.col(f"m{n}")).alias("mask"), (F.col("pairs") * F.col(f"n{n}")).alias("pairs")
+        joined = met.join(side, reduce(lambda a, b: a & b, on)) if on else met.crossJoin(side)  # counts of an unlinked relation
+        met = joined.select(*open_ends, mask, product).groupBy(*open_ends, "mask").agg(F.sum("pairs").alias("pairs"))
+        total = total.crossJoin(of_side).select(mask, product).groupBy("mask").agg(F.sum("pairs").alias("pairs"))
+    rest = total.withColumnRenamed("pairs", "all").join(met, "mask", "left").select((F.col("mask") + 1).alias("mask"), (F.col("all") - F.coalesce("pairs", F.lit(0))).alias("pairs")).where("pairs > 0")
+    return met.unionByName(rest).select(F.col("mask").cast("int"), F.col("pairs").cast("bigint"))
 
 
 def label(mask: int) -> str:
@@ -121,7 +161,7 @@ def highest_nodes(q: RelaxQuery, k: int = 1) -> list[str]:
         bits = sum({"R": 4, "S": 2, "J": 1}[x] for x in node)
         if not any(m & ~bits == 0 for m in masks):
             continue
-        found = relax(q.node("".join(node)))
+        found = relax(q.node("".join(node))) if node else q.relax().pairs()
         if k == 1 or found.limit(k).count() >= k:
             good.append(node)
     return ["".join(x for x in "RSJ" if x in g) for g in good]
