@@ -11,11 +11,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import cut, maybe_broadcast, table
 
 BUCKETS = 12
 TOKEN_BUDGET = 65_536
-#: Documents that one numbering task holds, about.
+#: Rows that one numbering task holds, about.
 ROWS_PER_RANGE = 500_000
 
 
@@ -65,9 +65,10 @@ def optimal_boundaries(lengths: list[int], counts: list[int], buckets: int) -> l
 
 
 def histogram(lengths: DataFrame) -> tuple[list[int], list[int]]:
-    """Distinct lengths and their counts: one row a length on the driver, bounded by the longest text, not by rows."""
-    rows = lengths.groupBy("n_tokens").count().orderBy("n_tokens").collect()
-    return [r[0] for r in rows], [r[1] for r in rows]
+    """Distinct lengths and their counts, as two columns on the driver: 16 bytes for each distinct length, so at most 16 bytes for each
+    token of the longest text, however many rows there are."""
+    got = lengths.groupBy("n_tokens").count().toArrow().sort_by("n_tokens")
+    return got["n_tokens"].to_pylist(), got["count"].to_pylist()
 
 
 def _bucket(bounds: list[int]) -> Column:
@@ -81,45 +82,29 @@ def _bucket(bounds: list[int]) -> Column:
 def pack(docs: DataFrame, id_col: str = "doc_id", length: Column | None = None, buckets: int = BUCKETS, token_budget: int = TOKEN_BUDGET, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
     """Per row: doc_id, n_tokens, bucket, bucket_tokens (padded length), batch, place.
 
-    `length` gives each row's tokens (default: `byte_tokens` of text). Batches hold floor(budget / bucket_tokens) rows,
-    one where a single text exceeds the budget; nothing is cut or dropped. Rows are numbered per bucket by id and
-    length, null ids first; rows equal in both are alike. Numbering is spread over id ranges of similar size, so a bucket with most of
-    the rows isn't one task's. An empty table gives an empty result.
+    `length` gives each row's tokens (default: `byte_tokens` of text); null lengths count as one token. Batches hold floor(budget /
+    bucket_tokens) rows, one where a single text exceeds the budget; nothing is cut or dropped. Rows are numbered per bucket by id and
+    length, null ids first, ids of any orderable type; rows equal in both are alike and go in the order they are read in. Rows are stored by ranges of
+    that order, so a bucket or an id with most of the rows isn't one task's. An empty table gives an empty result; other columns are ignored.
     """
     length = byte_tokens(F.col("text")) if length is None else length
-    slim = cut(docs.select(F.col(id_col).alias("doc_id"), length.alias("n_tokens")))
+    slim = cut(docs.select(F.col(id_col).alias("doc_id"), F.coalesce(length, F.lit(1)).cast("bigint").alias("n_tokens")).withColumn("read", F.monotonically_increasing_id()))
     xs, counts = histogram(slim)
     bounds = optimal_boundaries(xs, counts, buckets)
     ranges = max(1, -(-sum(counts) // rows_per_range), min(64, sum(counts) // 2000))
-    cuts = slim.agg(F.percentile_approx("doc_id", [k / ranges for k in range(1, ranges)], 10_000)).first()[0] or [] if ranges > 1 else []
-    cuts = sorted(set(cuts))
-    part = F.lit(0)
-    if cuts:
-        known = F.array(*(F.lit(c) for c in cuts))
-        part = F.coalesce(F.size(F.filter(known, lambda c: c < F.col("doc_id"))), F.lit(0)) if len(cuts) <= 64 else _by_search(cuts)
-    at = slim.withColumn("bucket", _bucket(bounds) if bounds else F.lit(0)).withColumn("part", F.when(F.col("doc_id").isNull(), 0).otherwise(part))
+    order = [F.col("doc_id").asc_nulls_first(), F.col("n_tokens"), F.col("read")]
+    ranged = slim.withColumn("bucket", _bucket(bounds) if bounds else F.lit(0)).repartitionByRange(ranges, *order)
+    at = cut(ranged.withColumn("part", F.spark_partition_id()))  # stored, so a range is the same wherever it is read
     sums = at.groupBy("bucket", "part").count()  # one row a bucket and range
     before = sums.select(F.col("bucket").alias("b"), F.col("part").alias("p"), F.coalesce(F.sum("count").over(W.partitionBy("bucket").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    numbered = at.withColumn("row", F.row_number().over(W.partitionBy("bucket", "part").orderBy(F.col("doc_id").asc_nulls_first(), "n_tokens")))
-    numbered = numbered.join(F.broadcast(before), (F.col("bucket") == F.col("b")) & (F.col("part") == F.col("p")))
+    numbered = at.withColumn("row", F.row_number().over(W.partitionBy("bucket", "part").orderBy(*order)))
+    numbered = numbered.join(maybe_broadcast(before, ranges * max(1, len(bounds))), (F.col("bucket") == F.col("b")) & (F.col("part") == F.col("p")))
     top = F.element_at(F.array(*(F.lit(b).cast("bigint") for b in bounds or [1])), F.col("bucket") + 1)
     size = F.greatest(F.lit(1), F.floor(F.lit(token_budget) / top))
     row = F.col("before") + F.col("row") - 1
     return numbered.select(F.col("doc_id").alias(id_col), "n_tokens", "bucket", top.alias("bucket_tokens"), F.floor(row / size).cast("bigint").alias("batch"), (row % size).cast("bigint").alias("place"))
 
 
-def _by_search(cuts: list) -> Column:
-    """How many of many sorted cuts lie below the id: a balanced tree of comparisons."""
-
-    def tree(lo: int, hi: int) -> Column:
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(F.col("doc_id") <= cuts[mid], tree(lo, mid)).otherwise(tree(mid + 1, hi))
-
-    return tree(0, len(cuts))
-
-
 def padding(packed: DataFrame) -> DataFrame:
     """Measure: rows, batches, tokens, padded tokens and the share of padding by bucket."""
     out = packed.groupBy("bucket", "bucket_tokens").agg(F.count("*").alias("n_rows"), (F.max("batch") + 1).alias("n_batches"), F.sum("n_tokens").alias("tokens"))
