@@ -23,8 +23,10 @@ def turns_of(conversations: DataFrame, pairs: DataFrame) -> DataFrame:
 
 
 def neighbours(conversations: DataFrame) -> DataFrame:
-    """Turns paired without a table of judgements: conversation 2i is taken as chosen over 2i + 1."""
-    return conversations.where("conv_id is not null").select(F.floor(F.col("conv_id") / 2).cast("bigint").alias("pair_id"), "conv_id", (F.pmod("conv_id", F.lit(2)) == 0).alias("is_chosen"), "turn", "role", "text")
+    """Turns paired without a table of judgements: conversation 2i is taken as chosen over 2i + 1. Turns without a conversation
+    are the chosen side of a pair without id."""
+    chosen = F.coalesce(F.pmod("conv_id", F.lit(2)) == 0, F.lit(True))
+    return conversations.select(F.floor(F.col("conv_id") / 2).cast("bigint").alias("pair_id"), "conv_id", chosen.alias("is_chosen"), "turn", "role", "text")
 
 
 def preference_pairs(turns: DataFrame, trained_role: str = TRAINED_ROLE) -> DataFrame:
@@ -34,13 +36,16 @@ def preference_pairs(turns: DataFrame, trained_role: str = TRAINED_ROLE) -> Data
     first. A null role is rendered as "unknown", a null text as empty. A pair with one side only is kept with status
     "no chosen" or "no rejected" and all in the completion it has; equal sides give status "identical", whole prompt and
     empty completions. Spans are [start, end) code points of the completion and take in the end mark. Rows without a pair_id form
-    a pair of their own; an empty table gives no rows; other columns are ignored. All turns of a pair are shuffled once.
+    a pair of their own; an empty table gives no rows; other columns are ignored; texts of any length are kept whole. All turns of a pair are
+    shuffled once and meet in one task, as they make one row.
     """
-    t = turns.select("pair_id", "is_chosen", "turn", F.coalesce("role", F.lit("unknown")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    # Shuffled before it is rendered: texts go once.
+    t = turns.select("pair_id", "is_chosen", "turn", "role", "text").repartition("pair_id")
+    t = t.select("pair_id", "is_chosen", "turn", F.coalesce("role", F.lit("unknown")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     head = F.concat(F.lit(OPEN), F.col("role"), F.lit(MIDDLE))
     t = t.withColumn("rendered", F.concat(head, "text", F.lit(CLOSE))).withColumn("head", F.char_length(head)).withColumn("size", F.char_length("rendered"))
     order = W.partitionBy("pair_id", "is_chosen").orderBy("turn", "role", "text")
-    t = t.repartition("pair_id").withColumn("at", F.sum("size").over(order.rowsBetween(W.unboundedPreceding, 0)) - F.col("size")).withColumn("n", F.row_number().over(order))
+    t = t.withColumn("at", F.sum("size").over(order.rowsBetween(W.unboundedPreceding, 0)) - F.col("size")).withColumn("n", F.row_number().over(order))
     turn = F.struct("n", "role", "text", "at", "head", "size", "rendered")
     g = t.groupBy("pair_id").agg(*(F.sort_array(F.collect_list(F.when(F.col("is_chosen") == side, turn))).alias(name) for side, name in ((True, "c"), (False, "r"))))
     # Spark pads the shorter side with nulls, which end the common part.
@@ -74,18 +79,18 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 SQL = f"""
 with t as (
-  select conv_id // 2 as pair_id, conv_id % 2 = 0 as is_chosen, turn, coalesce(role, 'unknown') as role, coalesce(text, '') as text,
-         '{OPEN}' || coalesce(role, 'unknown') || '{OPEN[::-1]}' || chr(10) as head from conversations where conv_id is not null),
+  select conv_id // 2 as pair_id, coalesce(conv_id % 2 = 0, true) as is_chosen, turn, coalesce(role, 'unknown') as role, coalesce(text, '') as text,
+         '{OPEN}' || coalesce(role, 'unknown') || '{OPEN[::-1]}' || chr(10) as head from conversations),
 o as (select *, head || text || '<|end|>' || chr(10) as rendered, row_number() over w as n from t
       window w as (partition by pair_id, is_chosen order by turn nulls first, role, text)),
 j as (select coalesce(c.pair_id, r.pair_id) as pair_id, coalesce(c.n, r.n) as n,
              coalesce(c.role = r.role and c.text = r.text, false) as same
       from (select * from o where is_chosen) c full join (select * from o where not is_chosen) r
-      on c.pair_id = r.pair_id and c.n = r.n),
+      on c.pair_id is not distinct from r.pair_id and c.n = r.n),
 k as (select pair_id, coalesce(min(n) filter (where not same) - 1, max(n)) as k, min(n) filter (where not same) is null as all_same
       from j group by pair_id),
 x as (select o.*, k, all_same, sum(length(rendered)) filter (where n > k) over (partition by o.pair_id, is_chosen order by n) - length(rendered) as off
-      from o join k on o.pair_id = k.pair_id),
+      from o join k on o.pair_id is not distinct from k.pair_id),
 y as (select *, case when role = '{TRAINED_ROLE}' and n > k then (off + length(head)) || ':' || (off + length(rendered)) end as span from x)
 select pair_id, max(k) as n_prompt_turns,
        sha256(coalesce(string_agg(rendered, '' order by n) filter (where is_chosen and n <= k), '')) as prompt_sha256,
