@@ -33,6 +33,14 @@ def maybe_broadcast(df: DataFrame, rows: int, bound: int = BROADCAST_ROWS) -> Da
     return F.broadcast(df) if rows <= bound else df
 
 
+def unused(names: list[str], wanted: str) -> str:
+    """A column name like the one wanted that no column has, whatever its case."""
+    taken = {n.lower() for n in names}
+    while wanted.lower() in taken:
+        wanted = f"_{wanted}"
+    return wanted
+
+
 def ascii_lower(c: Column) -> Column:
     """Lower-case A-Z only. Plain `lower` is the fast path where the text is pure ASCII."""
     upper = "".join(map(chr, range(65, 91)))

@@ -13,7 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, cut, maybe_broadcast, table
+from .common import ascii_lower, cut, maybe_broadcast, table, unused
 
 SPAN = 10
 GRAM = 5
@@ -115,9 +115,10 @@ def report(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """`docs` without contaminated rows; columns unchanged."""
+    key = unused(docs.columns, "_bad")
     _, spans = hits(docs, benchmark)
-    bad = cut(spans.select(F.col("doc_id").alias("_bad")).distinct())
-    return docs.join(maybe_broadcast(bad, bad.count()), docs["doc_id"].eqNullSafe(F.col("_bad")), "left_anti")
+    bad = cut(spans.select(F.col("doc_id").alias(key)).distinct())
+    return docs.join(maybe_broadcast(bad, bad.count()), F.col("doc_id").eqNullSafe(F.col(key)), "left_anti")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

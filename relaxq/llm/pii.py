@@ -25,7 +25,7 @@ from pyspark.sql.types import StructType
 
 from relaxq.session import ship
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel
+from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel, unused
 
 # The order of kinds and the patterns of their parts.
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -49,8 +49,8 @@ PREFIXES = (4, 2)
 FREQUENT = 0.001
 #: Frequent terms that may be broadcast; beyond, all terms are shuffled.
 HELD_TERMS = 400_000
-#: Texts with disclosing terms that may be broadcast with them.
-TOLD_TEXTS = 50_000
+#: Disclosing terms of all texts together that may be broadcast (some 20 bytes each).
+TOLD_TERMS = 500_000
 #: Terms that a task counts before it passes the counts on.
 COUNTED_AT_ONCE = 200_000
 
@@ -262,6 +262,10 @@ def told_texts(docs: DataFrame, scanned: DataFrame, text_col: str = "text", **op
     return cut(d.texts.join(d.terms, "cls").groupBy("text_hash").agg(F.collect_set("term").alias("told")))
 
 
+def _n_told(told: DataFrame) -> int:
+    return told.agg(F.sum(F.size("told"))).first()[0] or 0
+
+
 def term_spans(text: str, spans: list[tuple[str, int, int]], told: Collection[str]) -> list[dict]:
     """Where disclosing terms stand, and the most specific ancestor that discloses nothing (none: to be removed)."""
     told, actions, out = frozenset(told), {}, []
@@ -282,7 +286,7 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opti
     scanned = scan(docs, id_col, text_col)
     told = told_texts(docs, scanned, text_col, **options)
     plain = scanned.where(F.size("entities") == 0).select(F.col(id_col), F.col("spans").alias("base"), F.lit(None).cast(f"array<{_ACTION}>").alias("terms"))
-    some = scanned.where(F.size("entities") > 0).join(maybe_broadcast(told, told.count(), TOLD_TEXTS), "text_hash", "left")
+    some = scanned.where(F.size("entities") > 0).join(maybe_broadcast(told, _n_told(told), TOLD_TERMS), "text_hash", "left")
     id_type = dict(scanned.dtypes)[id_col]
     full = f"{id_col} {id_type}, base array<{_SPAN}>, terms array<{_ACTION}>"
     target = to_arrow_schema(StructType.fromDDL(full))
@@ -316,9 +320,12 @@ def sanitise(docs: DataFrame, **options) -> DataFrame:
     rows, rows without id and further columns pass through; an empty table stays empty.
     """
     ship(docs.sparkSession)
-    told = told_texts(docs, scan(docs), **options).withColumnsRenamed({"text_hash": "_hash", "told": "_told"})
+    told = told_texts(docs, scan(docs), **options)
+    n_told = _n_told(told)
+    key, extra = (unused(docs.columns, c) for c in ("_hash", "_told"))
+    told = told.select(F.col("text_hash").alias(key), F.col("told").alias(extra))
     may = F.coalesce(F.col("text").rlike(MAY_HOLD), F.lit(False))
-    wide = docs.where(may).join(maybe_broadcast(told, told.count(), TOLD_TEXTS), F.xxhash64(F.col("text").cast("string")) == F.col("_hash"), "left").select(*(docs[c] for c in docs.columns), "_told")
+    wide = docs.where(may).join(maybe_broadcast(told, n_told, TOLD_TERMS), F.xxhash64(F.col("text").cast("string")) == F.col(key), "left").select(*docs.columns, extra)
     names = docs.columns
     at = names.index("text")
 

@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel
+from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel, unused
 from .components import components
 
 SEED = 42
@@ -65,12 +65,15 @@ def _probes(filed: DataFrame) -> DataFrame:
 def links(fps: DataFrame, bucket_pairs: int = BUCKET_PAIRS) -> DataFrame:
     """(u, v) node pairs of distinct fingerprints (node, fp) that join everything within RADIUS bits.
 
-    Half values with at most `bucket_pairs` entries yield their verified pairs. Fuller ones would make pairs with the
-    square of their size, so there each entry and each prober names its near neighbours in the other half
+    Half values with at most `bucket_pairs` entries yield their verified pairs; with over a quarter as many, only if none of the values one bit
+    away is fuller, as all of that one's members probe here. Otherwise pairs would grow with the square of a value's size, so there each entry and each prober names its near neighbours in the other half
     and all that name a value in common are tied to one of them: rows in proportion to the entries, same components.
     """
     filed = cut(_filed(fps))
-    hot = cut(filed.groupBy("seg", "half").count().where(F.col("count") > bucket_pairs).select("seg", "half"))
+    full = cut(filed.groupBy("seg", "half").count().where(F.col("count") > bucket_pairs / 4))
+    fuller = full.where(F.col("count") > bucket_pairs).select("seg", "half")
+    probed = fuller.where(F.bit_count("half") % 2 == 0).select("seg", F.explode(F.array(*(F.col("half").bitwiseXOR(F.lit(1 << i)) for i in range(32)))).alias("half"))
+    hot = cut(fuller.unionByName(full.select("seg", "half").join(probed.distinct(), ["seg", "half"], "left_semi")).distinct())
     n_hot = hot.count()
     probes = _probes(filed)
     entries = filed
@@ -146,8 +149,9 @@ def keep_one(docs: DataFrame) -> DataFrame:
 
     Rows that repeat the kept id, and rows without id, stay.
     """
-    gone = cut(near_duplicates(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
-    return docs.join(maybe_broadcast(gone, gone.count()), docs["doc_id"] == F.col("_gone"), "left_anti")
+    key = unused(docs.columns, "_gone")
+    gone = cut(near_duplicates(docs).where("doc_id <> component_id").select(F.col("doc_id").alias(key)).distinct())
+    return docs.join(maybe_broadcast(gone, gone.count()), F.col("doc_id") == F.col(key), "left_anti")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
