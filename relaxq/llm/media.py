@@ -173,7 +173,8 @@ def _area(x: np.ndarray, side: int) -> np.ndarray:
 
 
 def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_bytes, media): each whole text as a PNG in a binary column. Null is stored as empty."""
+    """(doc_id, n_bytes, media): each whole text, however long, as a PNG in a binary column. Null is stored as empty; repeated rows stay
+    and are stored alike; an empty table gives no rows; other columns are ignored, whatever their names."""
     ship(docs.sparkSession)
     schema = pa.schema([(id_col, pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary())])
 
@@ -194,11 +195,12 @@ def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 def features(stored: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
     """What the stored bytes say when read back: size and digests of payload and file, and the cosine hash.
 
-    A null or broken image gives null payload columns and its reason in `error`; it never stops the job.
+    A null or broken image gives null payload columns and its reason in `error`; it never stops the job. Repeated rows stay, an empty
+    table gives no rows. `n_bytes` as `store` made it (a long) is carried along; any other column, of that name too, is ignored.
     """
     ship(stored.sparkSession)
     names = [(id_col, pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string()), ("error", pa.string()), ("n_bytes", pa.int64())]
-    keep_size = "n_bytes" in stored.columns
+    keep_size = dict(stored.dtypes).get("n_bytes") == "bigint"
     schema = pa.schema(names if keep_size else names[:-1])
 
     def row(media: bytes | None) -> tuple:

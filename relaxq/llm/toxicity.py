@@ -150,7 +150,8 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, Column], sam
     """Fit a chain on at most about `sample` labelled rows, taken by the hash of their id.
 
     `categories` maps names, in chain order, to 0/1 columns over `labels` (doc_id and label columns). Rows with a null id or label
-    are left out. What reaches the driver is the feature hashes of the sampled rows, so its size is bounded by
+    are left out; of labels that repeat an id the greatest counts; null texts are empty; repeated documents count as often, and alike texts stay in one fold;
+    without labelled rows the chain rejects nothing; other columns are ignored. What reaches the driver is the feature hashes of the sampled rows, so its size is bounded by
     `sample`; statistics that are applied to all rows come from there alone.
     """
     ship(docs.sparkSession)
@@ -221,7 +222,11 @@ def given_categories() -> dict[str, Column]:
 
 
 def keep_clean(docs: DataFrame, chain: Chain) -> DataFrame:
-    """`docs` without rejected rows; columns and types unchanged. The filter runs where the rows are read, without a join."""
+    """`docs` without rejected rows; columns and types unchanged. The filter runs where the rows are read, without a join.
+
+    Null and empty texts get the constants of the models, so they stay unless these alone reject; very long texts are read whole; repeated rows
+    share their fate; an empty table stays empty; other columns pass through, whatever their names, and `text` may be of any type that casts to string.
+    """
     ship(docs.sparkSession)
     schema = docs.schema
     at = docs.columns.index("text")
@@ -232,7 +237,7 @@ def keep_clean(docs: DataFrame, chain: Chain) -> DataFrame:
             for start in range(0, batch.num_rows, 256):
                 part = batch.slice(start, 256)
                 keep = []
-                for text in part.column(at).to_pylist():
+                for text in part.column(at).cast(pa.string()).to_pylist():
                     present = sorted(place[h] for h in hashes.of_text(text) if h in place)
                     keep.append(chain.probabilities(present)[-1] < chain.threshold)
                 yield part.filter(pa.array(keep, pa.bool_()))
