@@ -8,8 +8,6 @@ is a contamination. Items of fewer than 10 words are one gram as a whole, for wh
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,21 +27,29 @@ def words(text: Column) -> Column:
     return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), BETWEEN_WORDS), "")
 
 
-def _exploded(df: DataFrame, gram: int, window: int, mark: bool, *carry: str) -> DataFrame:
-    """A row (h, pos) for each kept gram, beside the columns carried; with `mark` one more row a text, at h 0."""
+def _exploded(df: DataFrame, shapes: list[tuple[int, int]], mark: bool, *carry: str) -> DataFrame:
+    """A row (h, pos) for each kept gram of every shape (words, window), beside the columns carried; with `mark` one more row a text, at h 0."""
+
+    def whole(gram: int) -> Column:
+        """Grams of whole short items, hashed apart from those of long ones."""
+        return F.transform("w", lambda a, i: F.shiftleft(F.xxhash64(a, *(F.get("w", i + j) for j in range(1, gram)), F.lit(gram)), 31).bitwiseOR(i.cast("bigint")))
+
+    # Stepwise: the windows of the first shape look at its packed grams by name.
+    gram, window = shapes[0]
     df = df.select(*carry, "w", F.transform("w", lambda a, i: F.shiftleft(F.xxhash64(a, *(F.get("w", i + j) for j in range(1, gram))), 31).bitwiseOR(i.cast("bigint"))).alias("packed"))
-    kept = F.col("packed") if window == 1 else F.transform("packed", lambda a, i: F.least(a, *(F.get("packed", i + j) for j in range(1, window))))
-    df = df.select(*carry, "w", (F.array_append(kept, F.lit(_MARK).cast("bigint")) if mark else kept).alias("kept"))
+    first = F.transform("packed", lambda a, i: F.least(a, *(F.get("packed", i + j) for j in range(1, window))))
+    every = [first, *(whole(g) for g, _ in shapes[1:]), *([F.array(F.lit(_MARK).cast("bigint"))] if mark else [])]
+    df = df.select(*carry, "w", (F.concat(*every) if len(every) > 1 else first).alias("kept"))
     # The inner form would have Spark test the array's size below the projections, with all of its lambdas written out.
     df = df.select(*carry, "w", F.explode_outer("kept").alias("key")).where("key is not null")
     return df.select(*carry, "w", F.shiftright("key", 31).alias("h"), F.col("key").bitwiseAND(F.lit(_MARK)).cast("int").alias("pos"))
 
 
-def _context(w: Column, pos: Column, gram: int, beyond: int) -> Column:
+def _context(w: Column, pos: Column, gram: Column, beyond: Column) -> Column:
     return F.transform(F.sequence(pos - beyond, pos + (gram + beyond - 1)), lambda i: F.get(w, i))
 
 
-def _spans(df: DataFrame, gram: int, beyond: int, need: int) -> DataFrame:
+def _spans(df: DataFrame) -> DataFrame:
     """Extend hits over the equal words around them; keep runs of `need` words, as [first, last) word positions."""
     eq = df.withColumn("eq", F.zip_with("ctx", "item_ctx", lambda a, b: F.coalesce(a == b, F.lit(False))))
 
@@ -51,49 +57,55 @@ def _spans(df: DataFrame, gram: int, beyond: int, need: int) -> DataFrame:
         at = F.array_position(c, False)
         return F.when(at == 0, F.size(c)).otherwise(at.cast("int") - 1)
 
-    if beyond:
-        eq = eq.withColumn("before", run(F.reverse(F.slice("eq", 1, beyond)))).withColumn("after", run(F.slice("eq", beyond + gram + 1, beyond)))
-    else:
-        eq = eq.withColumns({"before": F.lit(0), "after": F.lit(0)})
-    whole = F.forall(F.slice("eq", beyond + 1, gram), lambda x: x)
-    return eq.where(whole & (F.col("before") + gram + F.col("after") >= need)).select("doc_id", "item_id", (F.col("pos") - F.col("before")).alias("first"), (F.col("pos") + gram + F.col("after")).alias("last"))
+    eq = eq.withColumn("before", run(F.reverse(F.slice("eq", F.lit(1), F.col("beyond"))))).withColumn("after", run(F.slice("eq", F.col("beyond") + F.col("gram") + 1, F.col("beyond"))))
+    whole = F.forall(F.slice("eq", F.col("beyond") + 1, F.col("gram")), lambda x: x)
+    return eq.where(whole & (F.col("before") + F.col("gram") + F.col("after") >= F.col("need"))).select("doc_id", "item_id", (F.col("pos") - F.col("before")).alias("first"), (F.col("pos") + F.col("gram") + F.col("after")).alias("last"))
+
+
+def _item_grams(items: DataFrame, short: list[int]) -> DataFrame:
+    """(h, item_id, gram, beyond, need, item_ctx): kept grams of long items, and short items as one gram each."""
+    out = None
+    for words_, of in ((SPAN, items.where(F.size("w") >= SPAN)), *((n, items.where(F.size("w") == n)) for n in short)):
+        gram, beyond = (GRAM, SPAN - GRAM) if words_ == SPAN else (words_, 0)
+        shape = [F.lit(x).alias(n) for n, x in (("gram", gram), ("beyond", beyond), ("need", words_))]
+        if words_ == SPAN:
+            rows = _exploded(of, [(GRAM, SPAN - GRAM + 1)], False, "item_id")
+        else:
+            rows = of.select("item_id", "w", F.shiftright(F.shiftleft(F.xxhash64(*(F.get("w", F.lit(j)) for j in range(words_)), F.lit(words_)), 31), 31).alias("h"), F.lit(0).alias("pos"))
+        rows = rows.select("h", "item_id", *shape, _context(F.col("w"), F.col("pos"), F.lit(gram), F.lit(beyond)).alias("item_ctx"))
+        out = rows if out is None else out.unionByName(rows)
+    return out.distinct()
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", broadcast_grams: int = BROADCAST_GRAMS) -> tuple[DataFrame, DataFrame]:
     """(counts, spans): counts has (doc_id, n_words) for each row of `docs`, spans has (doc_id, item_id, first, last).
 
     Kept grams of the benchmark are counted first. Up to `broadcast_grams` they are broadcast and documents need no
-    shuffle at all; beyond, grams are shuffled without texts and only the hits go back for their words.
+    shuffle at all; beyond, grams are shuffled without texts and only the hits go back for their words. Texts are read once, whatever
+    the lengths of the items.
     """
     d = docs.select(F.col(id_col).alias("doc_id"), words(F.col(text_col)).alias("w"))
     items = cut(benchmark.select(F.col(item_col).alias("item_id"), words(F.col(item_text)).alias("w")).where(F.size("w") > 0))
-    short = [r[0] for r in items.where(F.size("w") < SPAN).select(F.size("w").alias("n")).distinct().collect()]  # nine at most
-    plans = [(GRAM, SPAN - GRAM + 1, SPAN - GRAM, SPAN, items.where(F.size("w") >= SPAN))]
-    plans += [(n, 1, 0, n, items.where(F.size("w") == n)) for n in sorted(short)]
-    counts, spans = [], []
-    for k, (gram, window, beyond, need, of) in enumerate(plans):
-        grams = _exploded(of, gram, window, False, "item_id").select("h", "item_id", _context(F.col("w"), F.col("pos"), gram, beyond).alias("item_ctx")).distinct()
-        grams = cut(grams.unionByName(grams.sparkSession.range(1 if k == 0 else 0).select(F.lit(0).cast("bigint").alias("h"), F.lit(None).cast(grams.schema["item_id"].dataType).alias("item_id"), F.lit(None).cast("array<string>").alias("item_ctx"))))
-        small = grams.count() <= broadcast_grams
-        if small:
-            rows = _exploded(d.withColumn("n_words", F.size("w").cast("bigint")), gram, window, k == 0, "doc_id", "n_words")
-            met = rows.join(F.broadcast(grams), "h").where(f"(item_ctx is not null and pos < {_MARK})" + (f" or (item_ctx is null and pos = {_MARK})" if k == 0 else ""))
-            met = met.select("doc_id", "n_words", "item_id", "pos", "item_ctx", F.when(F.col("item_ctx").isNotNull(), _context(F.col("w"), F.col("pos"), gram, beyond)).alias("ctx"))
-            found = _spans(met, gram, beyond, need)
-            if k == 0:
-                # One pass over the texts gives both: the rows of markers and the verified spans of long items.
-                both = cut(met.select("doc_id", "n_words", "item_id", "pos", F.when(F.col("item_ctx").isNotNull(), F.struct("ctx", "item_ctx")).alias("c")))
-                counts.append(both.where("c is null").select("doc_id", "n_words"))
-                found = _spans(both.where("c is not null").select("doc_id", "item_id", "pos", "c.ctx", "c.item_ctx"), gram, beyond, need)
-        else:
-            rows = _exploded(d, gram, window, False, "doc_id").select("doc_id", "h", "pos").distinct()
-            met = rows.join(grams.where("item_ctx is not null"), "h")
-            met = met.join(d, met["doc_id"].eqNullSafe(d["doc_id"])).select(met["doc_id"], "item_id", "pos", "item_ctx", _context(F.col("w"), F.col("pos"), gram, beyond).alias("ctx"))
-            found = _spans(met, gram, beyond, need)
-            if k == 0:
-                counts.append(d.select("doc_id", F.size("w").cast("bigint").alias("n_words")))
-        spans.append(found)
-    return counts[0], cut(reduce(DataFrame.unionByName, spans).distinct())
+    short = sorted(r[0] for r in items.where(F.size("w") < SPAN).select(F.size("w").alias("n")).distinct().collect())  # nine at most
+    shapes = [(GRAM, SPAN - GRAM + 1), *((n, 1) for n in short)]
+    grams = _item_grams(items, short)
+    none = {f.name: F.lit(None).cast(f.dataType).alias(f.name) for f in grams.schema.fields} | {"h": F.lit(0).cast("bigint").alias("h")}
+    grams = cut(grams.unionByName(grams.sparkSession.range(1).select(*none.values())))  # and what the marks of texts meet
+    words_at = _context(F.col("w"), F.col("pos"), F.col("gram"), F.col("beyond"))
+    found = ["doc_id", "item_id", "pos", "gram", "beyond", "need"]
+    if grams.count() <= broadcast_grams:
+        rows = _exploded(d.withColumn("n_words", F.size("w").cast("bigint")), shapes, True, "doc_id", "n_words")
+        met = rows.join(F.broadcast(grams), "h").where(f"(item_ctx is not null and pos < {_MARK}) or (item_ctx is null and pos = {_MARK})")
+        met = met.select(*found, "n_words", F.when(F.col("item_ctx").isNotNull(), F.struct(words_at.alias("ctx"), "item_ctx")).alias("c"))
+        both = cut(met)  # one pass over the texts gives both: the rows of marks, and hits with their words
+        counts = both.where("c is null").select("doc_id", "n_words")
+        spans = _spans(both.where("c is not null").select(*found, "c.ctx", "c.item_ctx"))
+    else:
+        rows = _exploded(d, shapes, False, "doc_id").select("doc_id", "h", "pos").distinct()
+        met = rows.join(grams.where("item_ctx is not null"), "h")
+        met = met.join(d, met["doc_id"].eqNullSafe(d["doc_id"])).select(met["doc_id"], *found[1:], "item_ctx", words_at.alias("ctx"))
+        counts, spans = d.select("doc_id", F.size("w").cast("bigint").alias("n_words")), _spans(met)
+    return counts, cut(spans.distinct())
 
 
 def report(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
