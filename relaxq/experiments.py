@@ -51,7 +51,7 @@ for _data in ("natural", *SPREADS):
         _curve(f"size_{_data}_{_name}", _sizes, _how, twin.skyline_sql)
         _curve(
             f"topk_size_{_data}_{_name}",
-            _sizes,
+            _sizes if _data == "natural" else {n: _sizes[n] for n in (w.SIZES[0], w.SIZES[-1])},
             lambda q, s=_name, x=_weights: topk.ranked_skyline(q, x, 10, s),
             lambda q, x=_weights: twin.ranked_sql(q, x, 10),
         )
