@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import DataFrame
 
 from ..query import RelaxQuery
@@ -20,11 +18,6 @@ HARD = {
 }
 
 
-def expected_answers(pairs: float, dims: int) -> float:
-    """Published estimate of the skyline's size for independent data."""
-    return 1.0 if dims < 2 or pairs < 2 else math.log(pairs) ** (dims - 1) / math.factorial(dims - 1)
-
-
 def choose(q: RelaxQuery) -> str:
     """Loose joins need block bounds; small per-side dimensions prune well by key in SQL windows; else fuse."""
     if q.loose_joins:
