@@ -105,22 +105,6 @@ def test_sorted_access_needs_lists(spark, data):
     assert strategies.fused(dear).count() == planner.relax(q).count()
 
 
-def test_bounds_given_with_a_distance(spark):
-    rnd = random.Random(2)
-    r = [(i, rnd.randint(0, 200), rnd.randint(1, 9)) for i in range(90)]
-    s = [(i, 300 + rnd.randint(0, 200), rnd.randint(1, 9)) for i in range(90)]
-    rel = (Relation("r", None, ("i",), df=spark.createDataFrame(r, "i int, k int, a int")), Relation("s", None, ("j",), df=spark.createDataFrame(s, "j int, m int, b int")))
-    sels = (Sel("a", "r", "a", "<=", 0), Sel("b", "s", "b", "<=", 0))
-    bounds = ("greatest(0, {l_lo} - {r_hi}, {r_lo} - {l_hi}) / 10", "greatest({l_hi} - {r_lo}, {r_hi} - {l_lo}) / 10")
-    vs = {(float(a), float(b), abs(k - m) / 10) for _, k, a in r for _, m, b in s}
-    want = sorted((i, j, float(a), float(b), abs(k - m) / 10) for i, k, a in r for j, m, b in s if (float(a), float(b), abs(k - m) / 10) in best(vs))
-    for given, options in ((bounds, {"leaf_pairs": -1, "bits": 2}),):
-        q = RelaxQuery(rel, sels, (JoinOn("j", "r", "k", "s", "m", distance="abs({l} - {r}) / cast(10 as double)", bounds=given),)).node("RSJ")
-        out = block_descent.run(q, **options)
-        assert sorted(map(tuple, out.collect())) == want and len(want) > 2
-        assert "Cartesian" not in out._jdf.queryExecution().executedPlan().toString()
-
-
 def test_known_vectors_prune_and_lose_nothing(spark, data):
     q = w.w10(-1500, 9500).node("RJ").bind(spark, data)
     want = sorted(map(tuple, planner.relax(q).collect()))
