@@ -13,15 +13,20 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.query import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from relaxq.session import shared_dir, ship
+from relaxq.storage import cut
 
 from ..operators.grouped import grouped_skyline, undominated_in_groups
-from ..operators.skyline import Window, local_skyline, merge, sort_filter, witnesses
+from ..operators.skyline import Window, local_skyline, merge, witnesses
+
+#: Cells of time up to which their sessions are broadcast to the rows.
+SPANS_BROADCAST = 500_000
 
 
 def tumbling(ts: str, width: str, slide: str | None = None) -> Column:
@@ -38,22 +43,26 @@ def window_skyline(df: DataFrame, window: Column, dims: list[str]) -> DataFrame:
 
 
 def session_skyline(df: DataFrame, ts: str, gap: str, dims: list[str]) -> DataFrame:
-    """(start, end, dims) of each session's distinct skyline vectors. Sessions aren't known before they are merged, so their
-    distinct vectors are aggregated, pre-combined by task, and reduced by the window kernel."""
-    ship(df.sparkSession)
-    per = df.groupBy(F.session_window(ts, gap).alias("w")).agg(F.collect_set(F.struct(*dims)).alias("v"))
-    per = per.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "v")
-    schema = T.StructType([*per.schema.fields[:2], *(T.StructField(d, T.DoubleType()) for d in dims)])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(batch.num_rows):
-                rows = batch.column(2)[i].values
-                best = sort_filter(np.column_stack([rows.field(d).to_numpy(zero_copy_only=False) for d in dims]))
-                ends = [pa.array([batch.column(c)[i].as_py()] * len(best), batch.schema.field(c).type) for c in (0, 1)]
-                yield pa.RecordBatch.from_arrays([*ends, *(pa.array(best[:, k], pa.float64()) for k in range(len(dims)))], names=schema.names)
+    """(start, end, dims) of each session's distinct skyline vectors; a row that comes `gap` or more after all before it opens a session.
 
-    return per.mapInArrow(run, schema)
+    Rows of one cell of time as wide as the gap are in one session, so sessions are found from the first and last row of each cell: one
+    ordered pass over as many rows as the time has cells. A session is then a group like any other, hot ones included; rows are first
+    reduced by session where they are read.
+    """
+    zero = "timestamp_ntz'1970-01-01'" if dict(df.dtypes)[ts] == "timestamp_ntz" else "timestamp'1970-01-01'"
+    step = F.expr(f"interval {gap}")
+    width = df.sparkSession.range(1).select(F.expr(f"timestampdiff(microsecond, {zero}, {zero} + interval {gap})")).first()[0]
+    at = F.expr(f"timestampdiff(microsecond, {zero}, {ts})")
+    rows = df.where(F.col(ts).isNotNull()).select((at - F.pmod(at, F.lit(width))).alias("_cell"), F.col(ts).alias("_ts"), *dims)
+    cells = rows.groupBy("_cell").agg(F.min("_ts").alias("_first"), F.max("_ts").alias("_last"))
+    order = W.orderBy("_cell")
+    opens = F.when(F.col("_first") < F.lag("_last").over(order) + step, 0).otherwise(1)
+    numbered = cells.withColumn("_opens", opens).withColumn("_session", F.sum("_opens").over(order))
+    whole = W.partitionBy("_session")
+    spans = cut(numbered.select("_cell", F.min("_first").over(whole).alias("start"), (F.max("_last").over(whole) + step).alias("end")))
+    n = spans.count()
+    found = rows.join(F.broadcast(spans) if n <= SPANS_BROADCAST else spans, "_cell").select("start", "end", *dims).dropna(subset=dims)
+    return grouped_skyline(_combined(found, ["start", "end"], dims), ["start", "end"], dims)
 
 
 def _combined(df: DataFrame, keys: list[str], dims: list[str]) -> DataFrame:
