@@ -3,7 +3,10 @@
 import numpy as np
 import pytest
 
+from relaxq.baselines import cross_skyline
 from relaxq.operators import skyline as sk
+from relaxq.plans import block_descent
+from relaxq.query import JoinOn, Relation, RelaxQuery, Sel
 
 
 def plain(rows, others):
@@ -59,3 +62,15 @@ def test_merge_reduces_slices_before_they_test_each_other(spark, monkeypatch):
     assert got == want
     blocks = next(x for x in stored if "place" in x.columns)
     assert len(want) <= blocks.count() < 3 * len(want) < 6000
+
+
+def test_tuples_of_small_sides_are_dealt_to_tasks(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    sides = [spark.createDataFrame([(i, int(rng.integers(0, 3)), float(rng.integers(-50, 50))) for i in range(n)], "id int, nation int, bal double").coalesce(1) for n in (300, 90)]
+    rels = tuple(Relation(a, None, ("id",), df=x) for a, x in zip("cs", sides, strict=True))
+    sels = (Sel("cbal", "c", "bal", "<=", -60), Sel("sbal", "s", "bal", ">=", 60))
+    q = RelaxQuery(rels, sels, (JoinOn("rich", "c", "bal", "s", "bal", ">="), JoinOn("nation", "c", "nation", "s", "nation"))).relax("cbal", "sbal", "rich")
+    asked, search = [], block_descent._undominated
+    monkeypatch.setattr(block_descent, "_undominated", lambda df, cols, against: asked.append(df.rdd.getNumPartitions()) or search(df, cols, against))
+    got = sorted(map(tuple, block_descent.run(q).collect()))
+    assert asked[-1] > 1 and got == sorted(map(tuple, cross_skyline(q).collect())) and len(got) > 1000
