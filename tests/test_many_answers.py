@@ -51,6 +51,14 @@ def test_many_answers_are_not_compared_pair_by_pair(monkeypatch):
     assert len(window.rows) == len(want) and {tuple(r) for r in window.rows} == {tuple(r) for r in sk.sort_filter(v)} == want
 
 
+def test_a_window_goes_on_from_given_rows():
+    window = sk.Window(2)
+    window.rows = np.array([[1.0, 3.0], [3.0, 1.0]])
+    window.front = sk.witnesses(window.rows)
+    window.update(np.array([[0.5, 2.0], [4.0, 4.0]]))
+    assert {tuple(r) for r in window.rows} == {(0.5, 2.0), (3.0, 1.0)} and window.tally[0] > 4
+
+
 def test_merge_reduces_slices_before_they_test_each_other(spark, monkeypatch):
     cols = [f"rx_{k}" for k in "abcd"]
     v = opposed(6000, 4)
