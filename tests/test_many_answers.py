@@ -3,6 +3,8 @@
 import numpy as np
 import pytest
 
+from relaxq import experiments, measures
+from relaxq import workloads as w
 from relaxq.baselines import cross_skyline
 from relaxq.operators import skyline as sk
 from relaxq.plans import block_descent
@@ -82,3 +84,51 @@ def test_tuples_of_small_sides_are_dealt_to_tasks(spark, monkeypatch):
     monkeypatch.setattr(block_descent, "_undominated", lambda df, cols, against: asked.append(df.rdd.getNumPartitions()) or search(df, cols, against))
     got = sorted(map(tuple, block_descent.run(q).collect()))
     assert asked[-1] > 1 and got == sorted(map(tuple, cross_skyline(q).collect())) and len(got) > 1000
+
+
+@pytest.mark.parametrize("dims", [1, 3, 6])
+def test_a_sieve_strikes_what_its_vectors_dominate(dims):
+    few, rows = opposed(900, dims), opposed(5000, dims, seed=2)
+    rows[:50] = few[:50]
+    assert (sk.Sieve(few, 8).beaten(rows) == plain(rows, few)).all()
+    assert not sk.Sieve(few[:0]).beaten(rows).any() and sk.Sieve(few[:1]).beaten(rows[:0]).size == 0
+    best = {tuple(x) for x in few[~plain(few, few)]}
+    assert {tuple(x) for x in sk.known_best(few)} == best
+    tallied = sk.Tallied(dims, 1500)
+    for at in range(0, len(rows), 700):
+        tallied.add(rows[at : at + 700])
+        tallied.add(rows[at : at + 100])
+    tallied.gather()
+    again = np.concatenate([rows, *(rows[at : at + 100] for at in range(0, len(rows), 700))])
+    want = {tuple(x): int((again == x).all(axis=1).sum()) for x in rows[~plain(rows, rows)]}
+    assert {tuple(x): n for x, n in zip(tallied.v, tallied.n)} == want
+
+
+@pytest.mark.parametrize("tuples", [150, 10**9])
+def test_settings_are_counted_in_one_join(spark, monkeypatch, tuples):
+    rnd = np.random.default_rng(8)
+    nan, rows = float("nan"), {}
+    for a, n in (("x", 400), ("y", 1600)):
+        v = opposed(n, 3, seed=n).round(2)
+        rows[a] = [(int(rnd.integers(0, 300)), *(None if u < 0.05 else nan if u < 0.1 else float(z) for z, u in zip(r, rnd.random(3)))) for r in v]
+    dfs = {a: spark.createDataFrame(r, f"k_{a} int, {a}1 double, {a}2 double, {a}3 double").repartition(3) for a, r in rows.items()}
+    rels = tuple(Relation(a, None, (f"k_{a}",), df=df) for a, df in dfs.items())
+    sels = {c: Sel(c, c[0], c, "=", 0.0) for c in ("y2", "x1", "y1", "x2", "x3", "y3")}
+    join = (JoinOn("on", "x", "k_x", "y", "k_y"),)
+    settings = {n: RelaxQuery(rels, tuple(sels[c] for c in names.split()), join) for n, names in {2: "x1 y1", 3: "y2 x2 x1", 6: "y2 x1 y1 x2 x3 y3"}.items()}
+    want = {n: tuple(measures.answer_counts(q).first()) for n, q in settings.items()}
+    asked, sieve = [], measures.Sieve
+    monkeypatch.setattr(measures, "Sieve", lambda v: asked.append(len(v)) or sieve(v))
+    monkeypatch.setattr(measures, "answer_counts", None)
+    out = measures.counts_together(settings, tuples)
+    assert {r["setting"]: tuple(r)[:3] for r in out.collect()} == want and len(asked) == (3 if tuples == 150 else 0)
+    none = {n: RelaxQuery((rels[0], Relation("y", None, ("k_y",), df=dfs["y"])), q.sels, (JoinOn("on", "x", "k_x + 1000", "y", "k_y"),)) for n, q in settings.items()}
+    assert [tuple(r) for r in measures.counts_together({2: none[2]}).collect()] == [(0, 0, 0, 2)]
+
+
+def test_the_curves_of_counts_make_one_join(spark, data, monkeypatch):
+    joined, pairs = [], RelaxQuery.pairs
+    monkeypatch.setattr(RelaxQuery, "pairs", lambda q, *more: joined.append(q) or pairs(q, *more))
+    got = {r["setting"]: tuple(r)[:3] for r in experiments.QUERIES["measure_counts_anticorrelated_by_conditions"](spark, data).collect()}
+    assert len(joined) == 1
+    assert got == {n: tuple(measures.answer_counts(w.w2("anticorrelated", w.SPREAD[n]).bind(spark, data)).first()) for n in range(2, 7)}
