@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop_cut
+from .common import cut, drop_cut, shuffled
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -19,7 +19,7 @@ def _with_least(links: DataFrame) -> DataFrame:
     The minimum is combined on the map side; the join back may be skewed on a hub, which adaptive execution splits.
     """
     least = links.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-    return links.join(least, "u")
+    return links.join(shuffled(least), "u")
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, cut, maybe_broadcast, table, unused
+from .common import ascii_lower, cut, maybe_broadcast, shuffled, table, unused
 
 SPAN = 10
 GRAM = 5
@@ -102,8 +102,8 @@ def hits(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col
         spans = _spans(both.where("c is not null").select(*found, "c.ctx", "c.item_ctx"))
     else:
         rows = _exploded(d, shapes, False, "doc_id").select("doc_id", "h", "pos").distinct()
-        met = rows.join(grams.where("item_ctx is not null"), "h")
-        met = met.join(d, met["doc_id"].eqNullSafe(d["doc_id"])).select(met["doc_id"], *found[1:], "item_ctx", words_at.alias("ctx"))
+        met = rows.join(shuffled(grams.where("item_ctx is not null")), "h")
+        met = met.join(shuffled(d), met["doc_id"].eqNullSafe(d["doc_id"])).select(met["doc_id"], *found[1:], "item_ctx", words_at.alias("ctx"))
         counts, spans = d.select("doc_id", F.size("w").cast("bigint").alias("n_words")), _spans(met)
     return counts, cut(spans.distinct())
 

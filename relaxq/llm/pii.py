@@ -25,7 +25,7 @@ from pyspark.sql.types import StructType
 
 from relaxq.session import ship
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel, unused
+from .common import ASCII_LOWER, cut, maybe_broadcast, shuffled, table, text_kernel, unused
 
 # The order of kinds and the patterns of their parts.
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -224,7 +224,7 @@ def disclosed(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior
     met = cut(holding.select("text_hash", F.explode("entities").alias("entity")).groupBy("entity", "text_hash").agg(F.count("*").alias("n")))
     by_entity = cut(met.groupBy("entity").agg(F.sum("n").alias("n_entity"), F.count("*").alias("n_texts"), F.bit_xor(F.xxhash64(F.lit(1), "text_hash")).alias("cls")))
     n_all = float(scanned.count() or 1)
-    alone = met.join(by_entity.where("n_texts = 1").select("entity", "cls", "n_entity"), "entity").groupBy("text_hash").agg(F.max("cls").alias("cls"), F.max("n_entity").alias("n_entity"))
+    alone = met.join(shuffled(by_entity.where("n_texts = 1").select("entity", "cls", "n_entity")), "entity").groupBy("text_hash").agg(F.max("cls").alias("cls"), F.max("n_entity").alias("n_entity"))
     several = by_entity.where("n_texts > 1").select("entity", "cls", "n_entity", "n_texts")
     shared = cut(met.join(maybe_broadcast(several, several.count()), "entity").select("text_hash", "cls", "n_entity", "n_texts").distinct())
     counts = cut(document_counts(docs, text_col))
@@ -238,11 +238,11 @@ def disclosed(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior
 
     prune = possible if frequent.count() <= held_terms else (lambda df: df)
     texts = holding.groupBy("text_hash").agg(F.first("terms").alias("terms"), F.count("*").alias("copies"))  # copies meet where they lie
-    once = texts.join(alone, "text_hash").select("cls", "n_entity", F.explode("terms").alias("term"))
+    once = texts.join(shuffled(alone), "text_hash").select("cls", "n_entity", F.explode("terms").alias("term"))
     once = prune(once).select("cls", "term", F.col("n_entity").alias("n_joint"), "n_entity", F.lit(1).cast("bigint").alias("n_texts"))
     many = texts.join(maybe_broadcast(shared, shared.count()), "text_hash").select("cls", "n_entity", "n_texts", "copies", F.explode("terms").alias("term"))
     many = prune(many).groupBy("cls", "term").agg(F.sum("copies").alias("n_joint"), F.max("n_entity").alias("n_entity"), F.max("n_texts").alias("n_texts"))
-    both = once.unionByName(many).join(counts, "term")
+    both = once.unionByName(many).join(shuffled(counts), "term")
     information = F.log(F.lit(n_all) / F.col("n_entity"))
     rate = F.col("n_term") / F.lit(n_all)
     smoothed = (F.col("n_texts") * F.col("n_joint") / F.col("n_entity") + F.lit(prior) * rate) / (F.col("n_texts") + F.lit(prior))
@@ -253,13 +253,13 @@ def disclosed(docs: DataFrame, scanned: DataFrame, text_col: str = "text", prior
 def disclosures(docs: DataFrame, scanned: DataFrame, text_col: str = "text", **options) -> DataFrame:
     """(entity, term, share) of the terms and ancestors (`ab*`) that reveal at least the threshold of an entity."""
     d = disclosed(docs, scanned, text_col, **options)
-    return d.entities.join(d.terms, "cls").select("entity", "term", "share")
+    return d.entities.join(shuffled(d.terms), "cls").select("entity", "term", "share")
 
 
 def told_texts(docs: DataFrame, scanned: DataFrame, text_col: str = "text", **options) -> DataFrame:
     """(text_hash, told): for each text with disclosing terms, these and their disclosing ancestors."""
     d = disclosed(docs, scanned, text_col, **options)
-    return cut(d.texts.join(d.terms, "cls").groupBy("text_hash").agg(F.collect_set("term").alias("told")))
+    return cut(d.texts.join(shuffled(d.terms), "cls").groupBy("text_hash").agg(F.collect_set("term").alias("told")))
 
 
 def _n_told(told: DataFrame) -> int:

@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, table, text_kernel, unused
+from .common import ASCII_LOWER, cut, maybe_broadcast, shuffled, table, text_kernel, unused
 from .components import components
 
 SEED = 42
@@ -86,7 +86,7 @@ def links(fps: DataFrame, bucket_pairs: int = BUCKET_PAIRS) -> DataFrame:
     same = _half(F.col("p.fp"), 0, 32)
     own = F.when(F.col("p.seg") == 0, same).otherwise(_half(F.col("p.fp"), 32, 32)) == F.col("p.half")
     near = (F.bit_count(F.col("e.fp").bitwiseXOR(F.col("p.fp"))) <= RADIUS) & (~own | (F.col("e.node") < F.col("p.node")))
-    found = e.join(p, (F.col("e.seg") == F.col("p.seg")) & (F.col("e.half") == F.col("p.half")) & near).select(F.col("e.node").alias("u"), F.col("p.node").alias("v"))
+    found = e.join(shuffled(p), (F.col("e.seg") == F.col("p.seg")) & (F.col("e.half") == F.col("p.half")) & near).select(F.col("e.node").alias("u"), F.col("p.node").alias("v"))
     if n_hot:
         found = found.unionByName(_crowded(filed.join(keys, ["seg", "half"], "left_semi"), probes.join(keys, ["seg", "half"], "left_semi")))
     return found
@@ -118,7 +118,7 @@ def _crowded(entries: DataFrame, probes: DataFrame) -> DataFrame:
     key = ["seg", "half", "z"]
     all_rows = reach(entries, 2, True).unionByName(reach(probes.where(away), 1, False))
     hub = all_rows.where("is_entry and steps <= 1").groupBy(*key).agg(F.min("node").alias("hub"))
-    return all_rows.join(hub, key).where("node <> hub").select(F.col("hub").alias("u"), F.col("node").alias("v")).distinct()
+    return all_rows.join(shuffled(hub), key).where("node <> hub").select(F.col("hub").alias("u"), F.col("node").alias("v")).distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, bucket_pairs: int = BUCKET_PAIRS) -> DataFrame:
@@ -133,7 +133,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     folded = each.groupBy("fp").agg(F.min("doc_id").alias("node")).where("node is not null")
     fps = cut(folded)
     comp = components(links(fps, bucket_pairs))
-    moved = cut(fps.join(comp, "node").where("component <> node").select("fp", "component"))
+    moved = cut(fps.join(shuffled(comp), "node").where("component <> node").select("fp", "component"))
     n_moved = moved.count()
     rep = fps.join(maybe_broadcast(moved, n_moved), "fp", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     n_fps = fps.count()
