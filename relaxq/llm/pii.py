@@ -25,7 +25,7 @@ from pyspark.sql.types import StructType
 
 from relaxq.session import ship
 
-from .common import ASCII_LOWER, cut, maybe_broadcast, shuffled, table, text_kernel, unused
+from .common import ASCII_LOWER, cut, maybe_broadcast, shuffled, table, text_kernel, tidy, unused
 
 # The order of kinds and the patterns of their parts.
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -52,7 +52,9 @@ HELD_TERMS = 400_000
 #: Disclosing terms of all texts together that may be broadcast (some 20 bytes each).
 TOLD_TERMS = 500_000
 #: Terms that a task counts before it passes the counts on.
-COUNTED_AT_ONCE = 200_000
+COUNTED_AT_ONCE = 100_000
+#: Words whose ancestors a task keeps.
+KNOWN_WORDS = 50_000
 
 
 def luhn(digits: str) -> bool:
@@ -153,7 +155,7 @@ class _Terms:
         for w in list(out):
             up = self.known.get(w)
             if up is None:
-                if len(self.known) >= COUNTED_AT_ONCE:
+                if len(self.known) >= KNOWN_WORDS:
                     self.known.clear()
                 up = self.known[w] = ancestors(w)
             out.update(up)
@@ -202,7 +204,7 @@ def document_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
                         counts.clear()
         yield counted(counts)
 
-    return texts.mapInArrow(run, "term string, n bigint").groupBy("term").agg(F.sum("n").alias("n_term"))
+    return texts.mapInArrow(tidy(run), "term string, n bigint").groupBy("term").agg(F.sum("n").alias("n_term"))
 
 
 @dataclass
@@ -299,7 +301,7 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opti
                 terms = [term_spans(t, [(s["kind"], s["start"], s["end"]) for s in spans], told or ()) or None for spans, t, told in rows]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1).cast(target[1].type), pa.array(terms, target[2].type)], schema=target)
 
-    return plain.unionByName(some.select(id_col, "spans", "held", "told").mapInArrow(run, full))
+    return plain.unionByName(some.select(id_col, "spans", "held", "told").mapInArrow(tidy(run), full))
 
 
 def redact(text: str, spans: list[tuple[str, int, int]]) -> str:
@@ -342,7 +344,7 @@ def sanitise(docs: DataFrame, **options) -> DataFrame:
                 cols[at] = pa.array(new, part.schema.field(at).type)
                 yield pa.RecordBatch.from_arrays(cols, schema=pa.schema([part.schema.field(i) for i in range(len(names))]))
 
-    out = wide.mapInArrow(run, docs.schema)
+    out = wide.mapInArrow(tidy(run), docs.schema)
     if "n_chars" in names:
         out = out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
     return docs.where(~may).unionByName(out)

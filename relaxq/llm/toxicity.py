@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from relaxq.session import ship
 
-from .common import maybe_broadcast, table
+from .common import maybe_broadcast, table, tidy
 
 #: Labelled rows that a chain is fitted on, about: those of least hash.
 SAMPLE = 10_000
@@ -28,7 +28,7 @@ MIN_ROWS = 3
 PRECISION = 0.98
 RIDGE = 0.02
 _WORD = regex.compile(r"\p{L}+")
-_WORDS_CACHED = 400_000
+_WORDS_CACHED = 100_000
 
 
 class Hashes:
@@ -172,7 +172,7 @@ def train(docs: DataFrame, labels: DataFrame, categories: dict[str, Column], sam
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(cells, pa.binary()), *(part.column(2 + i) for i in range(len(names)))], schema=schema)
 
     ddl = ", ".join(["doc_id bigint", "features binary", *(f"y{i} int" for i in range(len(names)))])
-    got = joined.select(F.col("doc_id").cast("bigint"), "text", *names).mapInArrow(run, ddl).toArrow()
+    got = joined.select(F.col("doc_id").cast("bigint"), "text", *names).mapInArrow(tidy(run), ddl).toArrow()
     got = got.sort_by([("doc_id", "ascending"), ("features", "ascending")])
     ids = np.array(got["doc_id"].to_pylist(), dtype=np.int64)
     rows = [np.frombuffer(b, dtype=np.uint32) for b in got["features"].to_pylist()]
@@ -213,7 +213,7 @@ def predict(docs: DataFrame, chain: Chain, id_col: str = "doc_id", text_col: str
                 yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array([p[i] for p in probs], pa.float64()) for i in range(len(names))), pa.array([p[-1] >= chain.threshold for p in probs], pa.bool_())], schema=schema)
 
     ddl = ", ".join([f"{id_col} bigint", *(f"{n} double" for n in names), "rejected boolean"])
-    return docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text")).mapInArrow(run, ddl)
+    return docs.select(F.col(id_col).cast("bigint").alias(id_col), F.col(text_col).cast("string").alias("text")).mapInArrow(tidy(run), ddl)
 
 
 def given_categories() -> dict[str, Column]:
@@ -242,7 +242,7 @@ def keep_clean(docs: DataFrame, chain: Chain) -> DataFrame:
                     keep.append(chain.probabilities(present)[-1] < chain.threshold)
                 yield part.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy(run), schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
